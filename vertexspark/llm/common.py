@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: The white space of the words used here: space and U+0009 to U+000D.
 WHITE = " \t\n\x0b\x0c\r"
@@ -42,3 +45,29 @@ def fresh(df: DataFrame, stem: str) -> str:
     while name in have:
         name += "_"
     return name
+
+
+def annotate(docs: DataFrame, column: str, fields: list, start: Callable[[], Callable[[list], list]]) -> DataFrame:
+    """``docs`` with columns computed in Arrow batches from one column.
+
+    ``start()`` runs once a task and gives the function from a batch's values to
+    the values of ``fields``.  A column of ``docs`` with the name of a new one is
+    replaced.
+    """
+    added = {f.name.lower() for f in fields}
+    kept = [c for c in docs.columns if c.lower() not in added]
+    source = fresh(docs, "source")
+    rows = docs.select(*[F.col(f"`{c}`") for c in kept], F.col(f"`{column}`").alias(source))
+    out = T.StructType([*[rows.schema[c] for c in kept], *fields])
+
+    def run(batches):
+        import pyarrow as pa
+        from pyspark.sql.pandas.types import to_arrow_type
+
+        work = start()
+        for batch in batches:
+            made = work(batch.column(len(kept)).to_pylist())
+            arrays = [pa.array(x, to_arrow_type(f.dataType)) for x, f in zip(made, fields, strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(kept)], *arrays], names=out.names)
+
+    return rows.mapInArrow(run, out)

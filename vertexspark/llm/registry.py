@@ -6,6 +6,8 @@ import importlib
 
 #: query name -> (module, function, name of the SQL text or None)
 QUERIES = {
+    "op2_language_id": ("language_id", "op2", None),
+    "op3_packing": ("packing", "op3", None),
     "op1_mixing": ("mixing", "op1", "SQL"),
     "op4_quality_rules": ("quality_rules", "op4", "SQL"),
 }
