@@ -6,6 +6,7 @@ import importlib
 
 #: query name -> (module, function, name of the SQL text or None)
 QUERIES = {
+    "op6_lm_scoring": ("lm_scoring", "op6", None),
     "op9_toxicity": ("toxicity", "op9", None),
     "op2_language_id": ("language_id", "op2", None),
     "op3_packing": ("packing", "op3", None),
