@@ -6,6 +6,8 @@ import importlib
 
 #: query name -> (module, function, name of the SQL text or None)
 QUERIES = {
+    "op7_pii": ("pii", "op7", None),
+    "op8_substring_dedup": ("substring_dedup", "op8", None),
     "op6_lm_scoring": ("lm_scoring", "op6", None),
     "op9_toxicity": ("toxicity", "op9", None),
     "op2_language_id": ("language_id", "op2", None),
