@@ -6,6 +6,7 @@ import importlib
 
 #: query name -> (module, function, name of the SQL text or None)
 QUERIES = {
+    "op5_topk_search": ("topk_search", "op5", "SQL"),
     "op10_ngram_join": ("ngram_join", "op10", None),
     "op7_pii": ("pii", "op7", None),
     "op8_substring_dedup": ("substring_dedup", "op8", None),
