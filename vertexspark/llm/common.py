@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -47,11 +47,24 @@ def fresh(df: DataFrame, stem: str) -> str:
     return name
 
 
+def slices(values: list, size: int = 1 << 20) -> Iterator[list]:
+    """Runs of values of about ``size`` characters, so that what is made of them stays small."""
+    run, n = [], 0
+    for v in values:
+        run.append(v)
+        n += len(v) if isinstance(v, str) else 1000
+        if n >= size:
+            yield run
+            run, n = [], 0
+    if run:
+        yield run
+
+
 def annotate(docs: DataFrame, column: str, fields: list, start: Callable[[], Callable[[list], list]]) -> DataFrame:
     """``docs`` with columns computed in Arrow batches from one column.
 
-    ``start()`` runs once a task and gives the function from a batch's values to
-    the values of ``fields``.  A column of ``docs`` with the name of a new one is
+    ``start()`` runs once a task and gives the function from some of a batch's
+    values to the values of ``fields``.  A column of ``docs`` with the name of a new one is
     replaced.
     """
     added = {f.name.lower() for f in fields}
@@ -66,7 +79,10 @@ def annotate(docs: DataFrame, column: str, fields: list, start: Callable[[], Cal
 
         work = start()
         for batch in batches:
-            made = work(batch.column(len(kept)).to_pylist())
+            made = [[] for _ in fields]
+            for part in slices(batch.column(len(kept)).to_pylist()):
+                for whole, some in zip(made, work(part), strict=True):
+                    whole.extend(some)
             arrays = [pa.array(x, to_arrow_type(f.dataType)) for x, f in zip(made, fields, strict=True)]
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(kept)], *arrays], names=out.names)
 
