@@ -1,10 +1,11 @@
 """Toxicity scores from a convolutional text classifier trained in numpy.
 
-Words are hashed to embeddings; filters of several widths slide over them and
-each keeps its largest response in the text (max pooling), from which a logistic
-layer makes the score.  As an embedding meets a filter only through their
-product, the products of all buckets with all filter slots are tabled once, and
-scoring a text is a few table look-ups and additions a word.
+A word and its first letters are hashed, and their embeddings added, so that
+forms of one stem are near each other; filters of several widths slide over the
+words and each keeps its largest response in the text (max pooling), from which
+a logistic layer makes the score.  As an embedding meets a filter only through
+their product, the products of all buckets with all filter slots are tabled
+once, and scoring a text is a few look-ups and additions a word.
 
 The classifier is fitted on a bounded sample of labelled rows, its score is
 calibrated on rows set aside from that sample, and each language gets the
@@ -31,38 +32,42 @@ from pyspark.sql import types as T
 from vertexspark.llm.common import annotate, bucket
 
 MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample
-BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 15, 16, (1, 2, 3), 12
+BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 16, 16, (1, 2, 3), 12
+STEMS = (4, 5)  # letters of the beginnings that are hashed beside the word
 EPOCHS, BATCH, RATE, SEED = 12, 16, 0.01, 5
 CACHE_WORDS = 400_000
 THRESHOLD = 0.7
 PRECISION = 0.9  # wanted of each language's threshold
-PAD = BUCKETS  # index of the empty slots around a text
+PAD = 0  # number of the empty slots around a text; their bucket is BUCKETS
 EDGES = ".,;:!?\"'()[]{}*#$%&|<>-_~`…«»¿¡"
 
 
-def hashed(word: str) -> int:
-    return zlib.crc32(word.lower().strip(EDGES).encode("utf-8", "surrogatepass")) % BUCKETS
+def hashed(word: str) -> tuple[int, ...]:
+    """Buckets of a word and of its beginnings."""
+    bare = word.lower().strip(EDGES)
+    return tuple(zlib.crc32(f"{n}:{bare[:n] if n else bare}".encode("utf-8", "surrogatepass")) % BUCKETS for n in (0, *STEMS))
 
 
 class Hasher:
-    """Bucket of each word of a text, through a bounded cache."""
+    """Numbers of the words of a text, and the buckets of each number, through a bounded cache."""
 
     def __init__(self):
         self.known: dict[str, int] = {}
+        self.buckets = np.full((1, 1 + len(STEMS)), BUCKETS, np.int32)
 
-    def __call__(self, text: str | None) -> np.ndarray:
-        parts = (text or "").split()
+    def __call__(self, texts: Sequence[str | None]) -> list[np.ndarray]:
+        parts = [(t or "").split() for t in texts]
         known = self.known
-        try:
-            got = [known[w] for w in parts]
-        except KeyError:
-            if len(known) > CACHE_WORDS:
-                known.clear()
-            for w in parts:
-                if w not in known:
-                    known[w] = hashed(w)
-            got = [known[w] for w in parts]
-        return np.array(got, np.int32)
+        if len(known) > CACHE_WORDS:
+            known.clear()
+            self.buckets = self.buckets[:1]
+        new = list(dict.fromkeys(w for p in parts for w in p if w not in known))
+        if new:
+            base = len(self.buckets)
+            known.update((w, base + k) for k, w in enumerate(new))
+            self.buckets = np.vstack([self.buckets, np.array([hashed(w) for w in new], np.int32)])
+        get = known.__getitem__
+        return [np.array([*map(get, p)], np.int32) for p in parts]
 
 
 @dataclass
@@ -82,7 +87,7 @@ class Net:
     def fresh(cls, seed: int = SEED) -> Net:
         r = np.random.default_rng(seed)
         embed = r.normal(0, 0.1, (BUCKETS + 1, DIMS)).astype(np.float32)
-        embed[PAD] = 0
+        embed[BUCKETS] = 0
         conv = [r.normal(0, 1 / np.sqrt(w * DIMS), (w, DIMS, FILTERS)).astype(np.float32) for w in WIDTHS]
         n = FILTERS * len(WIDTHS)
         return cls(embed, conv, np.zeros(n, np.float32), r.normal(0, 0.3, n).astype(np.float32))
@@ -103,21 +108,32 @@ def _strip(texts: Sequence[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndar
     return np.concatenate(parts), np.array(starts, np.int64), np.array([max(1, len(t)) for t in texts], np.int64)
 
 
-def pooled(texts: Sequence[np.ndarray], tables: list[list[np.ndarray]], bias: np.ndarray) -> np.ndarray:
+def _distinct(row: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The numbers below n that occur, and the place of each entry among them."""
+    place = np.zeros(n, np.int32)
+    place[row] = 1
+    seen = np.flatnonzero(place)
+    place[seen] = np.arange(len(seen), dtype=np.int32)
+    return seen, place[row]
+
+
+def pooled(texts: Sequence[np.ndarray], buckets: np.ndarray, tables: list[list[np.ndarray]], bias: np.ndarray) -> np.ndarray:
     """Largest response of every filter in every text.
 
     A window belongs to the text in which it starts; windows past the last word
     see pads.
     """
     row, starts, sizes = _strip(texts)
+    seen, row = _distinct(row, len(buckets))
+    own = buckets[seen]
     bounds = np.empty(2 * len(starts), np.int64)
     bounds[0::2], bounds[1::2] = starts, starts + sizes
     out = []
     for width, slots in zip(WIDTHS, tables, strict=True):
         n = len(row) - width + 1
-        response = slots[0][row[:n]]
+        response = slots[0][own].sum(axis=1)[row[:n]]
         for k in range(1, width):
-            response = response + slots[k][row[k : n + k]]
+            response = response + slots[k][own].sum(axis=1)[row[k : n + k]]
         ends = np.minimum(bounds, n)
         tail = ends[-1] == n
         best = np.maximum.reduceat(response, ends[:-1] if tail else ends, axis=0)[0::2]
@@ -125,7 +141,7 @@ def pooled(texts: Sequence[np.ndarray], tables: list[list[np.ndarray]], bias: np
     return np.maximum(np.concatenate(out, axis=1) + bias, 0)
 
 
-def train(texts: Sequence[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS, seed: int = SEED) -> Net:
+def train(texts: Sequence[np.ndarray], buckets: np.ndarray, labels: np.ndarray, epochs: int = EPOCHS, seed: int = SEED) -> Net:
     """Adam on the logistic loss, both classes weighing the same; gradients flow through the winning windows."""
     net, r = Net.fresh(seed), np.random.default_rng(seed + 1)
     state = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in {"embed": net.embed, "bias": net.bias, "out": net.out, "ob": np.zeros(1, np.float32)}.items()}
@@ -147,8 +163,9 @@ def train(texts: Sequence[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS,
             step += 1
             batch = order[i : i + BATCH]
             row, starts, sizes = _strip([texts[k] for k in batch])
-            seen, back = np.unique(row, return_inverse=True)
-            part = net.embed[seen]
+            seen, back = _distinct(row, len(buckets))
+            own = buckets[seen]
+            part = net.embed[own].sum(axis=1)
             peaks, places = [], []
             for width, filters in zip(WIDTHS, net.conv, strict=True):
                 n = len(row) - width + 1
@@ -173,8 +190,14 @@ def train(texts: Sequence[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS,
                     grad[k] = np.einsum("tfd,tf->df", part[where], d)
                     np.add.at(d_embed, where, d[..., None] * filters[k].T[None])
                 adam(f"c{width}", filters, grad + 1e-5 * filters)
-            live = seen != PAD
-            adam("embed", net.embed, d_embed[live] + 1e-6 * part[live], seen[live])
+            moved, slot = np.unique(own, return_inverse=True)
+            d_bucket = np.zeros((len(moved), DIMS), np.float32)
+            hit = np.flatnonzero(d_embed.any(axis=1))
+            slot = slot.reshape(own.shape)
+            for c in range(own.shape[1]):
+                np.add.at(d_bucket, slot[hit, c], d_embed[hit])
+            live = moved != BUCKETS
+            adam("embed", net.embed, d_bucket[live] + 1e-6 * net.embed[moved[live]], moved[live])
             adam("bias", net.bias, d_raw.sum(axis=0))
             adam("ob", out_bias, slip.sum(keepdims=True))
             adam("out", net.out, ((hidden * keep) * slip[:, None]).sum(axis=0) + 1e-4 * net.out)
@@ -182,9 +205,9 @@ def train(texts: Sequence[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS,
     return net
 
 
-def raw_scores(net: Net, texts: Sequence[np.ndarray], tables: list[list[np.ndarray]] | None = None) -> np.ndarray:
+def raw_scores(net: Net, texts: Sequence[np.ndarray], buckets: np.ndarray, tables: list[list[np.ndarray]] | None = None) -> np.ndarray:
     tables = tables or net.tables()
-    return np.concatenate([pooled(texts[i : i + 256], tables, net.bias) @ net.out + net.out_bias for i in range(0, len(texts), 256)] or [np.zeros(0)])
+    return np.concatenate([pooled(texts[i : i + 256], buckets, tables, net.bias) @ net.out + net.out_bias for i in range(0, len(texts), 256)] or [np.zeros(0)])
 
 
 def calibrate(net: Net, raw: np.ndarray, labels: np.ndarray, prior: float, langs: Sequence[str | None]) -> None:
@@ -213,30 +236,35 @@ def calibrate(net: Net, raw: np.ndarray, labels: np.ndarray, prior: float, langs
             net.thresholds[lang] = float(np.clip(p[own][order][good[-1]], 0.3, 0.9))
 
 
-def fit(labelled: DataFrame, text: str = "text", label: str = "toxic", lang: str | None = None, key: str = "doc_id", per_class: int = MAX_DOCS_PER_CLASS) -> Net | None:
-    """A net from at most about ``per_class`` rows of each label; None without both labels."""
-    rows = labelled.where(F.col(label).isin(0, 1))
-    sizes = {int(r[0]): r[1] for r in rows.groupBy(label).count().collect()}
+def fit(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "toxic", lang: str | None = None, key: str = "doc_id", per_class: int = MAX_DOCS_PER_CLASS) -> Net | None:
+    """A net from at most about ``per_class`` rows of each label; None without both labels.
+
+    The labels are sampled before they meet the texts, so that only the sample
+    travels.
+    """
+    marks = labels.where(F.col(label).isin(0, 1)).groupBy(F.col(key).alias("_id")).agg(F.max(label).alias("_y"))
+    sizes = {int(r[0]): r[1] for r in marks.groupBy("_y").count().collect()}
     if len(sizes) < 2:
         return None
-    share = F.when(F.col(label) == 1, min(1.0, per_class / sizes[1])).otherwise(min(1.0, per_class / sizes[0]))
-    draw = F.pmod(F.xxhash64(F.col(key).cast("string"), F.lit("toxic")), F.lit(1_000_000))
-    kept = rows.where(draw < share * 1_000_000).select(draw.alias("d"), F.col(text).alias("t"), F.col(label).cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l")).collect()
+    share = F.when(F.col("_y") == 1, min(1.0, per_class / sizes[1])).otherwise(min(1.0, per_class / sizes[0]))
+    draw = F.pmod(F.xxhash64(F.col("_id").cast("string"), F.lit("toxic")), F.lit(1_000_000))
+    few = marks.withColumn("_d", draw).where(F.col("_d") < share * 1_000_000)  # about 2 * per_class rows
+    kept = docs.join(F.broadcast(few), F.col(key) == F.col("_id")).select(F.col("_d").alias("d"), F.col(text).alias("t"), F.col("_y").cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l")).collect()
     kept.sort(key=lambda r: (r["d"], r["y"], r["t"] or ""))
     words = Hasher()
-    texts, y = [words(r["t"]) for r in kept], np.array([r["y"] for r in kept])
+    texts, y = words([r["t"] for r in kept]), np.array([r["y"] for r in kept])
     aside = np.arange(len(kept)) % 5 == 0
     if min(y[~aside].sum(), (1 - y[~aside]).sum(), y[aside].sum(), (1 - y[aside]).sum()) == 0:
         aside[:] = False
-    net = train([t for t, a in zip(texts, aside, strict=True) if not a], y[~aside])
+    net = train([t for t, a in zip(texts, aside, strict=True) if not a], words.buckets, y[~aside])
     use = aside if aside.any() else ~aside
-    raw = raw_scores(net, [t for t, u in zip(texts, use, strict=True) if u])
+    raw = raw_scores(net, [t for t, u in zip(texts, use, strict=True) if u], words.buckets)
     calibrate(net, raw, y[use], sizes[1] / sum(sizes.values()), [r["l"] for r, u in zip(kept, use, strict=True) if u])
     return net
 
 
-def score(docs: DataFrame, net: Net | None, text: str = "text") -> DataFrame:
-    """``docs`` with score between 0 and 1."""
+def score(docs: DataFrame, net: Net | None, text: str = "text", name: str = "score") -> DataFrame:
+    """``docs`` with a score between 0 and 1 in column ``name``."""
     sent = docs.sparkSession.sparkContext.broadcast(net)  # of fixed size
 
     def start():
@@ -247,34 +275,33 @@ def score(docs: DataFrame, net: Net | None, text: str = "text") -> DataFrame:
         def work(values: list) -> list:
             if model is None:
                 return [[0.0] * len(values)]
-            raw = np.concatenate([raw_scores(model, [words(x) for x in values[i : i + 64]], tables) for i in range(0, len(values), 64)] or [np.zeros(0)])
+            raw = raw_scores(model, words(values), words.buckets, tables)
             return [(1 / (1 + np.exp(-np.clip(model.slope * raw + model.shift, -30, 30)))).astype(float)]
 
         return work
 
-    return annotate(docs, text, [T.StructField("score", T.DoubleType())], start)
+    return annotate(docs, text, [T.StructField(name, T.DoubleType())], start)
 
 
-def flagged(net: Net | None, lang: Column) -> Column:
+def flagged(net: Net | None, lang: Column, name: str = "score") -> Column:
     """Whether the score reaches the threshold of the row's language (the common one for others)."""
     if net is None or not net.thresholds:
-        return F.col("score") >= THRESHOLD
+        return F.col(name) >= THRESHOLD
     table = F.create_map(*[F.lit(x) for item in sorted(net.thresholds.items()) for x in item])
-    return F.col("score") >= F.coalesce(table[F.coalesce(lang, F.lit(""))], F.lit(THRESHOLD))
+    return F.col(name) >= F.coalesce(table[F.coalesce(lang, F.lit(""))], F.lit(THRESHOLD))
 
 
 def held_out(key: Column) -> Column:
     return bucket(key, 3) == 1
 
 
-def labelled(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Training rows of the contract: documents outside the held-out third, with their label."""
-    marks = labels.select(F.col("doc_id").alias("_id"), "toxic").where(F.col("toxic").isNotNull())
-    return docs.where(~held_out(F.col("doc_id"))).select("doc_id", "text", "lang").join(marks, F.col("doc_id") == F.col("_id")).drop("_id")
+def train_net(docs: DataFrame, labels: DataFrame) -> Net | None:
+    """The net of the contract: fitted on documents outside the held-out third."""
+    return fit(docs.where(~held_out(F.col("doc_id"))), labels.where(~held_out(F.col("doc_id"))), lang="lang")
 
 
 def op9(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    net = fit(labelled(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")), lang="lang")
+    net = train_net(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     rows = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text")
     return score(rows, net).drop("text").withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
