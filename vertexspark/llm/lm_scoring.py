@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from vertexspark.core.lineage import materialise
-from vertexspark.llm.common import bucket
+from vertexspark.llm.common import bucket, slices
 
 ORDER = 2
 HOT_SHARE = 400_000
@@ -185,19 +185,6 @@ class Model:
         return np.log10(p)
 
 
-def _slices(values: list, size: int = 1 << 21):
-    """Runs of texts of about ``size`` characters."""
-    run, n = [], 0
-    for v in values:
-        run.append(v)
-        n += len(v or "")
-        if n >= size:
-            yield run
-            run, n = [], 0
-    if run:
-        yield run
-
-
 def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int = MAX_BITS) -> tuple[Model, DataFrame]:
     """The model, and the exact token counts (h, c) as a written table."""
     import pyarrow as pa
@@ -223,30 +210,32 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
     hashes, hot_counts = hashes[by], hot["c"].to_numpy(np.int64)[by]
     seg = Segments(tokens, max_bits)
 
-    def dealt(batches):
+    def packed(keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
+        where = seg.of(keys)
+        by = np.argsort(where, kind="stable")
+        keys, n, where = keys[by], n[by].astype(np.uint64), where[by]
+        cuts = np.flatnonzero(np.diff(where, prepend=-1))
+        ends = np.append(cuts[1:], len(where))
+        return pa.RecordBatch.from_arrays([pa.array(where[cuts]), *[pa.array([x[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary()) for x in (keys, n)]], names=["segment", "keys", "n"])
+
+    def single(batches):
+        for batch in batches:
+            h = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
+            if len(h):
+                yield packed(mix(h + np.uint64(1)), batch.column(1).to_numpy(zero_copy_only=False))
+
+    def longer(batches):
         words = Words(lambda h: [h])
         for batch in batches:
-            keys, n = [], []
-            for part in _slices(batch.column(0).to_pylist(), 1 << 23):
+            for part in slices(batch.column(0).to_pylist(), 1 << 22):
                 ids = words(part)
                 starts = np.cumsum([0, *map(len, ids)])[:-1]
                 grams = ngrams(words.facts[0][np.concatenate(ids)], starts, order)
-                k, c = np.unique(np.concatenate(grams), return_counts=True)
-                keys.append(k)
-                n.append(c)
-            if not keys:
-                continue
-            keys, n = np.concatenate(keys), np.concatenate(n).astype(np.uint32)
-            where = seg.of(keys)
-            by = np.argsort(where, kind="stable")
-            keys, n, where = keys[by], n[by], where[by]
-            cuts = np.flatnonzero(np.diff(where, prepend=-1))
-            ends = np.append(cuts[1:], len(where))
-            yield pa.RecordBatch.from_arrays([pa.array(where[cuts]), pa.array([keys[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary()), pa.array([n[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary())], names=["segment", "keys", "n"])
+                yield packed(*np.unique(np.concatenate(grams[1:]), return_counts=True))
 
     def build(key, table):
         keys = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("keys").to_pylist()])
-        n = np.concatenate([np.frombuffer(x, np.uint32) for x in table.column("n").to_pylist()]).astype(np.int64)
+        n = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("n").to_pylist()]).astype(np.int64)
         keys, back = np.unique(keys, return_inverse=True)
         levels = Filter.level(np.bincount(back, n))
         out = np.zeros(seg.words, np.uint64)
@@ -256,7 +245,11 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
         return pa.table({"segment": pa.array([key[0].as_py()], pa.int64()), "bits": pa.array([out.tobytes()], pa.binary())})
 
     words = np.zeros(seg.segments * seg.words, np.uint64)
-    built = rows.mapInArrow(dealt, "segment long, keys binary, n binary").groupBy("segment").applyInArrow(build, "segment long, bits binary")
+    kind = "segment long, keys binary, n binary"
+    dealt = counts.mapInArrow(single, kind)
+    if order > 1:
+        dealt = dealt.union(rows.mapInArrow(longer, kind))
+    built = dealt.groupBy("segment").applyInArrow(build, "segment long, bits binary")
     for segment, bits in built.toLocalIterator():  # together the filter, at most max_bits
         words[segment * seg.words : (segment + 1) * seg.words] = np.frombuffer(bits, np.uint64)
     return Model(words, seg, hashes, hot_counts, tokens, types, order), counts
@@ -277,7 +270,7 @@ def score(docs: DataFrame, model: Model, counts: DataFrame, text: str = "text",
         words = Words(m.describe)
         for batch in batches:
             n, known, base, total, rare, times, sizes = [], [], [], [], [], [], [0]
-            for part in _slices(batch.column(len(keep) + 1).to_pylist()):
+            for part in slices(batch.column(len(keep) + 1).to_pylist()):
                 ids = words(part)
                 starts = np.cumsum([0, *map(len, ids)])[:-1]
                 row = np.concatenate(ids)
