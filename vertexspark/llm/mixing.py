@@ -27,12 +27,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from vertexspark.core.lineage import materialise
-from vertexspark.llm.common import fresh, word_count
+from vertexspark.llm.common import fresh, word_count, words
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
 SEED = 20
 BITS, LEVELS = 10, 2  # hash bits that each narrowing of a source's prefix uses
+BROADCAST_SOURCES = 20_000  # rows by source are sent to all workers up to this number
 MAX_SOURCES = 1_000_000  # sources are named on the driver; more of them is an error, not a cut
 
 
@@ -83,18 +84,19 @@ def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, max_epochs: int = MAX
     """``key``, size, source_size, target, taken, whole and the words of the last, partial taking."""
     sized = materialise(docs.select(F.col(key), F.col(source).cast("string").alias("_src"), word_count(F.col(text)).alias("size"), seeded(F.col(key), seed).alias("_h")), "sizes")
     goals = targets_of(sized, "_src", "size", weights, max_epochs)
-    rows = sized.join(goals.withColumnRenamed("_src", "_s"), F.col("_src").eqNullSafe(F.col("_s"))).drop("_s")
+    small = F.broadcast if goals.count() <= BROADCAST_SOURCES else (lambda df: df)
+    rows = sized.join(small(goals.withColumnRenamed("_src", "_s")), F.col("_src").eqNullSafe(F.col("_s"))).drop("_s")
     # each round keeps, for every source, the one bucket in which its fraction ends
     ends: DataFrame | None = None
     for level in range(1, LEVELS + 1):
-        inside = rows if ends is None else _within(rows, ends, level - 1)
+        inside = rows if ends is None else _within(rows, small(ends), level - 1)
         before = F.lit(0).cast("long") if ends is None else F.col("_before")
         sums = inside.groupBy("_src", "part", *([] if ends is None else ["_before"]), _slot(level).alias("_slot")).agg(F.sum("size").alias("_n"))
         run = F.sum("_n").over(Window.partitionBy("_src").orderBy("_slot").rowsBetween(Window.unboundedPreceding, -1))
         sums = sums.withColumn("_b", before + F.coalesce(run, F.lit(0)))
         ends = sums.where((F.col("_b") <= F.col("part")) & (F.col("part") < F.col("_b") + F.col("_n"))).select(F.col("_src").alias("_s"), F.col("_slot").alias("_end"), F.col("_b").alias("_before"))
         ends = materialise(ends.coalesce(1), f"ends{level}")
-    placed = rows.join(ends, F.col("_src").eqNullSafe(F.col("_s")), "left").drop("_s")
+    placed = rows.join(small(ends), F.col("_src").eqNullSafe(F.col("_s")), "left").drop("_s")
     at = _slot(LEVELS)
     split = F.coalesce(at == F.col("_end"), F.lit(False))
     order = Window.partitionBy("_src").orderBy("_h", key, "size").rowsBetween(Window.unboundedPreceding, -1)
@@ -109,7 +111,7 @@ def _within(rows: DataFrame, ends: DataFrame, level: int) -> DataFrame:
 
 
 def repeat(docs: DataFrame, plan: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The mixed rows: each document as often as planned, a partial taking cut after its last word.
+    """The mixed rows: each document as often as planned, a partial taking as its first words.
 
     ``plan`` is what :func:`mix` returns for rows of distinct keys.
     """
@@ -120,7 +122,7 @@ def repeat(docs: DataFrame, plan: DataFrame, key: str = "doc_id", text: str = "t
     whole = F.array_repeat(F.lit(None).cast("long"), (F.col(n) + (F.col(cut) == F.col(size)).cast("long")).cast("int"))
     part = F.when((F.col(cut) > 0) & (F.col(cut) < F.col(size)), F.array(F.col(cut))).otherwise(F.array().cast("array<bigint>"))
     out = both.withColumn(cut, F.explode(F.concat(whole, part)))
-    head = F.expr(f"regexp_extract(`{text}`, concat('^(?:[\\\\x20\\\\x09-\\\\x0D]*+[^\\\\x20\\\\x09-\\\\x0D]++)', '{{', `{cut}`, '}}'), 0)")
+    head = F.array_join(F.slice(words(F.col(text)), F.lit(1), F.col(cut).cast("int")), " ")
     return out.withColumn(text, F.when(F.col(cut).isNull(), F.col(text)).otherwise(head)).select(*docs.columns)
 
 

@@ -35,6 +35,7 @@ from pyspark.sql import types as T
 
 from vertexspark.algo.star_components import star_components
 from vertexspark.core.lineage import materialise
+from vertexspark.llm.common import fresh
 from vertexspark.llm.lm_scoring import mix
 
 WORDS, PERCENT = 5, 80  # defaults of near-duplicate stages
@@ -301,7 +302,10 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
 
 
 def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """key, n_shingles, cid (class) and component_id of every row."""
+    """rid, key, n_shingles, cid (class), component_id and kept of every row.
+
+    rid is the row's number in a scan of ``docs``; one row of each group is kept.
+    """
     rows = materialise(described(docs, words, key, text, False), "classes")
     shared = shared_counts(docs, words, text, rows.count())
     able = rows.where("n > 0").join(shared, "rid").where(100 * F.col("shared") >= percent * F.col("n"))
@@ -314,10 +318,18 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
     named = rows.join(comp, rows["cid"] == comp["id"], "left").drop("id")
     empty = F.col("n") == 0
     named = named.withColumn("_c", F.when(~empty, F.coalesce("cc", "cid")))
-    least = named.where(~empty).groupBy("_c").agg(F.min("key").alias("component_id"))
-    out = named.join(least, "_c", "left")
-    return out.select(F.col("key").alias(key), F.col("n").alias("n_shingles"), "cid", F.coalesce("component_id", "key").alias("component_id"))
+    first = named.where(~empty).groupBy("_c").agg(F.min(F.struct(F.col("key").isNull().alias("none"), "key", "rid")).alias("first"))
+    out = named.join(first, "_c", "left")
+    kept = F.coalesce(F.col("rid") == F.col("first.rid"), F.lit(True))
+    return out.select("rid", F.col("key").alias(key), F.col("n").alias("n_shingles"), "cid", F.coalesce("first.key", "key").alias("component_id"), kept.alias("kept"))
+
+
+def one_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` with one row of each group, that of its smallest key."""
+    rid = fresh(docs, "rid")
+    kept = groups(docs, words, percent, key, text).where("kept").select(F.col("rid").alias(rid))
+    return docs.withColumn(rid, F.monotonically_increasing_id()).join(kept, rid, "leftsemi").select(*docs.columns)
 
 
 def op10(spark, sf_dir: str) -> DataFrame:
-    return groups(spark.read.parquet(f"{sf_dir}/documents.parquet"), words=3, percent=90).drop("cid")
+    return groups(spark.read.parquet(f"{sf_dir}/documents.parquet"), words=3, percent=90).drop("rid", "cid", "kept")
