@@ -1 +1 @@
-
+"""Graphs from tables, files and generators."""
