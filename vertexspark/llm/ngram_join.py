@@ -29,7 +29,7 @@ when it is read twice, as tables do.
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -42,6 +42,7 @@ WORDS, PERCENT = 5, 80  # defaults of near-duplicate stages
 BLOCK = 128  # sets compared in one go
 DOCS_PER_SEGMENT = 1000
 CACHE_WORDS = 300_000
+MARK_BITS, MAX_MARKS = 16, 1 << 30  # bits per wanted key, and in all (128 MB): what is sent to all workers
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -86,11 +87,40 @@ def least_shared(n: int, percent: int) -> int:
     return -(-percent * n // 100)
 
 
-def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool) -> DataFrame:
-    """rid, key, n, class id (0 for empty sets) and, if wanted, the n-grams."""
+def marks(keys: DataFrame, column: str) -> tuple[np.ndarray, int]:
+    """A bitmap of hashed keys of bounded size; other keys may pass it, the given ones always do."""
     import pyarrow as pa
 
-    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(key).alias("key"), F.col(text).alias("text"))
+    n = keys.count()
+    bits = int(min(max(1 << 16, 1 << (MARK_BITS * n).bit_length()), MAX_MARKS))
+    page = min(bits, 1 << 19)
+    at = keys.select(_slot_of(F.col(column), bits).alias("p")).select(F.floor(F.col("p") / page).alias("page"), F.pmod("p", F.lit(page)).alias("p"))
+
+    def draw(key, table):
+        own = np.zeros(page, bool)
+        own[table.column("p").to_numpy()] = True
+        return pa.table({"page": pa.array([key[0].as_py()], pa.int64()), "bits": pa.array([np.packbits(own).tobytes()], pa.binary())})
+
+    out = np.zeros(bits // 8, np.uint8)
+    for k, raw in at.distinct().groupBy("page").applyInArrow(draw, "page long, bits binary").toLocalIterator():
+        out[k * page // 8 : (k + 1) * page // 8] = np.frombuffer(raw, np.uint8)
+    return out, bits
+
+
+def _slot_of(key: Column, bits: int) -> Column:
+    return F.pmod(F.xxhash64(F.coalesce(key.cast("string"), F.lit(""))), F.lit(bits).cast("long"))
+
+
+def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool, wanted: tuple[np.ndarray, int] | None = None) -> DataFrame:
+    """rid, key, n, class id (0 for empty sets) and, if asked for, the n-grams.
+
+    With ``wanted``, rows whose key it does not mark are passed over.
+    """
+    import pyarrow as pa
+
+    slot = _slot_of(F.col(key), wanted[1]) if wanted else F.lit(0).cast("long")
+    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(key).alias("key"), F.col(text).alias("text"), slot.alias("slot"))
+    sent = docs.sparkSession.sparkContext.broadcast(wanted[0]) if wanted else None
     fields = [rows.schema["rid"], rows.schema["key"], T.StructField("n", T.LongType()), T.StructField("cid", T.LongType())]
     if with_sets:
         fields.append(T.StructField("grams", T.ArrayType(T.LongType())))
@@ -98,6 +128,9 @@ def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool)
     def run(batches):
         shingles = Shingler(words)
         for batch in batches:
+            if sent is not None:
+                p = batch.column(3).to_numpy()
+                batch = batch.filter(pa.array((sent.value[p >> 3] >> (7 - (p & 7)).astype(np.uint8)) & 1 == 1))
             texts = batch.column(2).to_pylist()
             for i in range(0, max(1, len(texts)), 1000):
                 sets = [shingles(t) for t in texts[i : i + 1000]]
@@ -310,8 +343,8 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
     shared = shared_counts(docs, words, text, rows.count())
     able = rows.where("n > 0").join(shared, "rid").where(100 * F.col("shared") >= percent * F.col("n"))
     wanted = materialise(able.groupBy("cid").agg(F.min("key").alias("_key")), "wanted")
-    again = docs.select(key, text).join(wanted.select("_key").distinct(), F.col(key).eqNullSafe(F.col("_key"))).drop("_key")
-    sets = described(again, words, key, text, True).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
+    # texts stay where they are: a bitmap of the wanted keys is sent to them instead
+    sets = described(docs, words, key, text, True, marks(wanted, "_key")).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
     sets = materialise(sets, "able")
     linked = materialise(class_links(sets, percent), "links")
     comp = star_components(linked)
