@@ -1 +1 @@
-
+"""User-defined compute, combiners and table functions."""

@@ -269,9 +269,9 @@ def sssp_async(spark, sf):
     return traversal.sssp_async(g, g.vertices.agg(F.min("id")).first()[0], 2).state.where("dist IS NOT NULL").select("id", "dist")
 
 
-@query("cc_hashmin", cc_sql("g_refs") + " SELECT id, cc FROM c")
+@query("cc_hashmin", cc_sql("g_dupes") + " SELECT id, cc FROM c")
 def cc_hashmin(spark, sf):
-    return traversal.hashmin(graph("g_refs", spark, sf)).state.select("id", "cc")
+    return traversal.hashmin(graph("g_dupes", spark, sf)).state.select("id", "cc")
 
 
 @query("cc_hashmin_no_frontier", cc_sql("g_threads") + " SELECT id, cc FROM c")

@@ -87,10 +87,10 @@ def lattice(spark: SparkSession, sf: str) -> Graph:
     """Part keys on a grid, right and down neighbours."""
     p = table(spark, sf, "part").select("p_partkey")
     size = p.agg(F.count("*").alias("n")).select("n", F.floor(F.floor(F.sqrt("n")) / 2).cast("long").alias("width"))
-    i = F.col("p_partkey") - 1
+    i = F.col("p_partkey")  # keys count from 0
     rows = p.join(F.broadcast(size), F.lit(True))  # one row
-    right = rows.where((F.pmod(i, F.col("width")) < F.col("width") - 1) & (F.col("p_partkey") < F.col("n"))).select("p_partkey", (F.col("p_partkey") + 1).alias("to"))
-    down = rows.where(F.col("p_partkey") + F.col("width") <= F.col("n")).select("p_partkey", (F.col("p_partkey") + F.col("width")).alias("to"))
+    right = rows.where((F.pmod(i, F.col("width")) < F.col("width") - 1) & (i + 1 < F.col("n"))).select("p_partkey", (F.col("p_partkey") + 1).alias("to"))
+    down = rows.where(i + F.col("width") < F.col("n")).select("p_partkey", (F.col("p_partkey") + F.col("width")).alias("to"))
     both = right.union(down)
     return _both(both.select(vid("p_partkey", "part").alias("src"), vid("to", "part").alias("dst")))
 
@@ -161,7 +161,7 @@ SQL: dict[str, str] = {
     "g_refs_directed": _REFS,
     "g_refs": _two(_REFS),
     "g_trail": _two("SELECT event_id * 16 + 7 AS src, nx * 16 + 7 AS dst FROM (SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nx FROM events UNION ALL SELECT e, lead(e) OVER (ORDER BY user_id) FROM (SELECT user_id, min(event_id) AS e FROM events GROUP BY user_id)) WHERE nx IS NOT NULL"),
-    "g_lattice": _two("SELECT p_partkey * 16 + 4 AS src, (p_partkey + s) * 16 + 4 AS dst FROM part, (SELECT count(*) AS n, floor(floor(sqrt(count(*))) / 2)::BIGINT AS width FROM part) z, (SELECT unnest([0, 1]) AS k), LATERAL (SELECT CASE k WHEN 0 THEN 1 ELSE width END AS s) WHERE p_partkey + s <= n AND (k = 1 OR (p_partkey - 1) % width < width - 1)"),
+    "g_lattice": _two("SELECT p_partkey * 16 + 4 AS src, (p_partkey + s) * 16 + 4 AS dst FROM part, (SELECT count(*) AS n, floor(floor(sqrt(count(*))) / 2)::BIGINT AS width FROM part) z, (SELECT unnest([0, 1]) AS k), LATERAL (SELECT CASE k WHEN 0 THEN 1 ELSE width END AS s) WHERE p_partkey + s < n AND (k = 1 OR p_partkey % width < width - 1)"),
     "g_threads": _two("SELECT (conv_id * 64 + turn) * 16 + 12 AS src, (conv_id * 64 + nx) * 16 + 12 AS dst FROM (SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nx FROM (SELECT DISTINCT conv_id, turn FROM conversations)) WHERE nx IS NOT NULL"),
     "g_web_directed": _WEB,
     "g_web": _two(_WEB),

@@ -1 +1 @@
-
+"""Arcs as streams."""
