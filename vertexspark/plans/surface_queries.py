@@ -25,7 +25,7 @@ def stream_sliding(spark, sf):
     return edges.windows(spark, sf, "sliding").select(F.unix_timestamp("begin").alias("begin"), "n")
 
 
-@query("stream_session", "SELECT user_id, epoch(min(ts))::BIGINT AS begin, count(*)::BIGINT AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s")
+@query("stream_session", "SELECT user_id, floor(epoch(min(ts)))::BIGINT AS begin, count(*)::BIGINT AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s")
 def stream_session(spark, sf):
     return edges.windows(spark, sf, "session").select("user_id", F.unix_timestamp("begin").alias("begin"), "n")
 

@@ -30,12 +30,12 @@ def _cuts() -> tuple[int, int, int]:
 def recursive_graph(spark: SparkSession, scale: int, degree: int, seed: int = 1) -> Graph:
     """2**scale vertices; each bit of both ends comes from one draw over four quadrants."""
     x, y, z = _cuts()
+    k = spark.range((1 << scale) * degree).select(*[mix(F.col("id"), seed * 100 + level).alias(f"d{level}") for level in range(scale)])
     src, dst = F.lit(0).cast("long"), F.lit(0).cast("long")
     for level in range(scale):
-        d = mix(F.col("id"), seed * 100 + level)
+        d = F.col(f"d{level}")
         src = src * 2 + (d >= y).cast("long")
         dst = dst * 2 + (((d >= x) & (d < y)) | (d >= z)).cast("long")
-    k = spark.range((1 << scale) * degree)
     return Graph(tidy(k.select((src * 16 + 4).alias("src"), (dst * 16 + 4).alias("dst"))), directed=True)
 
 
