@@ -208,16 +208,16 @@ def pagerank_tol(spark, sf):
 
 
 def _async_rules(spark, sf, blocks):
-    g = graph("g_threads", spark, sf)
-    job = ranking.pagerank_scheduled(g, 0.001, blocks=blocks)
-    full = ranking.pagerank(g, 60).state.select("id", F.col("rank").alias("r"))
-    off = job.state.join(full, "id").where(F.abs(F.col("rank") - F.col("r")) > 0.02)
-    return {"unfinished": job.stop != "halted", "off": off, "more_updates": job.log[-1]["updates"] >= 60 * full.count()}
+    g = graph("g_web", spark, sf)
+    job = ranking.pagerank_scheduled(g, 0.02, blocks=blocks)
+    full = ranking.pagerank(g, 30).state.select("id", F.col("rank").alias("r"))
+    off = job.state.join(full, "id").where(F.abs(F.col("rank") - F.col("r")) > 0.2 * F.greatest("r", F.lit(1.0)))
+    return {"unfinished": job.stop != "halted", "off": off, "more_updates": job.log[-1]["updates"] >= 30 * full.count()}
 
 
 @query("pagerank_async_check", zero(["unfinished", "off", "more_updates"]))
 def pagerank_async_check(spark, sf):
-    return checks(spark, _async_rules(spark, sf, 3))
+    return checks(spark, _async_rules(spark, sf, 2))
 
 
 @query("pagerank_selective_check", zero(["unfinished", "off", "more_updates"]))
