@@ -124,18 +124,32 @@ def _card(f: Feistel, m: re.Match) -> str | None:
     return "".join(next(spread) if x in DIGITS else x for x in m[0])
 
 
+def _iban_number(text: str) -> int:
+    return int("".join(str(int(x, 36)) for x in text))
+
+
 def _iban(f: Feistel, m: re.Match) -> str | None:
     own = m[0].replace(" ", "")
     if not 15 <= len(own) <= 34:
         return None
-    numeric = lambda s: int("".join(str(int(x, 36)) for x in s))
-    valid = numeric(own[4:] + own[:4]) % 97 == 1
+    valid = _iban_number(own[4:] + own[:4]) % 97 == 1
     body = f.spelled(own[4:], b"iban" + own[:2].encode())
-    check = f"{98 - numeric(body + own[:2] + '00') % 97:02d}" if valid else f.digits(own[2:4], b"check" + body.encode())
+    check = f"{98 - _iban_number(body + own[:2] + '00') % 97:02d}" if valid else f.digits(own[2:4], b"check" + body.encode())
     spread = iter(own[:2] + check + body)
     return "".join(next(spread) if x != " " else x for x in m[0])
 
 
+def _spaced_iban(f: Feistel, m: re.Match) -> str | None:
+    """In groups of four; groups that follow a valid number are not part of it."""
+    groups = m[0].split(" ")
+    for n in range(len(groups), 3, -1):
+        part = " ".join(groups[:n])
+        own = part.replace(" ", "")
+        if 15 <= len(own) <= 34 and _iban_number(own[4:] + own[:4]) % 97 == 1:
+            return _iban(f, re.match(".*", part)) + m[0][len(part) :]
+    return None
+
+
 def _ip(f: Feistel, m: re.Match) -> str | None:
     parts = [int(x) for x in m[0].split(".")]
     if max(parts) > 255:
@@ -206,7 +220,8 @@ def _secret(f: Feistel, m: re.Match) -> str | None:
 KINDS: list[tuple[str, str, Callable[[Feistel, re.Match], str | None]]] = [
     ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}", _mail),
     ("secret", r"((?:password|passwd|secret|token|api[_-]?key)\s*[=:]\s*|AKIA(?=[A-Z0-9]{16}\b)|gh[opsu]_(?=\w{20})|sk-(?=\w{20}))([^\s,;\"']+)", _secret),
-    ("iban", r"\b[A-Z]{2}\d{2}(?: ?[A-Z0-9]){11,30}\b", _iban),
+    ("iban", r"\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b", _iban),
+    ("iban", r"\b[A-Z]{2}\d{2}(?: [A-Z0-9]{4}){2,7}(?: [A-Z0-9]{1,3})?\b", _spaced_iban),
     ("date", r"(?<![\d./-])\d{4}([-/.])\d{2}\3\d{2}(?![\d/-])", _iso),
     ("date", r"(?<![\d./-])\d{1,2}([-/.])\d{1,2}\4\d{4}(?![\d/-])", _slashed),
     ("ssn", r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])", _ssn),
