@@ -79,6 +79,7 @@ def _serial(state: DataFrame, live: DataFrame, color: int, k: int, seed: int, ma
             if not can:
                 barred.clear()
                 color += 1
+                k += 1
                 continue
             drawn = set()
             for v in can:

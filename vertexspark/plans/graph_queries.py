@@ -732,3 +732,54 @@ def gen_degree_contrast(spark, sf):
 @query("mixer", "SELECT k, " + mix_sql("k * 1234567", "7") + " AS draw FROM (SELECT unnest(range(1000))::BIGINT AS k)")
 def mixer(spark, sf):
     return spark.range(1000).select(F.col("id").alias("k"), mix(F.col("id") * 1234567, 7).alias("draw"))
+
+
+# sweeps over workers, and profiles
+
+SWEEP = [(g, m) for g in ("g_buys", "g_supply", "g_refs", "g_web") for m in (4, 15, 120)]
+
+
+def _sweep_sql(name: str, m: int) -> str:
+    auto = f"ceil({m} * exp((SELECT sum(deg) / count(*) FROM d) / {m}))"
+    return f"SELECT '{name}' AS graph, {m} AS workers, (SELECT count(*) FROM ({ARCS[name]}))::BIGINT AS raw, (SELECT count(*) FROM (SELECT DISTINCT {_W('src', m)}, dst FROM ({ARCS[name]})))::BIGINT AS combined, (SELECT count(*) FROM ({_split_sql(name, m, '100', False)} SELECT * FROM x))::BIGINT AS lalp, (SELECT count(*) FROM ({_split_sql(name, m, auto, True)} SELECT * FROM x))::BIGINT AS mirrored"
+
+
+@query("msg_sweep", " UNION ALL ".join(_sweep_sql(g, m) for g, m in SWEEP))
+def msg_sweep(spark, sf):
+    """Messages of one all-active superstep, by technique, as the number of workers grows."""
+    rows = []
+    for name in dict.fromkeys(g for g, _ in SWEEP):
+        arcs = graph(name, spark, sf).arcs.select("src", "dst").persist()
+        try:
+            for m in (4, 15, 120):
+                kinds = [arcs, messages.combined(arcs, m), messages.split_by_hub(arcs, m, 100, False), messages.split_by_hub(arcs, m, messages.auto_threshold(arcs, m), True)]
+                rows.append((name, m, *[k.count() for k in kinds]))
+        finally:
+            arcs.unpersist()
+    return spark.createDataFrame(rows, "graph string, workers int, raw long, combined long, lalp long, mirrored long")
+
+
+@query("sv_requests", f"WITH a AS ({ARCS['g_trail']}), p AS (SELECT src AS id, least(src, min(dst)) AS parent FROM a GROUP BY src) SELECT (2 * count(*))::BIGINT AS naive, (2 * count(DISTINCT ({_W('id', 120)}, parent)))::BIGINT AS merged FROM p")
+def sv_requests(spark, sf):
+    """Parent pulls after the first hooking."""
+    arcs = graph("g_trail", spark, sf).arcs
+    parent = arcs.groupBy(F.col("src").alias("asker")).agg(F.min("dst").alias("m")).select("asker", F.least("asker", "m").alias("target"))
+    return messages.requests(parent, 120)
+
+
+@query("profile_answers", zero(["bsp_combine", "bsp_split", "gas_cut", "bsp_mirror", "bsp_mirror without mirroring", "refused"]))
+def profile_answers(spark, sf):
+    """All profiles give the same components; what a profile lacks is refused."""
+    from vertexspark.operators.profiles import PROFILES, Unsupported, run
+
+    g = graph("g_web", spark, sf)
+    want = superstep.materialise(star_components(g.arcs), "want")
+    rules: dict = {}
+    for p in [*PROFILES.values(), PROFILES["bsp_mirror"].without("mirroring")]:
+        rules[p.name] = differing(want, run(p, "hashmin", g).state.select("id", "cc"))
+    try:
+        run(PROFILES["gas_cut"], "coloring", g)
+        rules["refused"] = 1
+    except Unsupported:
+        rules["refused"] = 0
+    return checks(spark, rules)
