@@ -37,7 +37,7 @@ BITS_PER_TOKEN = 8
 BITS_SET = 4
 SEGMENT_TOKENS = 1_000_000
 PULL = 4.0  # weight of the shorter history
-CACHE_WORDS = 300_000
+CACHE_WORDS = 150_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -195,10 +195,9 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
     def unigrams(batches):
         for batch in batches:
             seen: Counter = Counter()
-            texts = batch.column(0).to_pylist()
-            for t in texts:
-                seen.update(split_words(t))
-            seen[b""] = len(texts)
+            for t in batch.column(0):
+                seen.update(split_words(t.as_py()))
+            seen[b""] = batch.num_rows
             h = np.array([token_hash(w) if w else END for w in seen], np.uint64)
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(list(seen.values()), pa.int64())], names=["h", "c"])
 
@@ -227,7 +226,7 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
     def longer(batches):
         words = Words(lambda h: [h])
         for batch in batches:
-            for part in slices(batch.column(0).to_pylist(), 1 << 22):
+            for part in slices((t.as_py() for t in batch.column(0)), 1 << 21):
                 ids = words(part)
                 starts = np.cumsum([0, *map(len, ids)])[:-1]
                 grams = ngrams(words.facts[0][np.concatenate(ids)], starts, order)
@@ -270,7 +269,7 @@ def score(docs: DataFrame, model: Model, counts: DataFrame, text: str = "text",
         words = Words(m.describe)
         for batch in batches:
             n, known, base, total, rare, times, sizes = [], [], [], [], [], [], [0]
-            for part in slices(batch.column(len(keep) + 1).to_pylist()):
+            for part in slices(t.as_py() for t in batch.column(len(keep) + 1)):
                 ids = words(part)
                 starts = np.cumsum([0, *map(len, ids)])[:-1]
                 row = np.concatenate(ids)
