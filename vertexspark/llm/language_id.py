@@ -53,8 +53,35 @@ class Lattice:
     """Sums over the segmentations of words into pieces."""
 
     def __init__(self, pieces: Sequence[str]):
-        self.index = {p: k for k, p in enumerate(pieces)}
         self.none, self.floor = len(pieces), len(pieces) + 1
+        # a character's own piece, and its class among the characters of longer pieces
+        self.single = np.full(0x110000, self.floor, np.int32)
+        long = [(k, p) for k, p in enumerate(pieces) if len(p) > 1]
+        for k, p in enumerate(pieces):
+            if len(p) == 1:
+                self.single[ord(p)] = k
+        chars = sorted({c for _, p in long for c in p})
+        self.kind = np.zeros(0x110000, np.int32)
+        self.kind[[ord(c) for c in chars]] = np.arange(1, len(chars) + 1)
+        # the longer pieces as a trie; inner nodes have a row of next nodes, others share row 0
+        kind = {c: k for k, c in enumerate(chars, 1)}
+        follow: list[dict[int, int]] = [{}, {}]
+        piece = [self.none, self.none]
+        for k, p in long:
+            node = 1
+            for c in p:
+                node = follow[node].setdefault(kind[c], len(follow))
+                if node == len(follow):
+                    follow.append({})
+                    piece.append(self.none)
+            piece[node] = k
+        self.piece = np.array(piece, np.int32)
+        self.row = np.zeros(len(follow), np.int32)
+        inner = [n for n, f in enumerate(follow) if f]
+        self.row[inner] = np.arange(1, len(inner) + 1)
+        self.next = np.zeros((len(inner) + 1, len(chars) + 1), np.int32)
+        for r, n in enumerate(inner, 1):
+            self.next[r, list(follow[n])] = list(follow[n].values())
 
     def padded(self, p: np.ndarray) -> np.ndarray:
         """Probabilities (pieces x languages) with the rows for no piece and for an unknown character."""
@@ -62,15 +89,19 @@ class Lattice:
 
     def ids(self, words: Sequence[str], n: int) -> np.ndarray:
         """For words of n characters: the piece at [word, end - 1, length - 1]."""
-        get, none, floor = self.index.get, self.none, self.floor
-        top = min(n, LONGEST)
-        flat = []
-        for w in words:
-            for end in range(1, n + 1):
-                one = get(w[end - 1], floor)
-                flat.append(one)
-                flat.extend([get(w[end - k : end], none) if k <= end else none for k in range(2, top + 1)])
-        return np.array(flat, np.int32).reshape(len(words), n, top)
+        codes = np.array(words, dtype=f"<U{n}").view(np.uint32).reshape(len(words), n)
+        kind = self.kind[codes]
+        out = np.full((len(words), n, min(n, LONGEST)), self.none, np.int32)
+        out[:, :, 0] = self.single[codes]
+        for begin in range(n):
+            node = np.ones(len(words), np.int32)
+            for k in range(1, min(n - begin, LONGEST) + 1):
+                node = self.next[self.row[node], kind[:, begin + k - 1]]
+                if not node.any():
+                    break
+                if k > 1:
+                    out[:, begin + k - 1, k - 1] = self.piece[node]
+        return out
 
     @staticmethod
     def forward(ids: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -89,6 +120,14 @@ class Lattice:
                 logs += np.log(s)
         return alpha, logs
 
+    @classmethod
+    def of(cls, pieces: Sequence[str]) -> Lattice:
+        """One lattice per process for a vocabulary."""
+        name = hash(tuple(pieces))
+        if name not in _lattices:
+            _lattices[name] = cls(pieces)
+        return _lattices[name]
+
     def log_probabilities(self, words: Iterable[str], p: np.ndarray) -> dict[str, np.ndarray]:
         """Natural log of each word's marginal probability in each language."""
         out: dict[str, np.ndarray] = {}
@@ -132,6 +171,9 @@ class Lattice:
         return got
 
 
+_lattices: dict[int, Lattice] = {}
+
+
 def marked(text: str) -> list[str]:
     return [MARK + w for w in text.lower().split()]
 
@@ -172,7 +214,7 @@ def fit(docs: DataFrame, vocab: Sequence[str], lang: str = "lang", text: str = "
             def expect(frames, now=now):
                 import pandas as pd
 
-                grid = Lattice(sent.value)
+                grid = Lattice.of(sent.value)
                 q = grid.padded(now.value)
                 got = np.zeros_like(q)
                 for f in frames:
@@ -199,7 +241,7 @@ def identify(docs: DataFrame, vocab: Sequence[str], langs: list[str], p: np.ndar
 
     def start():
         pieces, q = sent.value
-        grid = Lattice(pieces)
+        grid = Lattice.of(pieces)
         rows: dict[str, int] = {}
         table = np.zeros((0, q.shape[1]))
 
