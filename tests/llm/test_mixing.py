@@ -32,8 +32,8 @@ def test_targets_are_met_and_reruns_agree(spark):
     got = mixing.mix(docs.repartition(3)).collect()
     assert sorted(map(str, got)) == one and len(got) == len(rows)
     assert all(0 <= r.taken <= 3 * r["size"] for r in got)
-    for target in {r.target for r in got}:
-        assert abs(sum(r.taken for r in got if r.target == target) - target) <= 1
+    for source in {(r.source_size, r.target) for r in got}:  # sizes differ from source to source
+        assert abs(sum(r.taken for r in got if (r.source_size, r.target) == source) - source[1]) <= 1
     assert mixing.mix(docs.limit(0)).count() == 0
 
 
