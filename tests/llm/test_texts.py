@@ -2,6 +2,7 @@
 
 import math
 import random
+import re
 from collections import Counter
 
 import numpy as np
@@ -32,6 +33,32 @@ def test_pseudonyms_keep_format_validity_and_links():
     assert s(None) == (None, []) and s("") == ("", [])
 
 
+def test_quoted_and_upper_case_secrets():
+    s = pii.Scrubber(b"k")
+    forms = ['token = "{}"', 'TOKEN = "{}"!!', "Password: {}", "API_KEY='{}'", '{{"apiKey": "{}", "x": "y"}}', '{{\\"secret\\": \\"{}\\"}}', "password={}", "passwd: '{}' or 'x'"]
+    for form in forms:
+        for value in ("da39a3ee5e6b4b0d3255bfef95601890afd80709", "hunterHUNTER", "Zq9" * 500):
+            text = "so " + form.format(value) + " on"
+            out, spans = s(text)
+            assert [x["kind"] for x in spans] == ["secret"] and len(out) == len(text)
+            before, after = form.format("\0").split("\0")
+            assert out.startswith("so " + before) and out.endswith(after + " on")
+            new = out[len("so " + before) : -len(after + " on")]
+            assert len(new) == len(value) and not any(value[k : k + 12] == new[k : k + 12] for k in range(0, len(value), 12))
+    assert s('password = "correct horse, battery"')[0].split('"')[1] != "correct horse, battery"
+    assert "battery" not in s('password = "correct horse, battery"')[0] and "tail" not in s(r'password = "head\"tail"')[0]
+    assert s('token = "" + x') == ('token = "" + x', [])
+    given = [v for v in _given_texts() if "token" in v.lower()]
+    secrets = [m[1] for v in given for m in re.finditer(r'(?i)token = "(\w+)"', v)]
+    assert secrets and not any(x in s(v)[0] for v in given for x in secrets)
+
+
+def _given_texts():
+    import pyarrow.parquet as pq
+
+    return [v for v in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"]).column(0).to_pylist() if v]
+
+
 def test_pii_columns(spark):
     docs = spark.createDataFrame([(1, "call +1 (274) 555-9629", "z"), (None, None, "z")], "doc_id long, text string, pii string")
     got = pii.pseudonymise(docs)

@@ -18,6 +18,7 @@ from __future__ import annotations
 import calendar
 import datetime
 import hashlib
+import math
 import re
 from collections.abc import Callable
 
@@ -28,6 +29,7 @@ from pyspark.sql import types as T
 from vertexspark.llm.common import annotate
 
 ROUNDS = 8
+PIECE = 48  # characters permuted in one go: halves stay below the 128 bits of a round
 KEY = b"change this key"
 DIGITS = "0123456789"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
@@ -48,9 +50,7 @@ class Feistel:
         """An alternating network over the smallest a*b >= size, walked until it lands inside."""
         if size < 2:
             return value
-        a = int(size**0.5)
-        while a * a < size:
-            a += 1
+        a = math.isqrt(size - 1) + 1
         b = -(-size // a)
         while True:
             left, right = divmod(value, b)
@@ -67,9 +67,7 @@ class Feistel:
         """Inverse of :meth:`permute`."""
         if size < 2:
             return value
-        a = int(size**0.5)
-        while a * a < size:
-            a += 1
+        a = math.isqrt(size - 1) + 1
         b = -(-size // a)
         while True:
             left, right = divmod(value, b)
@@ -213,13 +211,24 @@ def _mail(f: Feistel, m: re.Match) -> str | None:
 
 
 def _secret(f: Feistel, m: re.Match) -> str | None:
-    return m[1] + f.spelled(m[2], b"secret")
+    """In pieces, so that long values are permuted throughout; a piece depends on the one before it."""
+    new = ""
+    for at in range(0, len(m[2]), PIECE):
+        new += f.spelled(m[2][at : at + PIECE], b"secret" + new[-PIECE:].encode())
+    return m[1] + new
+
+
+#: What follows the name: to the closing quote if there is one, else a word.
+_VALUE = (
+    r"(?<!\\\")(?<=\")(?:\\.|[^\"\\\n])+(?=\")|(?<!\\')(?<=')(?:\\.|[^'\\\n])+(?=')"
+    r"|(?<=\\\")[^\"\n]+(?=\")|(?<=\\')[^'\n]+(?=')|[^\s,;\"']+"
+)
 
 
 #: kind, pattern, pseudonym; earlier kinds win where two begin at the same place.
 KINDS: list[tuple[str, str, Callable[[Feistel, re.Match], str | None]]] = [
     ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}", _mail),
-    ("secret", r"((?:password|passwd|secret|token|api[_-]?key)\s*[=:]\s*|AKIA(?=[A-Z0-9]{16}\b)|gh[opsu]_(?=\w{20})|sk-(?=\w{20}))([^\s,;\"']+)", _secret),
+    ("secret", r"((?i:password|passwd|secret|token|api[_-]?key)(?:\\?[\"'])?\s*[=:]\s*(?:\\?[\"'])?|AKIA(?=[A-Z0-9]{16}\b)|gh[opsu]_(?=\w{20})|sk-(?=\w{20}))(" + _VALUE + ")", _secret),
     ("iban", r"\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b", _iban),
     ("iban", r"\b[A-Z]{2}\d{2}(?: [A-Z0-9]{4}){2,7}(?: [A-Z0-9]{1,3})?\b", _spaced_iban),
     ("date", r"(?<![\d./-])\d{4}([-/.])\d{2}\3\d{2}(?![\d/-])", _iso),
@@ -230,7 +239,7 @@ KINDS: list[tuple[str, str, Callable[[Feistel, re.Match], str | None]]] = [
     ("phone", r"(?<![\w+])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\) ?|\d{2,4}[ .-])(?:\d{2,4}[ .-]){0,3}\d{3,4}(?![\w])|\+\d{8,15}(?!\d)", _phone),
 ]
 #: A text without a digit, an at sign or one of these words holds nothing to replace.
-_HINT = re.compile(r"[0-9@]|passw|secret|token|api", re.IGNORECASE)
+_HINT = re.compile(r"[0-9@]|passw|secret|token|api|AKIA|gh[opsu]_|sk-", re.IGNORECASE)
 
 
 class Scrubber:
