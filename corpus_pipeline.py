@@ -35,8 +35,8 @@ def pseudonyms(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents repeated so that sources meet their target weights."""
     rid = fresh(docs, "rid")
-    numbered = docs.withColumn(rid, F.monotonically_increasing_id())
-    return mixing.repeat(numbered, mixing.mix(numbered, key=rid), key=rid).select(*docs.columns)
+    numbered = ngram_join.numbered(docs, rid)
+    return mixing.repeat(numbered, mixing.mix(numbered, key=rid, seed_by="doc_id"), key=rid).select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

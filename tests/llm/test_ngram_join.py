@@ -63,6 +63,41 @@ def test_components_equal_brute_force(spark, words, percent, monkeypatch):
     assert len(kept) == len({x.component_id for x in got if x.n_shingles and x.component_id != 3}) + len([x for x in kept if x.component_id == 3])
 
 
+def test_rows_keep_their_numbers_when_scans_are_split_anew(spark, monkeypatch, tmp_path):
+    import corpus_pipeline
+    from vertexspark.llm import mixing
+
+    r = random.Random(11)
+    texts = [t for _ in range(20) for t in cluster(r, 6, 2)]
+    r.shuffle(texts)
+    rows = [(k, t, "en", f"s{k % 3}", len(t)) for k, t in enumerate(texts)]
+    path = str(tmp_path / "docs")
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars int").repartition(12).write.parquet(path)
+    docs = spark.read.parquet(path)
+    real, steps = nj.materialise, [0]
+
+    def otherwise(df, tag, *rest):
+        out = real(df, tag, *rest)
+        steps[0] += 1
+        spark.conf.set("spark.sql.files.maxPartitionBytes", ["2k", "64m", "9k"][steps[0] % 3])
+        spark.conf.set("spark.sql.files.openCostInBytes", ["1", "4m", "100"][steps[0] % 3])
+        return out
+
+    for module in (nj, mixing):
+        monkeypatch.setattr(module, "materialise", otherwise)
+    try:
+        want = brute([(k, t) for k, t, *_ in rows], 5, 80)
+        got = nj.groups(docs).collect()
+        assert sorted((str(x.doc_id), x.n_shingles, str(x.component_id)) for x in got) == want
+        assert sorted(str(x.doc_id) for x in nj.one_of_each(docs).collect()) == sorted({c for _, _, c in want})
+        mixed = Counter((x.doc_id, x.text) for x in corpus_pipeline.mixture(spark, docs, "").collect())
+        plan = {x.doc_id: (x.taken, x["size"]) for x in mixing.mix(docs).collect()}
+        assert all(sum(len(t.split()) * n for (d, t), n in mixed.items() if d == k) == taken for k, (taken, _) in plan.items())
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+        spark.conf.unset("spark.sql.files.openCostInBytes")
+
+
 def test_overlaps_from_differences():
     r = random.Random(2)
     sets = [np.array(sorted(r.sample(range(60), r.randrange(5, 40)))) for _ in range(20)]

@@ -80,9 +80,12 @@ def _slot(level: int) -> Column:
     return F.shiftright("_h", 60 - BITS * level).cast("long")
 
 
-def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, max_epochs: int = MAX_EPOCHS, seed: int = SEED, source: str = "source", key: str = "doc_id", text: str = "text") -> DataFrame:
-    """``key``, size, source_size, target, taken, whole and the words of the last, partial taking."""
-    sized = materialise(docs.select(F.col(key), F.col(source).cast("string").alias("_src"), word_count(F.col(text)).alias("size"), seeded(F.col(key), seed).alias("_h")), "sizes")
+def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, max_epochs: int = MAX_EPOCHS, seed: int = SEED, source: str = "source", key: str = "doc_id", text: str = "text", seed_by: str | None = None) -> DataFrame:
+    """``key``, size, source_size, target, taken, whole and the words of the last, partial taking.
+
+    The order of a source's rows is drawn from ``seed_by``, or else from ``key``, which breaks ties.
+    """
+    sized = materialise(docs.select(F.col(key), F.col(source).cast("string").alias("_src"), word_count(F.col(text)).alias("size"), seeded(F.col(seed_by or key), seed).alias("_h")), "sizes")
     goals = targets_of(sized, "_src", "size", weights, max_epochs)
     small = F.broadcast if goals.count() <= BROADCAST_SOURCES else (lambda df: df)
     rows = sized.join(small(goals.withColumnRenamed("_src", "_s")), F.col("_src").eqNullSafe(F.col("_s"))).drop("_s")

@@ -22,8 +22,9 @@ Defined results: null and blank texts have an empty set and link with nothing;
 a text of fewer words than an n-gram is one n-gram; texts of any length are read
 whole; rows of equal content link; rows with null keys take part, and a group's
 name is its smallest non-null key; an empty table gives an empty result; extra
-columns are ignored.  The input must give the same rows in the same partitions
-when it is read twice, as tables do.
+columns are ignored.  Rows are numbered once and written with their numbers;
+every later step reads that table, so a number names one row however scans are
+split.
 """
 
 from __future__ import annotations
@@ -111,15 +112,20 @@ def _slot_of(key: Column, bits: int) -> Column:
     return F.pmod(F.xxhash64(F.coalesce(key.cast("string"), F.lit(""))), F.lit(bits).cast("long"))
 
 
-def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool, wanted: tuple[np.ndarray, int] | None = None) -> DataFrame:
-    """rid, key, n, class id (0 for empty sets) and, if asked for, the n-grams.
+def numbered(docs: DataFrame, rid: str) -> DataFrame:
+    """``docs`` written with a number for every row."""
+    return materialise(docs.withColumn(rid, F.monotonically_increasing_id()), "numbered")
+
+
+def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool, wanted: tuple[np.ndarray, int] | None = None, rid: str = "rid") -> DataFrame:
+    """rid, key, n, class id (0 for empty sets) and, if asked for, the n-grams; ``docs`` are numbered.
 
     With ``wanted``, rows whose key it does not mark are passed over.
     """
     import pyarrow as pa
 
     slot = _slot_of(F.col(key), wanted[1]) if wanted else F.lit(0).cast("long")
-    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(key).alias("key"), F.col(text).alias("text"), slot.alias("slot"))
+    rows = docs.select(F.col(rid).alias("rid"), F.col(key).alias("key"), F.col(text).alias("text"), slot.alias("slot"))
     sent = docs.sparkSession.sparkContext.broadcast(wanted[0]) if wanted else None
     fields = [rows.schema["rid"], rows.schema["key"], T.StructField("n", T.LongType()), T.StructField("cid", T.LongType())]
     if with_sets:
@@ -144,24 +150,26 @@ def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool,
     return rows.mapInArrow(run, T.StructType(fields))
 
 
-def shared_counts(docs: DataFrame, words: int, text: str, n_docs: int) -> DataFrame:
+def shared_counts(docs: DataFrame, words: int, text: str, n_docs: int, rid: str = "rid") -> DataFrame:
     """(rid, shared): how many of a row's n-grams occur in another row too, never too few.
 
     Hashes travel packed, 40 bits each; of rows with equal sets a task sends one,
-    and the others of that task do not appear.
+    and the others of that task do not appear.  ``docs`` are numbered.
     """
     import pyarrow as pa
 
     segments = int(min(max(128, n_docs // DOCS_PER_SEGMENT), 1 << 20))
-    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(text).alias("text"))
+    rows = docs.select(F.col(rid).alias("rid"), F.col(text).alias("text"))
 
     def deal(batches):
         shingles, sent = Shingler(words), set()
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for i in range(0, len(texts), 8000):
+            breaks = [i for i in range(1, len(ids)) if ids[i] != ids[i - 1] + 1]  # where another file begins
+            bounds = sorted({*range(0, len(ids), 8000), *breaks, len(ids)})
+            for i, stop in zip(bounds, bounds[1:]):
                 sets, owners = [], []
-                for k, t in enumerate(texts[i : i + 8000]):
+                for k, t in enumerate(texts[i:stop]):
                     s = shingles(t)
                     d = _digest(s)
                     if len(s) and d not in sent:
@@ -334,17 +342,21 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     return direct.union(_compare(spread, percent))
 
 
-def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:
+def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text", rid: str | None = None) -> DataFrame:
     """rid, key, n_shingles, cid (class), component_id and kept of every row.
 
-    rid is the row's number in a scan of ``docs``; one row of each group is kept.
+    rid is the row's number, taken from the column of that name if one is given;
+    one row of each group is kept.
     """
-    rows = materialise(described(docs, words, key, text, False), "classes")
-    shared = shared_counts(docs, words, text, rows.count())
+    if rid is None:
+        rid = fresh(docs, "rid")
+        docs = numbered(docs.select(key, text), rid)
+    rows = materialise(described(docs, words, key, text, False, rid=rid), "classes")
+    shared = shared_counts(docs, words, text, rows.count(), rid)
     able = rows.where("n > 0").join(shared, "rid").where(100 * F.col("shared") >= percent * F.col("n"))
     wanted = materialise(able.groupBy("cid").agg(F.min("key").alias("_key")), "wanted")
     # texts stay where they are: a bitmap of the wanted keys is sent to them instead
-    sets = described(docs, words, key, text, True, marks(wanted, "_key")).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
+    sets = described(docs, words, key, text, True, marks(wanted, "_key"), rid).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
     sets = materialise(sets, "able")
     linked = materialise(class_links(sets, percent), "links")
     comp = star_components(linked)
@@ -360,8 +372,9 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
 def one_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with one row of each group, that of its smallest key."""
     rid = fresh(docs, "rid")
-    kept = groups(docs, words, percent, key, text).where("kept").select(F.col("rid").alias(rid))
-    return docs.withColumn(rid, F.monotonically_increasing_id()).join(kept, rid, "leftsemi").select(*docs.columns)
+    rows = numbered(docs, rid)
+    kept = groups(rows, words, percent, key, text, rid).where("kept").select(F.col("rid").alias(rid))
+    return rows.join(kept, rid, "leftsemi").select(*docs.columns)
 
 
 def op10(spark, sf_dir: str) -> DataFrame:
