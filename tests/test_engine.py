@@ -161,3 +161,18 @@ def test_empty_graph(spark):
     assert traversal.hashmin(g).state.count() == 0
     assert star_components(g.arcs).count() == 0
     assert matching.match(g).state.count() == 0
+
+
+def test_sketched_plots_run_until_they_level_out(spark, monkeypatch):
+    path = make(spark, *SHAPES["path"])
+    exact = [r.pairs for r in diameter.exact(path).orderBy("h").collect()]
+    assert exact[11] == exact[12] == 144 and len(exact) == 13
+    plot = [r.est for r in diameter.hll(path).orderBy("h").collect()]
+    assert [round(x) for x in plot] == exact
+    masks = diameter.fm(path, 4).orderBy("h").collect()
+    assert [r.h for r in masks] == list(range(len(masks))) and len(masks) > 7 and masks[-1].est == masks[-2].est
+    assert [r.h for r in diameter.hll(path, max_h=2).orderBy("h").collect()] == [0, 1, 2]
+    monkeypatch.setattr(diameter, "BOUND", 3)
+    for run in (diameter.exact, diameter.hll, diameter.fm):
+        with pytest.raises(RuntimeError):
+            run(path)

@@ -358,6 +358,11 @@ def diameter_fm(spark, sf):
     return diameter.bit_masks(graph("g_web", spark, sf), 4, 30, 3, 3)[3]
 
 
+@query("diameter_fm_plot")
+def diameter_fm_plot(spark, sf):
+    return diameter.fm(graph("g_web", spark, sf), 4)
+
+
 @query("diameter_fm_error", zero(["shrinks", "far_off"]))
 def diameter_fm_error(spark, sf):
     g = graph("g_threads", spark, sf)
@@ -368,7 +373,7 @@ def diameter_fm_error(spark, sf):
 
 @query("diameter_hll")
 def diameter_hll(spark, sf):
-    return diameter.hll(graph("g_threads", spark, sf), max_h=4)
+    return diameter.hll(graph("g_threads", spark, sf))
 
 
 @query("diameter_class", _THREAD_PAIRS + " SELECT CASE WHEN max(h) > 50 THEN 'large' ELSE 'small' END AS class FROM hp")
