@@ -38,3 +38,19 @@ def test_a_rejected_text_is_not_looked_at_again(spark):
     boom = F.raise_error(F.lit("looked at")).cast("boolean")
     got = spark.range(3).select(q.cascade([q.Rule("all", F.col("id") >= 0), q.Rule("boom", boom)]).alias("r"))
     assert {r.r for r in got.collect()} == {"all"}
+
+
+def test_lazy_features_give_the_same_verdict(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    lazy = {r.doc_id: r.kept for r in q.passes(docs).collect()}
+    assert lazy == {r.doc_id: r.kept for r in q.judge(docs).collect()}
+    assert {True, False} <= set(lazy.values())
+
+
+def test_clashing_names_and_a_very_long_text(spark):
+    long = "Word number! " * 200_000 + "\n" + "tail line\n" * 3
+    docs = spark.createDataFrame([(1, long, 5, 6), (1, long, 5, 6), (None, None, 5, 6)], "doc_id long, text string, _words int, _by_words int")
+    got = q.judge(docs).collect()
+    assert {(r._words, r._by_words) for r in got} == {(5, 6)}
+    assert [(r.n_words, r.n_dup_lines, r.n_repeat_words) for r in got if r.text] == [(400_006, 2, repeated_words(long.split()))] * 2
+    assert [r.kept for r in got if r.text is None] == [False]
