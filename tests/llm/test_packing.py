@@ -37,6 +37,29 @@ def test_ids_are_those_of_the_tokenizer():
         assert np.frombuffer(own.encode(text), "<u4").tolist() == known.encode(text, add_special_tokens=False).ids
 
 
+def test_fillings_against_all_combinations():
+    from itertools import combinations_with_replacement
+
+    rng = np.random.default_rng(3)
+    for _ in range(60):
+        counts = {int(x): int(n) for x, n in zip(rng.choice(np.arange(1, 40), 8, replace=False), rng.integers(0, 3, 8), strict=True)}
+        have = packing._Counts(counts, 40)
+        can = {sum(c) for k in (1, 2, 3) for c in combinations_with_replacement(sorted(counts), k) if all(c.count(x) <= counts[x] for x in c)}
+        for gap in range(1, 40):
+            found = have.filling(gap)
+            assert (found is not None) == (gap in can) and (found is None or sum(found) == gap)
+
+
+def test_spelled_out_special_tokens_are_those_of_the_tokenizer():
+    from vertexspark import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    known, own = Tokenizer.from_file(path), WordBpe(path)
+    for text in ["hello <|endoftext|> world", "<|endoftext|>", "<|endoftext|><|endoftext|> a", "x <|endoftext|", "a\n<|endoftext|>\n b  ", "<|endoftext|>end"]:
+        assert np.frombuffer(own.encode(text), "<u4").tolist() == known.encode(text, add_special_tokens=False).ids
+
+
 def test_pieces_and_places(spark):
     from vertexspark import _tokenizer_assets
     from tokenizers import Tokenizer

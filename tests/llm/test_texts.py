@@ -7,6 +7,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from vertexspark.llm import lm_scoring as lm
 from vertexspark.llm import pii, substring_dedup as sd, toxicity
@@ -59,6 +60,56 @@ def _given_texts():
     return [v for v in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"]).column(0).to_pylist() if v]
 
 
+def test_pii_of_any_length():
+    import time
+
+    f, s, began = pii.Feistel(b"k"), pii.Scrubber(b"k"), time.perf_counter()
+    for n in range(1, 2001):
+        word = ("abcXYZ0189" * 200)[:n]
+        new = f.long(word, b"t")
+        assert len(new) == n and f.long(new, b"t", undo=True) == word
+        (one, spans), (two, _) = s(f"password={word}"), s(f"see password={word}, or not")
+        assert [x["kind"] for x in spans] == ["secret"] and f"see {one}, or not" == two
+        assert s(f"{'q' * n}@ex.org")[0].endswith(".org")
+    for text in ("a" * 1_000_000, "a@" * 500_000, "1 " * 500_000, "password=" + "x" * 1_000_000, "x" * 1_000_000 + "@ex.org", 'token="' * 150_000):
+        assert len(s(text)[0]) == len(text)
+    assert time.perf_counter() - began < 120
+
+
+def test_pii_query_against_patterns_one_by_one(spark):
+    """Every place and kind in turn, without the joint pattern and the test for words that it needs."""
+    import re
+
+    from vertexspark.llm.pii import KINDS
+
+    single = [(kind, re.compile(re.sub(r"\\[34]", r"\\1", p)), new) for kind, p, new in KINDS]
+    f = pii.Feistel(pii.KEY)
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    found = 0
+    for r in docs.join(pii.op7(spark, "/root/testdata/sf0.001").select("doc_id", F.col("text").alias("new"), "kinds"), "doc_id").collect():
+        text, at, out, kinds, skip = r.text or "", 0, [], [], -1
+        while at < len(text):
+            hit = None
+            for kind, pattern, new in single if at > skip else []:
+                if m := pattern.match(text, at):
+                    hit = (kind, m, new(f, m))
+                    break
+            if hit and hit[2] is not None:
+                out.append(hit[2])
+                kinds.append(hit[0])
+                at = hit[1].end()
+                continue
+            if hit:  # a rejected match: nothing begins inside the same run of letters and digits
+                skip = at
+                while skip + 1 < len(text) and text[skip + 1].isalnum() and text[skip].isalnum():
+                    skip += 1
+            out.append(text[at])
+            at += 1
+        assert (r.new or "") == "".join(out) and r.kinds in (kinds, None), r.doc_id
+        found += len(kinds)
+    assert found
+
+
 def test_pii_columns(spark):
     docs = spark.createDataFrame([(1, "call +1 (274) 555-9629", "z"), (None, None, "z")], "doc_id long, text string, pii string")
     got = pii.pseudonymise(docs)

@@ -32,20 +32,31 @@ ROWS_PER_RANK_GROUP = 100_000
 
 
 class _Counts:
-    """Available lengths, indexed by the sums of one, two and three of them."""
+    """Available lengths, and an index from sums to the single lengths, pairs and triples that make them.
+
+    Single lengths and pairs are listed by their sum, the longest first; a triple is
+    the longest of its lengths and a pair from the list of what it leaves.  Entries are
+    checked against the counts when they are consumed.
+    """
 
     def __init__(self, counts: Mapping[int, int], capacity: int):
         self.n = np.zeros(capacity + 1, np.int64)
         for length, n in counts.items():
             self.n[length] += n
+        own = np.flatnonzero(self.n[:capacity]).astype(np.int32)
+        longer, shorter = (own[x] for x in np.tril_indices(len(own)))
+        fits = longer + shorter < capacity
+        longer, sums = longer[fits], (longer + shorter)[fits]
+        by = np.lexsort((-longer, sums))
+        self.longer = longer[by]
+        self.start = np.searchsorted(sums[by], np.arange(capacity + 1))
+        self.single = own[::-1]
 
     def _pair(self, total: int, above: int = 0) -> tuple[int, int] | None:
         """Lengths a >= b with a + b = total and a <= above (if given), the longest a first."""
-        if total < 2:
-            return None
-        a = np.arange(total - 1, (total - 1) // 2, -1)
+        a = self.longer[self.start[total] : self.start[total + 1]]
         if above:
-            a = a[a <= above]
+            a = a[np.searchsorted(-a, -above) :]
         b = total - a
         good = np.flatnonzero((self.n[a] > 0) & (self.n[b] > 0) & ((a != b) | (self.n[a] > 1)))
         return (int(a[good[0]]), int(b[good[0]])) if good.size else None
@@ -56,9 +67,11 @@ class _Counts:
             return (gap,)
         if pair := self._pair(gap):
             return pair
-        for a in np.flatnonzero(self.n[1 : gap - 1])[::-1] + 1:
+        for a in self.single[np.searchsorted(-self.single, 2 - gap) :]:
             if 3 * a < gap:
                 break
+            if self.n[a] <= 0:
+                continue
             self.n[a] -= 1
             pair = self._pair(gap - int(a), int(a))
             self.n[a] += 1

@@ -30,7 +30,8 @@ from vertexspark.llm.common import annotate
 
 ROUNDS = 8
 PIECE = 48  # characters permuted in one go: halves stay below the 128 bits of a round
-KEY = b"change this key"
+KEY = b"change this key"  # where neither a caller nor the session names one, as in tests
+KEY_SETTING = "spark.vertexspark.pii.key"
 DIGITS = "0123456789"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
 UPPER = LOWER.upper()
@@ -80,14 +81,14 @@ class Feistel:
             if value < size:
                 return value
 
-    def spelled(self, text: str, tweak: bytes) -> str:
-        """Permute the letters and digits of a text within their classes; the rest stays."""
+    def spelled(self, text: str, tweak: bytes, undo: bool = False) -> str:
+        """Permute the letters and digits of a text within their classes, or undo that; the rest stays."""
         size, value = 1, 0
         classes = [next((c for c in (DIGITS, LOWER, UPPER) if x in c), None) for x in text]
         for x, c in zip(text, classes, strict=True):
             if c:
                 value, size = value * len(c) + c.index(x), size * len(c)
-        value = self.permute(value, size, tweak)
+        value = (self.restore if undo else self.permute)(value, size, tweak)
         out = []
         for x, c in zip(reversed(text), reversed(classes), strict=True):
             if c:
@@ -96,6 +97,15 @@ class Feistel:
             out.append(x)
         return "".join(reversed(out))
 
+    def long(self, text: str, tweak: bytes, undo: bool = False) -> str:
+        """:meth:`spelled` in pieces, for texts of any length; a piece depends on the pseudonym before it."""
+        out, last = [], ""
+        for at in range(0, len(text), PIECE):
+            part = text[at : at + PIECE]
+            out.append(self.spelled(part, tweak + last.encode("utf-8", "surrogatepass"), undo))
+            last = part if undo else out[-1]
+        return "".join(out)
+
     def digits(self, text: str, tweak: bytes) -> str:
         """Permute the digits of a text; its other characters stay in place."""
         own = "".join(x for x in text if x in DIGITS)
@@ -207,15 +217,11 @@ def _slashed(f: Feistel, m: re.Match) -> str | None:
 def _mail(f: Feistel, m: re.Match) -> str | None:
     name, _, host = m[0].rpartition("@")
     stem, dot, top = host.rpartition(".")
-    return f"{f.spelled(name, b'mail')}@{f.spelled(stem, b'host')}{dot}{top}"
+    return f"{f.long(name, b'mail')}@{f.long(stem, b'host')}{dot}{top}"
 
 
 def _secret(f: Feistel, m: re.Match) -> str | None:
-    """In pieces, so that long values are permuted throughout; a piece depends on the one before it."""
-    new = ""
-    for at in range(0, len(m[2]), PIECE):
-        new += f.spelled(m[2][at : at + PIECE], b"secret" + new[-PIECE:].encode())
-    return m[1] + new
+    return m[1] + f.long(m[2], b"secret")
 
 
 #: What follows the name: to the closing quote if there is one, else a word.
@@ -227,7 +233,8 @@ _VALUE = (
 
 #: kind, pattern, pseudonym; earlier kinds win where two begin at the same place.
 KINDS: list[tuple[str, str, Callable[[Feistel, re.Match], str | None]]] = [
-    ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}", _mail),
+    # tried only where a run of name characters begins, so that a long run is read once
+    ("email", r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}", _mail),
     ("secret", r"((?i:password|passwd|secret|token|api[_-]?key)(?:\\?[\"'])?\s*[=:]\s*(?:\\?[\"'])?|AKIA(?=[A-Z0-9]{16}\b)|gh[opsu]_(?=\w{20})|sk-(?=\w{20}))(" + _VALUE + ")", _secret),
     ("iban", r"\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b", _iban),
     ("iban", r"\b[A-Z]{2}\d{2}(?: [A-Z0-9]{4}){2,7}(?: [A-Z0-9]{1,3})?\b", _spaced_iban),
@@ -238,7 +245,7 @@ KINDS: list[tuple[str, str, Callable[[Feistel, re.Match], str | None]]] = [
     ("card", r"(?<![\d+])\d(?:[ -]?\d){12,18}(?!\d)", _card),
     ("phone", r"(?<![\w+])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\) ?|\d{2,4}[ .-])(?:\d{2,4}[ .-]){0,3}\d{3,4}(?![\w])|\+\d{8,15}(?!\d)", _phone),
 ]
-#: A text without a digit, an at sign or one of these words holds nothing to replace.
+#: Every pattern above needs one of these, so a text without them holds nothing to replace.
 _HINT = re.compile(r"[0-9@]|passw|secret|token|api|AKIA|gh[opsu]_|sk-", re.IGNORECASE)
 
 
@@ -296,7 +303,13 @@ def pseudonymise(docs: DataFrame, key: bytes = KEY, text: str = "text", spans: s
     return out.select(*docs.columns, *([spans] if spans and spans not in docs.columns else []))
 
 
+def key_of(spark) -> bytes:
+    """The secret key that the session names, else the public one."""
+    named = spark.conf.get(KEY_SETTING, None)
+    return named.encode() if named else KEY
+
+
 def op7(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    out = pseudonymise(docs)
+    out = pseudonymise(docs, key_of(spark))
     return out.select("doc_id", "text", F.size("pii").cast("long").alias("n_pii"), F.transform("pii", lambda x: x["kind"]).alias("kinds"))

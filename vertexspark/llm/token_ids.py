@@ -4,17 +4,18 @@ A byte-level BPE of this family never joins a non-space with a white-space
 character that follows it, so a text can be cut before every space or line end
 that stands between two non-spaces and the parts encoded one by one.  Their ids
 are kept in a bounded cache; texts with runs of white space or with white space
-of other kinds are encoded as a whole.
-Special tokens that a text spells out are ordinary text.
+of other kinds are encoded as a whole.  Added tokens of the vocabulary that a text
+spells out become their ids and cut the text, as in the ``tokenizers`` library.
 """
 
 from __future__ import annotations
 
 import json
+import re
 import sys
 from array import array
 
-CACHE_WORDS = 500_000  # of a worker; the cache is emptied when full
+CACHE_WORDS = 150_000  # of a worker; the cache is emptied when full
 _SWAP = sys.byteorder == "big"
 _RUNS = ("  ", "\n\n", " \n", "\n ")
 _OTHER_WHITE = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
@@ -36,7 +37,11 @@ class WordBpe:
 
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        special = {t["id"] for t in spec.get("added_tokens", [])}
+        added = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
+        special = set(added.values())
+        # longest first, as one may begin another
+        self._added = re.compile("|".join(map(re.escape, sorted(added, key=len, reverse=True)))) if added else None
+        self._added_ids = {t: k.to_bytes(4, "little") for t, k in added.items()}
         back = _byte_of()
         ranks = {bytes(back[c] for c in token): k for token, k in spec["model"]["vocab"].items() if k not in special}
         self._bpe = tiktoken.Encoding("words", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
@@ -49,6 +54,15 @@ class WordBpe:
         return ids.tobytes()
 
     def encode(self, text: str) -> bytes:
+        if self._added is None or not self._added.search(text):
+            return self._plain(text)
+        out, done = [], 0
+        for m in self._added.finditer(text):
+            out += [self._plain(text[done : m.start()]), self._added_ids[m[0]]]
+            done = m.end()
+        return b"".join([*out, self._plain(text[done:])])
+
+    def _plain(self, text: str) -> bytes:
         if not text:
             return b""
         if text[0] in " \n" or text[-1] in " \n" or any(x in text for x in _RUNS) or any(c in text for c in _OTHER_WHITE):
