@@ -3,6 +3,8 @@
 Iterative plans grow without bound unless their state is written out.  All cuts
 go to the folder named by ``spark.checkpoint.dir`` (shared on a cluster), never
 to executor-local storage, so a lost executor costs a re-read and nothing else.
+Tables that a later step has replaced are dropped with :func:`release`, so an
+iteration holds two states on disk at most, however many steps it takes.
 """
 
 from __future__ import annotations
@@ -12,17 +14,20 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-LOCAL_FALLBACK = "/tmp/checkpoints"  # only where the session names no folder, as in tests
+LOCAL_FALLBACK = "/tmp/checkpoints"  # only where the session names no folder and runs on one machine, as in tests
+ROW_GROUP_BYTES = 32 << 20  # a writing task holds one row group of each open file in memory
 _written: list[tuple[object, str]] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The shared folder of the session; sets a local one only if none is named."""
+    """The shared folder of the session; a local one is set only if none is named and the master is local."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         named = found.get() if found.isDefined() else None
     if not named:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(LOCAL_FALLBACK)
         named = LOCAL_FALLBACK
     return named.rstrip("/")
@@ -38,11 +43,21 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
 def materialise(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write ``df`` once to the shared folder and return a scan of the written table."""
     path = scratch_path(df.sparkSession, tag)
-    writer = df.write
+    writer = df.write.option("parquet.block.size", ROW_GROUP_BYTES).option("compression", "zstd")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def release(df: DataFrame | None) -> None:
+    """Delete the files of a table that :func:`materialise` returned and nothing reads any more."""
+    path = getattr(df, "_scratch", None)
+    if path:
+        discard(path.rpartition("/")[0], df.sparkSession)
+        _written[:] = [x for x in _written if x[1] != path]
 
 
 def discard(df_or_path: str | None, spark: SparkSession) -> None:
