@@ -35,7 +35,8 @@ MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample
 BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 16, 16, (1, 2, 3), 12
 STEMS = (4, 5)  # letters of the beginnings that are hashed beside the word
 EPOCHS, BATCH, RATE, SEED = 12, 16, 0.01, 5
-CACHE_WORDS = 400_000
+CACHE_WORDS = 120_000
+STRIDE = 1 << 15  # window positions of which responses are held at once
 THRESHOLD = 0.7
 PRECISION = 0.9  # wanted of each language's threshold
 PAD = 0  # number of the empty slots around a text; their bucket is BUCKETS
@@ -126,17 +127,24 @@ def pooled(texts: Sequence[np.ndarray], buckets: np.ndarray, tables: list[list[n
     row, starts, sizes = _strip(texts)
     seen, row = _distinct(row, len(buckets))
     own = buckets[seen]
-    bounds = np.empty(2 * len(starts), np.int64)
-    bounds[0::2], bounds[1::2] = starts, starts + sizes
+    ends = starts + sizes
     out = []
     for width, slots in zip(WIDTHS, tables, strict=True):
         n = len(row) - width + 1
-        response = slots[0][own].sum(axis=1)[row[:n]]
-        for k in range(1, width):
-            response = response + slots[k][own].sum(axis=1)[row[k : n + k]]
-        ends = np.minimum(bounds, n)
-        tail = ends[-1] == n
-        best = np.maximum.reduceat(response, ends[:-1] if tail else ends, axis=0)[0::2]
+        parts = [slot[own].sum(axis=1) for slot in slots]
+        best = np.full((len(starts), FILTERS), -np.inf, np.float32)
+        for lo in range(0, n, STRIDE):
+            hi = min(n, lo + STRIDE)
+            i, j = int(np.searchsorted(ends, lo, "right")), int(np.searchsorted(starts, hi))
+            if i >= j:
+                continue
+            response = parts[0][row[lo:hi]]
+            for k in range(1, width):
+                response += parts[k][row[lo + k : hi + k]]
+            bounds = np.empty(2 * (j - i), np.int64)
+            bounds[0::2], bounds[1::2] = np.maximum(starts[i:j], lo) - lo, np.minimum(ends[i:j], hi) - lo
+            peak = np.maximum.reduceat(response, bounds[:-1] if bounds[-1] == hi - lo else bounds, axis=0)[0::2]
+            np.maximum(best[i:j], peak, out=best[i:j])
         out.append(best)
     return np.maximum(np.concatenate(out, axis=1) + bias, 0)
 
