@@ -105,6 +105,24 @@ def test_overlaps_from_differences():
     assert all(got[i, j] == len(set(sets[i]) & set(sets[j])) for i in range(20) for j in range(20))
 
 
+def test_answers_derived_from_similar_sets_read_less():
+    r = random.Random(4)
+    base = [r.sample(range(10**6), 300) for _ in range(4)]
+    sets = [np.array(sorted({*r.sample(b, 290), *r.sample(range(10**6), 5)})) for b in base for _ in range(30)]
+    tally: list[int] = []
+    got = nj.overlaps(sets, tally)
+    assert all(got[i, j] == len(set(sets[i]) & set(sets[j])) for i in range(0, 120, 7) for j in range(120))
+    assert 5 * tally[0] < tally[1]
+
+
+def test_positions_leave_entries_out(spark):
+    grams = list(range(100))
+    sets = spark.createDataFrame([(1, 100, grams, [2] * 100), (2, 112, list(range(112)), [2] * 112)], "cid long, n long, grams array<long>, dfs array<long>")
+    rows = nj._entries(sets, 90).where("cid = 1").collect()
+    own, next_ = ({x.g for x in rows if x.b == b} for b in sorted({x.b for x in rows}))
+    assert own == set(range(11)) and 0 in next_ and max(next_) < 10  # late positions admit no larger partner
+
+
 def test_empty_table(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     assert nj.groups(docs).count() == 0 and nj.one_of_each(docs).count() == 0

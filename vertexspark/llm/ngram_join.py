@@ -4,19 +4,20 @@ Sets of equal content are one class.  Of the classes, most cannot link at all:
 a set needs as large a share of its n-grams in common with one other set as the
 threshold asks, so a set of whose n-grams too few occur in any other set is out.
 That test runs on packed arrays of hashes, dealt by hash; it is repeated on what
-is left.  The remaining sets are indexed by the rarest n-grams that any partner
-must share.  An index list is cut into blocks of comparable size, so that sets
-whose sizes exclude a link are skipped without being read; sets that meet in no
-block never meet again.
+is left.
 
-Sets that meet, directly or through others, are compared in blocks.  In a block
-one set leads: its overlaps are counted once, every other set is kept as its
-difference from the leader, and the overlap of any two sets follows from their
-differences, which are short where sets are alike.  Sets that link with the
-leader of their whole group are joined through it and not compared among
-themselves again.
+Set relations save the rest of the work twice.  In the index, an entry knows the
+position of its n-gram in the set's order, rarest first, and with it how large a
+partner may be that shares nothing before that position.  Lists are cut into blocks by
+size; an entry is left out of the block of larger sets, and of a list, where its
+position admits no partner of the sizes there.  Sets that meet in no block never
+meet again.
 
-N-grams and classes are told apart by hashes of 64 bits.
+In the comparison, a set's answers are derived from those of a highly similar set
+that has been answered: overlaps with all others are taken over and corrected by
+the few n-grams in which the two sets differ.  Sets that link with the most central set of
+their candidate group are joined through it; they are compared with the others only
+where their own n-grams beyond the centre's could make up for what the others lack.
 
 Defined results: null and blank texts have an empty set and link with nothing;
 a text of fewer words than an n-gram is one n-gram; texts of any length are read
@@ -34,15 +35,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from vertexspark.algo.star_components import star_components
-from vertexspark.core.lineage import materialise
+from vertexspark.algo.star_components import SERIAL_EDGES, star_components
+from vertexspark.core.lineage import materialise, release
+from vertexspark.core.skew import attach
 from vertexspark.llm.common import fresh
 from vertexspark.llm.lm_scoring import mix
 
 WORDS, PERCENT = 5, 80  # defaults of near-duplicate stages
 BLOCK = 128  # sets compared in one go
-DOCS_PER_SEGMENT = 1000
-CACHE_WORDS = 300_000
+DOCS_PER_SEGMENT, MAX_SEGMENTS = 1000, 1 << 17
+DEAL_GRAMS = 1_000_000  # n-grams of rows that a task deals in one go, beyond one text
+NOBODY = 0xFFFF  # owner of an n-gram that its task has counted already
+CACHE_WORDS = 100_000
 MARK_BITS, MAX_MARKS = 16, 1 << 30  # bits per wanted key, and in all (128 MB): what is sent to all workers
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
@@ -150,69 +154,106 @@ def described(docs: DataFrame, words: int, key: str, text: str, with_sets: bool,
     return rows.mapInArrow(run, T.StructType(fields))
 
 
-def shared_counts(docs: DataFrame, words: int, text: str, n_docs: int, rid: str = "rid") -> DataFrame:
-    """(rid, shared): how many of a row's n-grams occur in another row too, never too few.
+def classes(docs: DataFrame, words: int, key: str, text: str, n_docs: int, rid: str = "rid") -> DataFrame:
+    """rid, key, n, cid (class, 0 for empty sets) and shared of every row; ``docs`` are numbered.
 
-    Hashes travel packed, 40 bits each; of rows with equal sets a task sends one,
-    and the others of that task do not appear.  ``docs`` are numbered.
+    shared: how many of the row's n-grams occur in another set too, never too few; 0 for rows
+    whose set another row of their task has.  An n-gram that several sets of one batch hold is
+    counted there and sent on once, so what a common n-gram costs grows with batches, not
+    with rows.  Others travel packed: a segment of hashes and 32 bits within it.
     """
     import pyarrow as pa
 
-    segments = int(min(max(128, n_docs // DOCS_PER_SEGMENT), 1 << 20))
-    rows = docs.select(F.col(rid).alias("rid"), F.col(text).alias("text"))
+    segments = int(min(max(128, n_docs // DOCS_PER_SEGMENT), MAX_SEGMENTS))
+    rows = docs.select(F.col(rid).alias("rid"), F.col(key).alias("key"), F.col(text).alias("text"))
+    facts = pa.schema([("at", pa.int64()), ("n", pa.int64()), ("cid", pa.int64()), ("shared", pa.int64())])
+    names = ["segment", "base", "grams", "owners", "facts"]
+
+    def parcel(ids: list, keys, sets: list, digests: list, fresh_: list):
+        """One batch as packed rows: its facts, and its n-grams by segment."""
+        shared = np.zeros(len(ids), np.int64)
+        segs, packed, owners = [], [], []
+        if any(fresh_):
+            use = [k for k, f in enumerate(fresh_) if f]
+            grams = np.concatenate([sets[k] for k in use])
+            owner = np.repeat(np.array(use, np.uint16), [len(sets[k]) for k in use])
+            by = np.argsort(grams, kind="stable")
+            grams, owner = grams[by], owner[by]
+            new = np.concatenate([[True], grams[1:] != grams[:-1]])
+            twice = ~new
+            twice[:-1] |= ~new[1:]
+            shared += np.bincount(owner[twice], minlength=len(ids))
+            owner[twice] = NOBODY
+            grams, owner = grams[new], owner[new]
+            where = ((grams >> np.uint64(32)) % np.uint64(segments)).astype(np.int64)
+            by = np.argsort(where, kind="stable")
+            low, owner, where = grams[by].astype(np.uint32), owner[by], where[by]
+            cuts = np.flatnonzero(np.diff(where, prepend=-1))
+            ends = np.append(cuts[1:], len(where))
+            segs = where[cuts].tolist()
+            packed = [low[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)]
+            owners = [owner[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)]
+        table = pa.table([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.int64()), pa.array(shared)], schema=facts).append_column("key", keys)
+        sink = pa.BufferOutputStream()
+        with pa.ipc.new_stream(sink, table.schema) as w:
+            w.write_table(table)
+        segs.append(int(mix(np.array([ids[0]], np.uint64))[0] % np.uint64(segments)))
+        n = len(segs)
+        return pa.RecordBatch.from_arrays([pa.array(segs, pa.int64()), pa.array([ids[0]] * n, pa.int64()), pa.array([*packed, b""], pa.binary()), pa.array([*owners, b""], pa.binary()), pa.array([None] * (n - 1) + [sink.getvalue().to_pybytes()], pa.binary())], names=names)
 
     def deal(batches):
         shingles, sent = Shingler(words), set()
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            breaks = [i for i in range(1, len(ids)) if ids[i] != ids[i - 1] + 1]  # where another file begins
-            bounds = sorted({*range(0, len(ids), 8000), *breaks, len(ids)})
-            for i, stop in zip(bounds, bounds[1:]):
-                sets, owners = [], []
-                for k, t in enumerate(texts[i:stop]):
-                    s = shingles(t)
+            ids, all_keys, texts = batch.column(0).to_pylist(), batch.column(1), batch.column(2)
+            start, sets, digests, fresh_, held = 0, [], [], [], 0
+            for k in range(len(ids) + 1):
+                if sets and (k == len(ids) or held >= DEAL_GRAMS or len(sets) == NOBODY):
+                    yield parcel(ids[start:k], all_keys.slice(start, k - start), sets, digests, fresh_)
+                    start, sets, digests, fresh_, held = k, [], [], [], 0
+                if k < len(ids):
+                    s = shingles(texts[k].as_py())
                     d = _digest(s)
-                    if len(s) and d not in sent:
+                    sets.append(s)
+                    digests.append(d)
+                    fresh_.append(len(s) > 0 and d not in sent)
+                    if fresh_[-1]:
                         sent.add(d)
-                        sets.append(s)
-                        owners.append(np.full(len(s), k, np.uint16))
-                if not sets:
-                    continue
-                grams, owner = np.concatenate(sets), np.concatenate(owners)
-                where = ((grams >> np.uint64(40)) % np.uint64(segments)).astype(np.int64)
-                by = np.argsort(where, kind="stable")
-                grams, owner, where = grams[by], owner[by], where[by]
-                low = np.ascontiguousarray(grams.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5])
-                cuts = np.flatnonzero(np.diff(where, prepend=-1))
-                ends = np.append(cuts[1:], len(where))
-                yield pa.RecordBatch.from_arrays([pa.array(where[cuts]), pa.array([ids[i]] * len(cuts), pa.int64()), pa.array([low[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary()), pa.array([owner[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary())], names=["segment", "base", "grams", "owners"])
+                        held += len(s)
 
     def meet(key, table):
-        bases = table.column("base").to_pylist()
-        packed = [np.frombuffer(x, np.uint8).reshape(-1, 5) for x in table.column("grams").to_pylist()]
-        owners = [np.frombuffer(x, np.uint16) for x in table.column("owners").to_pylist()]
-        wide = np.zeros((sum(map(len, packed)), 8), np.uint8)
-        wide[:, :5] = np.concatenate(packed)
-        _, back, counts = np.unique(wide.view("<u8").ravel(), return_inverse=True, return_counts=True)
-        twice = counts[back] > 1
+        bases, passed = table.column("base"), table.column("facts")
+        packed = [np.frombuffer(x.as_buffer(), np.uint32) for x in table.column("grams")]
+        owners = [np.frombuffer(x.as_buffer(), np.uint16) for x in table.column("owners")]
+        grams = np.concatenate(packed)
+        by = np.argsort(grams, kind="stable")
+        grams = grams[by]
+        same = grams[1:] == grams[:-1]
+        twice = np.zeros(len(grams), bool)
+        twice[by] = np.concatenate([same, [False]]) | np.concatenate([[False], same]) if len(grams) else twice
         out, at = [], 0
         for own in owners:
-            n = np.bincount(own[twice[at : at + len(own)]])
+            own_ = own[twice[at : at + len(own)]]
             at += len(own)
+            n = np.bincount(own_[own_ != NOBODY])
             rows = np.flatnonzero(n)
             out.append((rows.astype(np.uint16).tobytes(), n[rows].astype(np.uint32).tobytes()))
-        return pa.table({"base": pa.array(bases, pa.int64()), "rows": pa.array([x[0] for x in out], pa.binary()), "n": pa.array([x[1] for x in out], pa.binary())})
+        return pa.table({"base": bases, "rows": pa.array([x[0] for x in out], pa.binary()), "n": pa.array([x[1] for x in out], pa.binary()), "facts": passed})
+
+    out = T.StructType([T.StructField("rid", T.LongType()), T.StructField("key", rows.schema["key"].dataType), *[T.StructField(c, T.LongType()) for c in ("n", "cid", "shared")]])
 
     def total(key, table):
-        rows = np.concatenate([np.frombuffer(x, np.uint16) for x in table.column("rows").to_pylist()]).astype(np.int64)
-        n = np.concatenate([np.frombuffer(x, np.uint32) for x in table.column("n").to_pylist()])
-        sums = np.bincount(rows, n).astype(np.int64)
-        at = np.flatnonzero(sums)
-        return pa.table({"rid": pa.array(key[0].as_py() + at, pa.int64()), "shared": pa.array(sums[at], pa.int64())})
+        raw = next(x for x in table.column("facts").to_pylist() if x is not None)
+        own = pa.ipc.open_stream(raw).read_all()
+        rows = np.concatenate([np.frombuffer(x.as_buffer(), np.uint16) for x in table.column("rows")]).astype(np.int64)
+        n = np.concatenate([np.frombuffer(x.as_buffer(), np.uint32) for x in table.column("n")])
+        shared = own.column("shared").to_numpy() + np.bincount(rows, n, len(own)).astype(np.int64)
+        return pa.table([own.column("at"), own.column("key"), own.column("n"), own.column("cid"), pa.array(shared)], names=[f.name for f in out])
 
-    dealt = rows.mapInArrow(deal, "segment long, base long, grams binary, owners binary")
-    met = dealt.groupBy("segment").applyInArrow(meet, "base long, rows binary, n binary")
-    return met.groupBy("base").applyInArrow(total, "rid long, shared long")
+    dealt = rows.mapInArrow(deal, "segment long, base long, grams binary, owners binary, facts binary")
+    met = dealt.groupBy("segment").applyInArrow(meet, "base long, rows binary, n binary, facts binary")
+    # a batch with nothing to share still hands on its facts; its other rows may be without any
+    met = met.where(F.col("facts").isNotNull() | (F.length("rows") > 0))
+    return met.groupBy("base").applyInArrow(total, out)
 
 
 def _thin(sets: DataFrame, percent: int) -> DataFrame:
@@ -223,49 +264,67 @@ def _thin(sets: DataFrame, percent: int) -> DataFrame:
     return back.where(100 * F.size("x") >= percent * F.col("n")).select("cid", "n", F.col("x.g").alias("grams"), F.col("x.df").alias("dfs"))
 
 
+def size_block(n: Column, percent: int) -> Column:
+    """Sets whose sizes admit a link lie in the same block or in neighbouring ones."""
+    return F.floor(F.log(n.cast("double")) / F.lit(float(np.log(100 / percent))) + F.lit(1e-9)).cast("int")
+
+
 def _entries(sets: DataFrame, percent: int) -> DataFrame:
-    """Index entries: (n-gram, block of sizes, class) for the rarest n-grams of each set.
+    """Index entries (g, b, cid, n, most): for the rarest n-grams of each set, by blocks of sizes.
 
-    N-grams that no other set has come first in the order and are gone already.
-    A set stands in the block of its own size and in the next one; two sets whose
-    sizes allow a link meet in one of them.
+    N-grams that no other set has come first in the order and are gone already, but count in
+    positions.  A pair whose first common n-gram stands at position p of a set of n shares
+    n - p at most, so its partner has ``most`` n-grams at most.  An entry stands in the block
+    of its set's size, and in the next one if sets of that size are within ``most``.
     """
     need = F.ceil(F.col("n") * percent / F.lit(100.0))
-    prefix = (F.col("n") - need + 1) - (F.col("n") - F.size("grams"))
-    step = float(np.log(100 / percent))
-    block = F.floor(F.log(F.col("n").cast("double")) / F.lit(step) + F.lit(1e-9)).cast("int")
-    out = sets.where(prefix > 0).select("cid", block.alias("b"), F.explode(F.slice("grams", F.lit(1), prefix.cast("int"))).alias("g"))
-    return out.select("cid", "g", F.explode(F.array(F.col("b"), F.col("b") + 1)).alias("b"))
-
-
-def overlaps(sets: list[np.ndarray]) -> np.ndarray:
-    """Overlap of any two sets, from their differences with the set that leads."""
+    gone = F.col("n") - F.size("grams")
+    prefix = (F.col("n") - need + 1) - gone
+    rows = sets.where(prefix > 0).select("cid", "n", gone.alias("gone"), F.posexplode(F.slice("grams", F.lit(1), prefix.cast("int"))).alias("p", "g"))
+    most = F.floor((F.col("n") - F.col("gone") - F.col("p")) * (100 + percent) / F.lit(float(percent)) - F.col("n") + F.lit(1e-6)).cast("long")
+    rows = rows.withColumn("most", most).withColumn("b", size_block(F.col("n"), percent))
+    larger = size_block(F.greatest("most", F.lit(1)), percent) > F.col("b")
+    return rows.select("cid", "g", "n", "most", F.explode(F.when(larger, F.array(F.col("b"), F.col("b") + 1)).otherwise(F.array("b"))).alias("b"))
+
+
+def overlaps(sets: list[np.ndarray], tally: list[int] | None = None) -> np.ndarray:
+    """Overlap of any two sets of distinct n-grams.
+
+    The answers of a set are those of the most similar set answered before, corrected
+    through the lists of the n-grams in which the two differ; a set that is like none
+    before it is counted through the lists of its own n-grams.  ``tally`` gets the list
+    entries read, and those that counting every set by itself would read.
+    """
     sizes = np.array([len(s) for s in sets])
-    flat = np.concatenate(sets)
     owner = np.repeat(np.arange(len(sets)), sizes)
-    values, code, counts = np.unique(flat, return_inverse=True, return_counts=True)
-    lead = int(np.argmax(np.bincount(owner, counts[code] - 1, len(sets)) / np.maximum(sizes, 1)))
-    inside = np.zeros(len(values), bool)
-    inside[code[owner == lead]] = True
-    # differences: n-grams of the leader that a set lacks, and n-grams that the leader lacks
-    own = inside[code]
-    common = np.bincount(owner[own], minlength=len(sets))
-    differ = sizes + sizes[lead] - 2 * common
-    have = np.zeros((len(sets), int(inside.sum())), bool)
-    slot = np.cumsum(inside) - 1
-    have[owner[own], slot[code[own]]] = True
-    lacks = (~have).astype(np.float32)
-    both = lacks @ lacks.T
-    extra = ~own & (counts[code] > 1)
-    if extra.any():
-        _, c2 = np.unique(code[extra], return_inverse=True)
-        for at in range(0, int(c2.max()) + 1, 4096):
-            part = (c2 >= at) & (c2 < at + 4096)
-            m = np.zeros((len(sets), 4096), np.float32)
-            m[owner[extra][part], c2[part] - at] = 1
-            both += m @ m.T
-    apart = differ[:, None] + differ[None, :] - 2 * np.rint(both).astype(np.int64)  # size of the symmetric difference
-    got = (sizes[:, None] + sizes[None, :] - apart) // 2
+    _, code, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    by = np.argsort(code, kind="stable")
+    listed, first = owner[by], np.concatenate([[0], np.cumsum(counts)])
+    bounds = np.concatenate([[0], np.cumsum(sizes)])
+    own = [np.sort(code[a:b][counts[code[a:b]] > 1]) for a, b in zip(bounds, bounds[1:])]  # others are in no second set
+
+    def read(codes: np.ndarray) -> np.ndarray:
+        n = counts[codes]
+        ends = np.cumsum(n)
+        if tally is not None:
+            tally[0] += int(n.sum())
+        at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(first[codes] - (ends - n), n)
+        return np.bincount(listed[at], minlength=len(sets))
+
+    if tally is not None:
+        tally += [0, 0]
+        tally[1] = int(sum(counts[x].sum() for x in own))
+    got = np.zeros((len(sets), len(sets)), np.int64)
+    answered: list[int] = []
+    for x in np.argsort([-len(o) for o in own], kind="stable").tolist():
+        like = got[answered, x] if answered else np.zeros(0, np.int64)
+        near = answered[int((like / (sizes[answered] + sizes[x] - like)).argmax())] if answered and like.any() else -1
+        if near >= 0 and 2 * got[near, x] > max(len(own[x]), len(own[near])):
+            mine, theirs = np.setdiff1d(own[x], own[near], True), np.setdiff1d(own[near], own[x], True)
+            got[x] = got[near] + read(mine) - read(theirs)
+        else:
+            got[x] = read(own[x])
+        answered.append(x)
     np.fill_diagonal(got, sizes)
     return got
 
@@ -290,7 +349,7 @@ class Forest:
 
 
 def _compare(groups: DataFrame, percent: int) -> DataFrame:
-    """Links (a, b) between the sets of each (group, i, j): of block i with those of block j."""
+    """Links (a, b) between the sets of each (group, i, e, j): of far block i with those of block j of kind e."""
     import pyarrow as pa
 
     def run(key, table):
@@ -305,7 +364,7 @@ def _compare(groups: DataFrame, percent: int) -> DataFrame:
         out = [(ids[x], ids[y]) for x, y in zip(a.tolist(), b.tolist(), strict=True) if forest.join(x, y)]
         return pa.table({"src": pa.array([x for x, _ in out], pa.int64()), "dst": pa.array([y for _, y in out], pa.int64())})
 
-    return groups.groupBy("group", "i", "j").applyInArrow(run, "src long, dst long")
+    return groups.groupBy("group", "i", "e", "j").applyInArrow(run, "src long, dst long")
 
 
 def class_links(sets: DataFrame, percent: int) -> DataFrame:
@@ -315,31 +374,43 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     """
     kept = materialise(_thin(sets, percent), "sets")
     entries = materialise(_entries(kept, percent), "entries")
-    heads = entries.groupBy("g", "b").agg(F.min("cid").alias("head"), F.max("cid").alias("last")).where("head < last").drop("last")
-    met = entries.join(heads, ["g", "b"]).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
-    groups = materialise(star_components(met), "groups").withColumnRenamed("cc", "group")
-    members = kept.join(groups, kept["cid"] == groups["id"]).select("group", "cid", "n", "grams", (F.aggregate("dfs", F.lit(0).cast("double"), lambda a, x: a + x) / F.size("dfs")).alias("central"))
+    # an entry whose position admits no partner as small as the smallest set of its list leaves it
+    least = entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("k")).where("k > 1")
+    able = entries.join(least, ["g", "b"]).where("most >= least").select("g", "b", "cid")
+    heads = able.groupBy("g", "b").agg(F.min("cid").alias("head"), F.max("cid").alias("last")).where("head < last").drop("last")
+    met = able.join(heads, ["g", "b"]).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
+    groups = materialise(star_components(met, serial_below=SERIAL_EDGES), "groups").withColumnRenamed("cc", "group")
+    release(entries)
+    members = kept.join(groups, kept["cid"] == groups["id"]).drop("id")
+    members = members.select("group", "cid", "n", "grams", (F.aggregate("dfs", F.lit(0).cast("double"), lambda a, x: a + x) / F.size("dfs")).alias("central"))
     # the most central set of each group leads; who links with it is settled
-    lead = members.groupBy("group").agg(F.max_by("cid", F.struct("central", "cid")).alias("lead"), F.count("*").alias("size"))
-    leaders = members.join(lead, members["cid"] == lead["lead"], "leftsemi").select(F.col("group").alias("_g"), F.col("n").alias("ln"), F.col("grams").alias("lg"))
-    flat = members.join(lead, "group").join(leaders, F.col("group") == F.col("_g")).drop("_g")
+    lead = materialise(members.groupBy("group").agg(F.max_by(F.struct("cid", F.col("n").alias("ln"), F.col("grams").alias("lg")), F.struct("central", "cid")).alias("x"), F.count("*").alias("size")).select("group", "size", "x.*").withColumnRenamed("cid", "lead"), "leaders")
+    total = groups.count()
     both = F.size(F.array_intersect("grams", "lg"))
-    flat = flat.withColumn("near", (F.col("cid") == F.col("lead")) | (100 * both >= percent * (F.col("n") + F.col("ln") - both))).drop("lg", "ln", "central")
-    flat = materialise(flat, "members")
+    flat = attach(members.drop("central"), lead.drop("size"), "group", lead.select("group", F.col("size").alias("n")), total, F.col("cid"))
+    flat = flat.withColumn("both", both).withColumn("near", (F.col("cid") == F.col("lead")) | (100 * F.col("both") >= percent * (F.col("n") + F.col("ln") - F.col("both"))))
+    flat = materialise(flat.drop("lg", "ln").withColumn("extra", F.col("n") - F.col("both")), "members")
     direct = flat.where("near AND cid <> lead").select(F.col("cid").alias("src"), F.col("lead").alias("dst"))
-    # what the leader does not settle: far sets against all of the group, in blocks
-    far = flat.groupBy("group").agg(F.count_if(~F.col("near")).alias("far"), F.count_if("near").alias("close")).where("far > 0")
-    open_ = flat.join(far, "group").where("cid <> lead")
-    slot = lambda n: F.pmod(F.xxhash64("cid"), F.greatest(F.lit(1).cast("long"), F.ceil(F.col(n) / BLOCK)))
-    open_ = open_.withColumn("block", F.when(F.col("near"), -1 - slot("close")).otherwise(slot("far")))
-    nf = F.ceil(F.col("far") / BLOCK)
-    # far blocks pair among themselves (i <= j) and with every near block (j < 0)
-    mine = F.when(F.col("near"), F.transform(F.sequence(F.lit(0).cast("long"), nf - 1), lambda i: F.struct(i.alias("i"), F.col("block").alias("j"), F.lit(1).alias("side")))).otherwise(F.concat(
-        F.transform(F.sequence(F.lit(0).cast("long"), nf - 1), lambda k: F.struct(F.least(k, F.col("block")).alias("i"), F.greatest(k, F.col("block")).alias("j"), (k < F.col("block")).cast("int").alias("side"))),
-        F.transform(F.sequence(F.lit(1).cast("long"), F.ceil(F.col("close") / BLOCK)), lambda k: F.struct(F.col("block").alias("i"), (-k).alias("j"), F.lit(0).alias("side"))),
-    ))
-    spread = open_.select("group", "cid", "n", "grams", F.explode(mine).alias("x")).select("group", "cid", "n", "grams", "x.*")
-    return direct.union(_compare(spread, percent))
+    # what the leader does not settle: far sets among themselves, and with those near the leader
+    counts = flat.where("cid <> lead").groupBy("group").agg(F.count_if(~F.col("near")).alias("far"), F.count("*").alias("n")).where("far > 0")
+    sized = counts.select("group", "n")
+    open_ = attach(flat.where("cid <> lead"), counts.select("group", "far"), "group", sized, total, F.col("cid"))
+    far = open_.where("NOT near").withColumn("nf", F.ceil(F.col("far") / BLOCK)).withColumn("i", F.pmod(F.xxhash64("cid"), F.col("nf")))
+    # near sets by how much they hold beyond the leader; a far set x shares with near set y at most
+    # what it shares with the leader and what y holds beyond it
+    near = open_.where("near").withColumn("e", F.floor(F.log2(F.col("extra") + 1.0)).cast("int"))
+    per = near.groupBy("group", "e").agg(F.ceil(F.count("*") / BLOCK).alias("nb"), F.max("extra").alias("extra_most"), F.min("n").alias("n_least"))
+    slots = per.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1)))
+    may = (100 + percent) * (F.col("both") + F.col("extra_most")) >= percent * (F.col("n") + F.col("n_least"))
+    asking = attach(far.select("group", "cid", "n", "grams", "both", "i"), slots, "group", sized, total, F.col("cid")).where(may).select("group", "cid", "n", "grams", "i", "e", "j", F.lit(1).alias("side"))
+    pairs = asking.select("group", "i", "e", "j").distinct()
+    blocks = per.groupBy("group").agg(F.map_from_entries(F.collect_list(F.struct("e", "nb"))).alias("nbs"))  # an entry a power of two
+    placed = attach(near, blocks, "group", sized, total, F.col("cid")).withColumn("j", F.pmod(F.xxhash64("cid"), F.col("nbs")[F.col("e")]))
+    answering = placed.join(pairs, ["group", "e", "j"]).select("group", "cid", "n", "grams", "i", "e", "j", F.lit(0).alias("side"))
+    # far blocks pair among themselves (i <= j), under e = -1
+    k = F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("nf") - 1), lambda k: F.struct(F.least(k, F.col("i")).alias("a"), F.greatest(k, F.col("i")).alias("j"), (k < F.col("i")).cast("int").alias("side"))))
+    among = far.select("group", "cid", "n", "grams", k.alias("x")).select("group", "cid", "n", "grams", F.col("x.a").alias("i"), F.lit(-1).alias("e"), F.col("x.j").alias("j"), F.col("x.side").alias("side"))
+    return direct.union(_compare(asking.union(answering).union(among), percent))
 
 
 def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text", rid: str | None = None) -> DataFrame:
@@ -351,22 +422,26 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
     if rid is None:
         rid = fresh(docs, "rid")
         docs = numbered(docs.select(key, text), rid)
-    rows = materialise(described(docs, words, key, text, False, rid=rid), "classes")
-    shared = shared_counts(docs, words, text, rows.count(), rid)
-    able = rows.where("n > 0").join(shared, "rid").where(100 * F.col("shared") >= percent * F.col("n"))
+    n_docs = docs.count()
+    rows = materialise(classes(docs, words, key, text, n_docs, rid), "classes")
+    able = rows.where(F.col("n") > 0).where(100 * F.col("shared") >= percent * F.col("n"))
     wanted = materialise(able.groupBy("cid").agg(F.min("key").alias("_key")), "wanted")
     # texts stay where they are: a bitmap of the wanted keys is sent to them instead
     sets = described(docs, words, key, text, True, marks(wanted, "_key"), rid).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
     sets = materialise(sets, "able")
     linked = materialise(class_links(sets, percent), "links")
-    comp = star_components(linked)
-    named = rows.join(comp, rows["cid"] == comp["id"], "left").drop("id")
-    empty = F.col("n") == 0
-    named = named.withColumn("_c", F.when(~empty, F.coalesce("cc", "cid")))
-    first = named.where(~empty).groupBy("_c").agg(F.min(F.struct(F.col("key").isNull().alias("none"), "key", "rid")).alias("first"))
-    out = named.join(first, "_c", "left")
+    release(sets)
+    comp = star_components(linked, serial_below=SERIAL_EDGES)
+    # a class of equal rows, and a group of classes, may hold any share of all rows
+    row = F.struct(F.col("key").isNull().alias("none"), "key", "rid")
+    per_class = materialise(rows.where(F.col("n") > 0).groupBy("cid").agg(F.min(row).alias("own"), F.count("*").alias("size")), "sizes")
+    linked_classes = materialise(per_class.join(comp, per_class["cid"] == comp["id"]).select("cid", "own", F.col("cc").alias("group")), "linked")
+    per_group = linked_classes.groupBy("group").agg(F.min("own").alias("first"), F.count("*").alias("n"))
+    firsts = attach(linked_classes.select("cid", "group"), per_group.select("group", "first"), "group", per_group.select("group", "n"), n_docs, F.col("cid")).select("cid", "first")
+    named = per_class.join(firsts, "cid", "left").select("cid", F.coalesce("first", "own").alias("first"))
+    out = attach(rows.drop("shared"), named, "cid", per_class.select("cid", F.col("size").alias("n")), n_docs, F.col("rid"), "left")
     kept = F.coalesce(F.col("rid") == F.col("first.rid"), F.lit(True))
-    return out.select("rid", F.col("key").alias(key), F.col("n").alias("n_shingles"), "cid", F.coalesce("first.key", "key").alias("component_id"), kept.alias("kept"))
+    return out.select("rid", F.col("key").alias(key), F.col("n").alias("n_shingles"), "cid", F.when(F.col("first").isNull(), F.col("key")).otherwise(F.col("first.key")).alias("component_id"), kept.alias("kept"))
 
 
 def one_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:

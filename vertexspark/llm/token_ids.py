@@ -15,7 +15,7 @@ import re
 import sys
 from array import array
 
-CACHE_WORDS = 150_000  # of a worker; the cache is emptied when full
+CACHE_WORDS = 250_000  # of a worker; the cache is emptied when full
 _SWAP = sys.byteorder == "big"
 _RUNS = ("  ", "\n\n", " \n", "\n ")
 _OTHER_WHITE = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
