@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertexspark.core.lineage import materialise
+from vertexspark.core.lineage import materialise, release
 from vertexspark.core.superstep import Combiner, JobResult, Mirror, VertexProgram, place, run
 from vertexspark.model.graph import Graph
 
@@ -31,13 +31,14 @@ def program(graph: Graph, damping: float = 0.85, tol: float | None = None, exact
         start = F.lit(1.0)
     fields = {"rank": new, "active": F.lit(True)}
     if tol is None:
-        return VertexProgram(lambda v: _with_degree(graph, start), message, Combiner({"m": F.sum}), lambda step, known: fields)
+        return VertexProgram(lambda v: _with_degree(graph, start), message, Combiner({"m": F.sum}), lambda step, known: fields, by_message=False)
     fields = {"rank": new, "gap": F.abs(new - F.col("rank")), "active": F.lit(True)}
     master = lambda step, seen: None if (seen["gap"] or 0) <= tol else {}
     return VertexProgram(lambda v: _with_degree(graph, start).withColumn("gap", F.lit(0.0)), message, Combiner({"m": F.sum}), lambda step, known: fields, {"gap": F.max("gap")}, master)
 
 
 def pagerank(graph: Graph, steps: int = 10, damping: float = 0.85, tol: float | None = None, exact: bool = False, combine: str = "partial", mirror: Mirror | None = None) -> JobResult:
+    graph = graph.settled()
     return run(graph, program(graph, damping, tol, exact), steps, combine, mirror)
 
 
@@ -46,6 +47,7 @@ def pagerank_scheduled(graph: Graph, eps: float = 0.01, damping: float = 0.85, b
 
     A vertex wakes its out-neighbours when its rank moved by more than ``eps``.
     """
+    graph = graph.settled()
     out = _with_degree(graph, F.lit(1.0)).withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
     state = materialise(out, "async")
     into = place(graph.transposed().arcs)  # src: the vertex that gathers, dst: its in-neighbour
@@ -63,11 +65,13 @@ def pagerank_scheduled(graph: Graph, eps: float = 0.01, damping: float = 0.85, b
                 nxt = state.join(total, state["id"] == total["src"], "left").drop("src").withColumn("fresh", F.when(mine, new).otherwise(F.col("rank")))
                 nxt = nxt.withColumn("far", mine & (F.abs(F.col("fresh") - F.col("rank")) > eps)).withColumn("active", F.col("active") & ~mine)
                 nxt = materialise(nxt.select("id", F.col("fresh").alias("rank"), "deg", "active", "block", "far", mine.alias("ran")), f"async{sweep}_{b}")
-                n_far, n_ran = nxt.agg(F.count_if("far"), F.sum((F.col("far") | F.col("ran")).cast("int"))).first()
-                updates += turn.count()
+                release(state)
+                n_far, n_ran = nxt.agg(F.count_if("far"), F.count_if("ran")).first()
+                updates += n_ran
                 far = nxt.where("far").select(F.col("id").alias("_f"))
                 woken = into.join(far, into["dst"] == far["_f"], "leftsemi").select(F.col("src").alias("_w")).distinct()
                 state = materialise(nxt.join(woken, nxt["id"] == woken["_w"], "left").select("id", "rank", "deg", (F.col("active") | F.col("_w").isNotNull()).alias("active"), "block"), f"woken{sweep}_{b}")
+                release(nxt)
                 moved += n_far
             log.append({"step": sweep, "moved": moved, "updates": updates})
             if not state.where("active").limit(1).count():

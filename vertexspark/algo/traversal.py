@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertexspark.algo.star_components import star_components
-from vertexspark.core.lineage import materialise
+from vertexspark.algo.star_components import SERIAL_EDGES, labels, star_components
+from vertexspark.core.lineage import materialise, release
 from vertexspark.core.superstep import Combiner, JobResult, Mirror, VertexProgram, place, run
+from vertexspark.functions.mixer import P, mix
 from vertexspark.model.graph import Graph
 
 
@@ -18,7 +23,7 @@ def sssp(graph: Graph, source: int, combine: str = "partial", mirror: Mirror | N
     better = F.col("m").isNotNull() & (F.col("dist").isNull() | (F.col("m") < F.col("dist")))
     fields = {"dist": F.when(better, F.col("m")).otherwise(F.col("dist")), "prev": F.when(better, F.col("via")).otherwise(F.col("prev")), "active": better}
     weight = F.col("w") if graph.weighted else F.lit(1)
-    combiner = Combiner({"m": F.min, "via": lambda c: F.min_by(c, "m")})
+    combiner = Combiner({"m": F.min, "via": lambda c: F.min_by(c, F.struct("m", c))})  # ties to the smaller id
     return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("dist") + weight, "via": F.col("id")}, combiner, lambda s, k: fields, needs=frozenset({"edge_values"})), combine=combine, mirror=mirror)
 
 
@@ -58,7 +63,7 @@ def relax_blocks(graph: Graph, start: DataFrame, value: str, step, blocks: int =
 
     ``start``: id and the value; ``step``: the value that comes along an arc.
     """
-    into = place(graph.transposed().arcs)
+    into = place(graph.settled().transposed().arcs)
     state = materialise(start.select("id", value, F.lit(True).alias("fresh"), F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int").alias("block")), "blocks")
     log, quiet, k = [], 0, 0
     try:
@@ -70,60 +75,89 @@ def relax_blocks(graph: Graph, start: DataFrame, value: str, step, blocks: int =
             got = into.join(mine, into["src"] == mine["id"], "leftsemi").join(sent, F.col("dst") == F.col("_n")).groupBy("src").agg(F.min(step(F.col("_v"))).alias("m"))
             new = state.join(got, state["id"] == got["src"], "left")
             less = F.col("m").isNotNull() & (F.col(value).isNull() | (F.col("m") < F.col(value)))
+            last = state
             state = materialise(new.select("id", F.when(less, F.col("m")).otherwise(F.col(value)).alias(value), less.alias("fresh"), "block"), f"block{k}")
+            release(last)
             moved = state.where("fresh").count()
             log.append({"step": k, "updates": moved})
             quiet = 0 if moved else quiet + 1
             k += 1
-        return JobResult(state, log, "halted")
+        return JobResult(state, log, "halted" if quiet >= blocks else "max_steps")
     finally:
         into.unpersist()
 
 
 def hashmin_async(graph: Graph, blocks: int = 4) -> JobResult:
+    graph = graph.settled()
     return relax_blocks(graph, graph.vertices.select("id", F.col("id").alias("cc")), "cc", lambda v: v, blocks)
 
 
 def sssp_async(graph: Graph, source: int, blocks: int = 4) -> JobResult:
+    graph = graph.settled()
     start = graph.vertices.select("id", F.when(F.col("id") == source, F.lit(0)).cast("long").alias("dist"))
     weight = F.col("w") if graph.weighted else F.lit(1)
     return relax_blocks(graph, start, "dist", lambda v: v + weight, blocks)
 
 
-def block_components(graph: Graph, blocks: int = 64) -> DataFrame:
-    """Components with blocks of arcs as units: each collapses its arcs to a star forest, the rest is contracted."""
-    import pyarrow as pa
+BLOCK_ARCS = 1_000_000  # of a block on average; a task holds a slice of them
 
-    def collapse(key, table):
-        up: dict[int, int] = {}
 
-        def root(x):
-            up.setdefault(x, x)
-            while up[x] != x:
-                up[x] = up[up[x]]
-                x = up[x]
-            return x
+def collapsed(arcs: DataFrame, blocks: int) -> DataFrame:
+    """(src, dst): the arcs of every block as stars around the smallest vertices that the block connects."""
 
-        for a, b in zip(table.column("src").to_pylist(), table.column("dst").to_pylist(), strict=True):
-            a, b = root(a), root(b)
-            if a != b:
-                up[max(a, b)] = min(a, b)
-        ids = list(up)
-        return pa.table({"src": pa.array(ids, pa.int64()), "dst": pa.array([root(x) for x in ids], pa.int64())})
+    def stars(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros((2, 0), np.int64)
+        for b in batches:  # what is held are the stars of the slices read so far
+            held = np.concatenate([held, np.array([b.column("src").to_numpy(), b.column("dst").to_numpy()])], axis=1)
+            ids, least = labels(held[0], held[1])
+            held = np.array([ids, least])[:, ids != least]
+        yield pa.RecordBatch.from_arrays([pa.array(held[0]), pa.array(held[1])], names=["src", "dst"])
 
     # neighbouring keys share a block, so that local structure is settled inside
-    block = F.pmod(F.shiftright("src", 10), F.lit(blocks))
-    local = graph.arcs.where("src < dst").select("src", "dst", block.alias("block")).groupBy("block").applyInArrow(collapse, "src long, dst long")
-    found = star_components(materialise(local, "collapsed"))
+    block = F.pmod(F.shiftright(F.least("src", "dst"), 10), F.lit(blocks))
+    return arcs.select("src", "dst", block.alias("block")).groupBy("block").applyInArrow(stars, "src long, dst long")
+
+
+def block_components(graph: Graph, blocks: int | None = None) -> DataFrame:
+    """Components with blocks of arcs as units.
+
+    In a round every block replaces its arcs by stars; blocks are dealt anew, as the
+    stars' centres are other vertices, until no arc changes.  What is left is contracted.
+    """
+    graph = graph.settled()
+    arcs = graph.arcs.where("src < dst").select("src", "dst")
+    n = arcs.count()
+    for k in range(3):
+        now = materialise(collapsed(arcs, blocks or max(8, n // BLOCK_ARCS)), f"collapsed{k}")
+        less = now.count()
+        release(arcs)
+        arcs, done = now, less == n
+        n = less
+        if done or n < SERIAL_EDGES:
+            break
+    found = star_components(arcs, serial_below=SERIAL_EDGES)
     v = graph.vertices
     return v.join(found.withColumnRenamed("id", "_i"), v["id"] == F.col("_i"), "left").select("id", F.coalesce("cc", "id").alias("cc"))
 
 
+PIVOT_SAMPLE = 1000
+
+
+def sampled_pivot(graph: Graph, sample: int = PIVOT_SAMPLE, seed: int = 1) -> int:
+    """The vertex of most arcs among about ``sample`` vertices drawn by hash, ties to the smallest id."""
+    n = graph.vertices.count()
+    drawn = graph.vertices.where(mix(F.col("id"), seed) < int(P * min(1.0, sample / max(n, 1))))
+    deg = graph.arcs.join(F.broadcast(drawn), graph.arcs["src"] == drawn["id"], "leftsemi").groupBy("src").count()
+    best = deg.orderBy(F.desc("count"), "src").first()
+    return best["src"] if best else graph.vertices.agg(F.min("id")).first()[0]
+
+
 def single_pivot(graph: Graph, pivot: int | None = None) -> DataFrame:
-    """Components: first the one of a pivot by breadth-first search, then the rest by flooding."""
-    if pivot is None:  # the vertex of most arcs, ties to the smallest id
-        pivot = graph.arcs.groupBy("src").count().orderBy(F.desc("count"), "src").first()["src"]
-    reached = bfs(graph, pivot).state.where("level IS NOT NULL").select("id")
+    """Components: first the one of a pivot, drawn from a sample, by breadth-first search, then the rest by flooding."""
+    graph = graph.settled()
+    if pivot is None:
+        pivot = sampled_pivot(graph)
+    reached = materialise(bfs(graph, pivot).state.where("level IS NOT NULL").select("id"), "reached")
     least = reached.agg(F.min("id")).first()[0]
     rest = graph.arcs.join(reached, graph.arcs["src"] == reached["id"], "leftanti")
     others = graph.vertices.join(reached, "id", "leftanti")

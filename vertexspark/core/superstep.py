@@ -3,8 +3,8 @@
 A superstep is one plan: the active vertices meet their arcs, messages are
 reduced by target (partially before the shuffle, unless that is switched off)
 and meet the state again.  Arcs are placed by source once and stay there; only
-messages and state move.  The state is written to the shared folder after each
-step, with counts taken on the way.
+messages and the rows that they change move.  Changes are written to the shared folder
+after each step, with counts taken on the way; what they replace is deleted.
 """
 
 from __future__ import annotations
@@ -16,10 +16,12 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
-from vertexspark.core.lineage import materialise
+from vertexspark.core.lineage import materialise, release
+from vertexspark.core.skew import attach
 from vertexspark.model.graph import Graph
 
 BROADCAST_ROWS = 200_000  # largest set of senders that is sent to all workers
+OVERLAY_ROWS = 1_000_000  # states of fewer rows are rewritten each step: one job, not three
 
 
 @dataclass
@@ -64,6 +66,7 @@ class VertexProgram:
     aggregators: dict[str, Column] = field(default_factory=dict)
     master: Callable[[int, dict], dict | None] | None = None
     always: bool = False
+    by_message: bool = True  # a vertex without a message keeps its fields and is not active afterwards
     needs: frozenset[str] = frozenset()
 
 
@@ -89,14 +92,27 @@ def hubs(arcs: DataFrame, threshold: int) -> DataFrame:
 
 def emit(frontier: DataFrame, arcs: DataFrame, message: dict[str, Column], senders: int | None = None) -> DataFrame:
     """Messages (dst, ...) from the frontier along its arcs."""
-    side = F.broadcast(frontier) if senders is not None and senders <= BROADCAST_ROWS else frontier
-    met = arcs.join(side, arcs["src"] == frontier["id"])
+    met = arcs.join(frontier if senders is None else side(frontier, senders), arcs["src"] == frontier["id"])
     return met.select("dst", *[c.alias(n) for n, c in message.items()])
 
 
+def side(df: DataFrame, rows: int) -> DataFrame:
+    """``df`` marked for all workers where its checked size allows."""
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+
+
 def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine: str = "partial", mirror: Mirror | None = None) -> JobResult:
+    """Supersteps until no vertex is active, the master stops the job, or ``max_steps``.
+
+    In a state of ``OVERLAY_ROWS`` rows or more, what a step changes is written beside the
+    state, not into it: only vertices that got a message are joined and written, and the few
+    changed rows lie over the state until they are an eighth of it.  Smaller states, and
+    those of programs that are always active, are rewritten each step.
+    """
+    graph = graph.settled()
     arcs = place(graph.arcs)
     hub = low = None
+    n_big = 0
     try:
         if mirror is not None:
             threshold = mirror.threshold
@@ -106,58 +122,129 @@ def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine:
                 n, m = graph.vertices.count(), arcs.count()
                 threshold = mirror_threshold(m / max(n, 1), partitions(arcs))
             big = materialise(hubs(arcs, int(threshold)), "hubs")
-            if big.count() <= BROADCAST_ROWS:
-                hub = arcs.join(F.broadcast(big), "src", "leftsemi")
-                low = arcs.join(F.broadcast(big), "src", "leftanti")
-        state = materialise(program.init(graph.vertices), "state0")
+            n_big = big.count()
+            hub = arcs.join(side(big, n_big), "src", "leftsemi")
+            low = arcs.join(side(big, n_big), "src", "leftanti")
+        state = State(materialise(program.init(graph.vertices), "state0"))
         known: dict = {}
         log: list[dict] = []
-        active = state.where("active").count()
+        active = state.rows.where("active").count()
+        whole = program.always or not program.by_message or bool(program.aggregators)
         for step in range(max_steps):
             if not active and not program.always:
-                return JobResult(state, log, "halted")
+                return JobResult(state.whole(), log, "halted")
             began = time.perf_counter()
-            frontier = state if program.always else state.where("active")
+            frontier = state.whole() if program.always else state.active()
             message = program.message(step, known)
             if hub is not None:
                 # a hub's value goes once to each worker and meets the hub's arcs there
-                own = frontier.join(F.broadcast(big), frontier["id"] == big["src"], "leftsemi")
-                rest = frontier.join(F.broadcast(big), frontier["id"] == big["src"], "leftanti")
-                sent = emit(own, hub, message, 0).union(emit(rest, low, message, active))
+                own = frontier.join(side(big, n_big), frontier["id"] == big["src"], "leftsemi")
+                rest = frontier.join(side(big, n_big), frontier["id"] == big["src"], "leftanti")
+                sent = emit(own, hub, message, n_big).union(emit(rest, low, message, active))
             else:
                 sent = emit(frontier, arcs, message, active)
             counted = Observation()
             sent = sent.observe(counted, F.count("*").alias("msgs"))
             got = program.combiner.apply(sent, "receiver" if mirror is not None and not mirror.combine else combine)
-            new = state.join(got, state["id"] == got["dst"], "left")
             fields = program.apply(step, known)
-            kept = [c for c in state.columns if c not in fields]
             noted = Observation()
             stats = {"active": F.count_if(F.coalesce(F.col("active"), F.lit(False)))} | program.aggregators
-            new = new.select(*kept, *[c.alias(n) for n, c in fields.items()]).select(*state.columns)
-            state = materialise(new.observe(noted, *[c.alias(n) for n, c in stats.items()]), f"state{step + 1}")
+            if whole or state.n < OVERLAY_ROWS or active > state.n // 8:
+                last = state.whole()
+                new = last.join(got, last["id"] == got["dst"], "left")
+                new = _applied(new, state.columns, fields)
+                state.replace(materialise(new.observe(noted, *[c.alias(n) for n, c in stats.items()]), f"state{step + 1}"))
+            else:
+                received = materialise(got, f"got{step + 1}")
+                n_got = received.count()
+                met = state.of(received, n_got)
+                changed = materialise(_applied(met, state.columns, fields).observe(noted, *[c.alias(n) for n, c in stats.items()]), f"changed{step + 1}")
+                state.overlay(changed, n_got)
+                release(received)
             seen = noted.get
             log.append({"step": step, "senders": active, "msgs": counted.get["msgs"], "ms": 1000 * (time.perf_counter() - began)} | {k: v for k, v in seen.items() if k != "active"})
             active = seen["active"]
             if program.master is not None:
                 given = program.master(step, dict(seen))
                 if given is None:
-                    return JobResult(state, log, "converged")
+                    return JobResult(state.whole(), log, "converged")
                 known = given
-        return JobResult(state, log, "max_steps")
+        return JobResult(state.whole(), log, "max_steps")
     finally:
         arcs.unpersist()
 
 
+def _applied(met: DataFrame, columns: list[str], fields: dict[str, Column]) -> DataFrame:
+    kept = [c for c in columns if c not in fields]
+    return met.select(*kept, *[c.alias(n) for n, c in fields.items()]).select(*columns)
+
+
+class State:
+    """Vertices and their fields: a written table and, over it, the rows that later steps changed."""
+
+    def __init__(self, rows: DataFrame):
+        self.rows, self.columns, self.n = rows, rows.columns, rows.count()
+        self.over: DataFrame | None = None
+        self.newest: DataFrame | None = None
+        self.n_over = 0
+
+    def replace(self, rows: DataFrame) -> None:
+        for old in (self.rows, self.over, self.newest):
+            release(old)
+        self.rows, self.over, self.newest, self.n_over = rows, None, None, 0
+
+    def whole(self) -> DataFrame:
+        if self.over is None:
+            return self.rows
+        return self.rows.join(side(self.over.select("id"), self.n_over), "id", "leftanti").select(*self.columns).union(self.over)
+
+    def active(self) -> DataFrame:
+        """Vertices that are active: after a step only those that it changed can be."""
+        return (self.rows if self.newest is None else self.newest).where("active")
+
+    def of(self, received: DataFrame, n: int) -> DataFrame:
+        """The rows of the receivers with their messages; the state is scanned, not shuffled, while they are few."""
+        got = side(received, n)
+        base = self.rows.join(got, self.rows["id"] == received["dst"])
+        if self.over is None:
+            return base
+        return base.join(side(self.over.select("id"), self.n_over), "id", "leftanti").select(*base.columns).union(self.over.join(got, self.over["id"] == received["dst"]).select(*base.columns))
+
+    def overlay(self, changed: DataFrame, n: int) -> None:
+        if self.over is None:
+            over = changed
+        else:
+            older = self.over
+            rest = older.join(side(changed.select("id"), n), "id", "leftanti").select(*self.columns)
+            over = materialise(rest.union(changed), "over")
+            release(older)
+            if self.newest is not older:
+                release(self.newest)
+        self.over, self.newest = over, changed
+        self.n_over = over.count()
+        if self.n_over > self.n // 8:
+            rows = materialise(self.whole(), "merged")
+            newest = self.newest
+            if self.over is not newest:
+                release(self.over)
+            release(self.rows)
+            self.rows, self.over, self.n_over = rows, None, 0
+
+
 def request(state: DataFrame, key: str, values: list[str], naive: bool = False) -> DataFrame:
     """``state`` with the ``values`` of the vertex named in column ``key``, prefixed by key.
 
-    Requests for one target are merged before they travel; the naive way sends
-    one request and one answer for every asking row.
+    Requests for one target are merged before they travel, and so is the answer: it is copied to
+    as many places as the target's askers are dealt to, so that a vertex that nearly all others ask,
+    as the root of a giant tree, is answered everywhere at once.  The naive way sends one
+    request and one answer for every asking row.
     """
     table = state.select(F.col("id").alias("_t"), *[F.col(v).alias(f"{key}_{v}") for v in values])
     if naive:
         return state.join(table, state[key] == table["_t"], "left").drop("_t")
-    asked = state.select(F.col(key).alias("_k")).distinct()
-    answers = asked.join(table, asked["_k"] == table["_t"]).drop("_t")
-    return state.join(answers, state[key] == answers["_k"], "left").drop("_k")
+    sizes = state.groupBy(key).agg(F.count("*").alias("n")).where(F.col(key).isNotNull())
+    answers = sizes.join(table, sizes[key] == table["_t"]).select(key, *[f"{key}_{v}" for v in values])
+    total = state.count()
+    if total <= BROADCAST_ROWS:  # the askers' targets are no more than the askers
+        return state.join(F.broadcast(answers), key, "left").select(*state.columns, *[f"{key}_{v}" for v in values])
+    return attach(state, answers, key, sizes, total, F.col("id"), "left").select(*state.columns, *[f"{key}_{v}" for v in values])

@@ -7,6 +7,8 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from vertexspark.core.lineage import materialise
+
 #: Fixed tags of the kinds of vertices; an id is key * 16 + tag.
 TAGS = {"region": 0, "nation": 1, "customer": 2, "supplier": 3, "part": 4, "order": 5, "event": 7, "document": 8, "page": 9, "host": 10, "path": 11, "turn": 12, "vector": 13, "line": 14}
 
@@ -50,6 +52,13 @@ class Graph:
     def weighted(self) -> bool:
         return "w" in self.arcs.columns
 
+    def settled(self) -> Graph:
+        """The same graph with arcs and vertices written once, so that no step derives them again."""
+        if getattr(self.arcs, "_scratch", None) and getattr(self.vertices_, "_scratch", None):
+            return self
+        arcs = materialise(self.arcs, "arcs")
+        return Graph(arcs, self.directed, materialise((self if self.vertices_ is not None else Graph(arcs, self.directed)).vertices, "vertices"))
+
     def transposed(self) -> Graph:
         return replace(self, arcs=flip(self.arcs))
 
