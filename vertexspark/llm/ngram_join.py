@@ -375,10 +375,11 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     kept = materialise(_thin(sets, percent), "sets")
     entries = materialise(_entries(kept, percent), "entries")
     # an entry whose position admits no partner as small as the smallest set of its list leaves it
-    least = entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("k")).where("k > 1")
-    able = entries.join(least, ["g", "b"]).where("most >= least").select("g", "b", "cid")
+    lists = materialise(entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("n")).where("n > 1"), "lists")
+    n_entries, long = entries.count(), lists.select("g", "b", "n")
+    able = attach(entries, lists.select("g", "b", "least"), ["g", "b"], long, n_entries, F.col("cid")).where("most >= least").select("g", "b", "cid")
     heads = able.groupBy("g", "b").agg(F.min("cid").alias("head"), F.max("cid").alias("last")).where("head < last").drop("last")
-    met = able.join(heads, ["g", "b"]).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
+    met = attach(able, heads, ["g", "b"], long, n_entries, F.col("cid")).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
     groups = materialise(star_components(met, serial_below=SERIAL_EDGES), "groups").withColumnRenamed("cc", "group")
     release(entries)
     members = kept.join(groups, kept["cid"] == groups["id"]).drop("id")
