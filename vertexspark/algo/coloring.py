@@ -5,13 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertexspark.core.lineage import materialise
+from vertexspark.core.lineage import materialise, release
 from vertexspark.core.superstep import JobResult
 from vertexspark.functions.mixer import P, mix, mix_int
 from vertexspark.model.graph import Graph
 
 
-def by_independent_sets(graph: Graph, seed: int = 1, maximal: bool = True, clean: str = "eager", serial_below: int = 0, max_rounds: int = 5000) -> JobResult:
+def by_independent_sets(graph: Graph, seed: int = 1, maximal: bool = True, clean: str = "eager", serial_below: int = 0, max_rounds: int = 1_000_000) -> JobResult:
     """(id, color).  A vertex of d live neighbours stands for the set with probability 1/(2d); of two
     adjacent ones the smaller id wins.  ``maximal``: a colour is used until no vertex can take it.
     ``clean``: coloured vertices leave the arcs at once, or (``on_demand``) are skipped when met.
@@ -34,9 +34,10 @@ def by_independent_sets(graph: Graph, seed: int = 1, maximal: bool = True, clean
             state = state.withColumn("barred", F.lit(False))
             color += 1
             continue
-        if serial_below and (n_arcs := live.count()) < serial_below:
+        n_live = live.count() if serial_below else None
+        if serial_below and n_live < serial_below:
             done = _serial(state, live, color, k, seed, maximal)
-            log.append({"step": k, "serial": n_arcs})
+            log.append({"step": k, "serial": n_live})
             return JobResult(materialise(done, "serial"), log, "halted")
         open_ = live.join(can.select(F.col("id").alias("src")), "src", "leftsemi").join(can.select(F.col("id").alias("dst")), "dst", "leftsemi")
         deg = open_.groupBy("src").agg(F.count("*").alias("d"))
@@ -45,11 +46,16 @@ def by_independent_sets(graph: Graph, seed: int = 1, maximal: bool = True, clean
         beaten = open_.join(drawn.select(F.col("id").alias("src")), "src", "leftsemi").join(drawn.select(F.col("id").alias("dst")), "dst", "leftsemi").where("dst < src").select(F.col("src").alias("id")).distinct()
         won = materialise(drawn.join(beaten, "id", "leftanti"), f"won{k}")
         near = live.join(won.select(F.col("id").alias("src")), "src", "leftsemi").select(F.col("dst").alias("n")).distinct()
+        last = state
         nxt = state.join(won.select(F.col("id").alias("w")), state["id"] == F.col("w"), "left").join(near, state["id"] == near["n"], "left")
         state = materialise(nxt.select("id", F.when(F.col("w").isNotNull(), F.lit(color)).otherwise(F.col("color")).cast("int").alias("color"), (F.col("barred") | F.col("n").isNotNull()).alias("barred")), f"colors{k}")
+        release(last)
+        release(drawn)
         if clean == "eager":
+            older = arcs
             arcs = materialise(arcs.join(won.select(F.col("id").alias("src")), "src", "leftanti").join(won.select(F.col("id").alias("dst")), "dst", "leftanti"), f"arcs{k}")
-        log.append({"step": k, "color": color, "free": n_free, "won": won.count()})
+            release(older)
+        log.append({"step": k, "color": color, "free": n_free, "won": won.count(), "arcs": n_live if serial_below else None})
         if not maximal:
             state = state.withColumn("barred", F.lit(False))
             color += 1
@@ -126,7 +132,7 @@ def greedy(graph: Graph, blocks: int = 2, max_sweeps: int = 200) -> JobResult:
         log.append({"step": k, "updates": moved})
         quiet = 0 if moved else quiet + 1
         k += 1
-    return JobResult(state.select("id", "color"), log, "halted")
+    return JobResult(state.select("id", "color"), log, "halted" if quiet >= blocks else "max_steps")
 
 
 def conflicts(graph: Graph, colors: DataFrame) -> DataFrame:

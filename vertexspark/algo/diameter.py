@@ -13,7 +13,7 @@ from itertools import islice
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from vertexspark.core.lineage import materialise
+from vertexspark.core.lineage import materialise, release
 from vertexspark.core.superstep import place
 from vertexspark.functions.mixer import mix
 from vertexspark.model.graph import Graph
@@ -30,6 +30,7 @@ def _hops(max_h: int | None) -> Iterator[int]:
 
 def exact(graph: Graph, eps: float = 0.0, max_h: int | None = None) -> DataFrame:
     """(h, pairs); only pairs found in the last hop are extended.  For small graphs."""
+    graph = graph.settled()
     arcs = place(graph.arcs.select("src", "dst"))
     try:
         seen = materialise(graph.vertices.select(F.col("id").alias("v"), F.col("id").alias("u")), "pairs0")
@@ -55,7 +56,7 @@ def _bit(k: int, bits: int, seed: int) -> Column:
 
 def _masks(graph: Graph, k: int, bits: int, seed: int) -> Iterator[DataFrame]:
     """State (id, m0 .. m(k-1)) after 0, 1, 2, ... hops, without end."""
-    into = place(graph.transposed().arcs.select("src", "dst"))
+    into = place(graph.settled().transposed().arcs.select("src", "dst"))
     names = [f"m{i}" for i in range(k)]
     try:
         state, h = materialise(graph.vertices.select("id", *[_bit(i, bits, seed).alias(n) for i, n in enumerate(names)]), "masks0"), 0
@@ -122,13 +123,15 @@ def estimates(states: list[DataFrame], k: int = 8, bits: int = 30) -> DataFrame:
 
 def hll(graph: Graph, lg_k: int = 10, max_h: int | None = None, eps: float = 0.001) -> DataFrame:
     """(h, est) with HyperLogLog sketches merged along arcs."""
-    into = place(graph.transposed().arcs.select("src", "dst"))
+    into = place(graph.settled().transposed().arcs.select("src", "dst"))
     try:
         state = materialise(graph.vertices.groupBy("id").agg(F.hll_sketch_agg("id", F.lit(lg_k)).alias("s")), "hll0")
         rows = [(0, float(state.agg(F.sum(F.hll_sketch_estimate("s"))).first()[0] or 0))]
         for h in _hops(max_h):
             sent = into.join(state, into["src"] == state["id"]).select(F.col("dst").alias("id"), "s").union(state.select("id", "s"))
+            last = state
             state = materialise(sent.groupBy("id").agg(F.hll_union_agg("s").alias("s")), f"hll{h}")
+            release(last)
             rows.append((h, float(state.agg(F.sum(F.hll_sketch_estimate("s"))).first()[0] or 0)))
             if rows[-1][1] <= (1 + eps) * rows[-2][1]:
                 break

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertexspark.core.lineage import materialise, release
-from vertexspark.core.superstep import Combiner, JobResult, Mirror, VertexProgram, place, run
+from vertexspark.core.superstep import Account, Combiner, JobResult, Mirror, VertexProgram, place, run
 from vertexspark.model.graph import Graph
 
 UNIT = 1_000_000_000
@@ -37,9 +37,9 @@ def program(graph: Graph, damping: float = 0.85, tol: float | None = None, exact
     return VertexProgram(lambda v: _with_degree(graph, start).withColumn("gap", F.lit(0.0)), message, Combiner({"m": F.sum}), lambda step, known: fields, {"gap": F.max("gap")}, master)
 
 
-def pagerank(graph: Graph, steps: int = 10, damping: float = 0.85, tol: float | None = None, exact: bool = False, combine: str = "partial", mirror: Mirror | None = None) -> JobResult:
+def pagerank(graph: Graph, steps: int = 10, damping: float = 0.85, tol: float | None = None, exact: bool = False, combine: str = "partial", mirror: Mirror | None = None, account: Account | None = None) -> JobResult:
     graph = graph.settled()
-    return run(graph, program(graph, damping, tol, exact), steps, combine, mirror)
+    return run(graph, program(graph, damping, tol, exact), steps, combine, mirror, account)
 
 
 def pagerank_scheduled(graph: Graph, eps: float = 0.01, damping: float = 0.85, blocks: int = 1, max_sweeps: int = 200) -> JobResult:

@@ -11,12 +11,12 @@ from pyspark.sql import functions as F
 
 from vertexspark.algo.star_components import SERIAL_EDGES, labels, star_components
 from vertexspark.core.lineage import materialise, release
-from vertexspark.core.superstep import Combiner, JobResult, Mirror, VertexProgram, place, run
+from vertexspark.core.superstep import Account, Combiner, JobResult, Mirror, VertexProgram, place, run
 from vertexspark.functions.mixer import P, mix
 from vertexspark.model.graph import Graph
 
 
-def sssp(graph: Graph, source: int, combine: str = "partial", mirror: Mirror | None = None) -> JobResult:
+def sssp(graph: Graph, source: int, combine: str = "partial", mirror: Mirror | None = None, account: Account | None = None) -> JobResult:
     """Distance from ``source`` and a predecessor; null where there is no path."""
     far = F.lit(None).cast("long")
     start = lambda v: v.select("id", F.when(F.col("id") == source, F.lit(0)).otherwise(far).cast("long").alias("dist"), far.alias("prev"), (F.col("id") == source).alias("active"))
@@ -24,7 +24,7 @@ def sssp(graph: Graph, source: int, combine: str = "partial", mirror: Mirror | N
     fields = {"dist": F.when(better, F.col("m")).otherwise(F.col("dist")), "prev": F.when(better, F.col("via")).otherwise(F.col("prev")), "active": better}
     weight = F.col("w") if graph.weighted else F.lit(1)
     combiner = Combiner({"m": F.min, "via": lambda c: F.min_by(c, F.struct("m", c))})  # ties to the smaller id
-    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("dist") + weight, "via": F.col("id")}, combiner, lambda s, k: fields, needs=frozenset({"edge_values"})), combine=combine, mirror=mirror)
+    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("dist") + weight, "via": F.col("id")}, combiner, lambda s, k: fields, needs=frozenset({"edge_values"})), combine=combine, mirror=mirror, account=account)
 
 
 def canonical_tree(graph: Graph, dist: DataFrame, source: int) -> DataFrame:
@@ -41,21 +41,25 @@ def path(tree: DataFrame, target: int) -> DataFrame:
     return tree.sparkSession.sql(f"WITH RECURSIVE p(hop, id) AS (SELECT 0, CAST({target} AS BIGINT) UNION ALL SELECT p.hop + 1, t.prev FROM p JOIN _tree t ON t.id = p.id WHERE t.prev IS NOT NULL) SELECT hop, id FROM p")
 
 
-def bfs(graph: Graph, source: int) -> JobResult:
+def bfs(graph: Graph, source: int, combine: str = "partial", mirror: Mirror | None = None, account: Account | None = None) -> JobResult:
     """Hops from ``source``; null where there is no path."""
     start = lambda v: v.select("id", F.when(F.col("id") == source, F.lit(0)).cast("long").alias("level"), (F.col("id") == source).alias("active"))
     new = F.col("level").isNull() & F.col("m").isNotNull()
     fields = {"level": F.coalesce("level", "m"), "active": new}
-    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("level") + 1}, Combiner({"m": F.min}), lambda s, k: fields))
+    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("level") + 1}, Combiner({"m": F.min}), lambda s, k: fields), combine=combine, mirror=mirror, account=account)
 
 
-def hashmin(graph: Graph, combine: str = "partial", mirror: Mirror | None = None, frontier: bool = True) -> JobResult:
-    """Smallest id of each component by flooding; without a frontier every vertex always sends."""
-    start = lambda v: v.select("id", F.col("id").alias("cc"), F.lit(True).alias("active"))
+def hashmin(graph: Graph, combine: str = "partial", mirror: Mirror | None = None, frontier: bool = True, account: Account | None = None, max_steps: int = 10_000, start: DataFrame | None = None) -> JobResult:
+    """Smallest id of each component by flooding; without a frontier every vertex always sends.
+
+    ``start``: the state of a stopped run (id, cc, active) to go on from.
+    """
+    given = start
+    start = lambda v: given if given is not None else v.select("id", F.col("id").alias("cc"), F.lit(True).alias("active"))
     less = F.coalesce(F.col("m") < F.col("cc"), F.lit(False))
     fields = {"cc": F.least("cc", "m"), "active": less}
     master = None if frontier else (lambda step, seen: None if not seen["active"] else {})
-    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("cc")}, Combiner({"m": F.min}), lambda s, k: fields, master=master, always=not frontier), combine=combine, mirror=mirror)
+    return run(graph, VertexProgram(start, lambda s, k: {"m": F.col("cc")}, Combiner({"m": F.min}), lambda s, k: fields, master=master, always=not frontier), max_steps, combine, mirror, account)
 
 
 def relax_blocks(graph: Graph, start: DataFrame, value: str, step, blocks: int = 4, max_sweeps: int = 2000) -> JobResult:

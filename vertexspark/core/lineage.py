@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 LOCAL_FALLBACK = "/tmp/checkpoints"  # only where the session names no folder and runs on one machine, as in tests
 ROW_GROUP_BYTES = 32 << 20  # a writing task holds one row group of each open file in memory
+_RUN = f"vertexspark-{uuid.uuid4().hex}"  # one folder for all scratch tables of this driver
 _written: list[tuple[object, str]] = []
 
 
@@ -35,7 +36,7 @@ def shared_folder(spark: SparkSession) -> str:
 
 def scratch_path(spark: SparkSession, tag: str) -> str:
     """A fresh path below the shared folder; removed when the driver exits."""
-    path = f"{shared_folder(spark)}/vertexspark-{uuid.uuid4().hex}/{tag}"
+    path = f"{shared_folder(spark)}/{_RUN}/{tag}-{uuid.uuid4().hex[:12]}"
     _written.append((spark, path))
     return path
 
@@ -43,7 +44,7 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
 def materialise(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write ``df`` once to the shared folder and return a scan of the written table."""
     path = scratch_path(df.sparkSession, tag)
-    writer = df.write.option("parquet.block.size", ROW_GROUP_BYTES).option("compression", "zstd")
+    writer = df.write.option("parquet.block.size", ROW_GROUP_BYTES).option("compression", "zstd").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
@@ -56,7 +57,7 @@ def release(df: DataFrame | None) -> None:
     """Delete the files of a table that :func:`materialise` returned and nothing reads any more."""
     path = getattr(df, "_scratch", None)
     if path:
-        discard(path.rpartition("/")[0], df.sparkSession)
+        discard(path, df.sparkSession)
         _written[:] = [x for x in _written if x[1] != path]
 
 
@@ -70,9 +71,9 @@ def discard(df_or_path: str | None, spark: SparkSession) -> None:
 
 @atexit.register
 def _sweep() -> None:
-    for spark, path in _written:
+    for spark, folder in {(s, p.rpartition("/")[0]) for s, p in _written}:
         try:
             if spark.sparkContext._jsc is not None:
-                discard(path.rpartition("/")[0], spark)
+                discard(folder, spark)
         except Exception:  # the JVM may already be gone at interpreter exit
             return

@@ -77,6 +77,38 @@ class JobResult:
     stop: str
 
 
+class Account:
+    """Exact messages of each step and logical worker, by technique; costs a job a step.
+
+    raw: one per arc of a sender; combined: one per sending worker and target; lalp: hubs of
+    ``threshold`` arcs send one to each worker, others all; mirrored: hubs by the automatic
+    threshold likewise, others combined.
+    """
+
+    TECHNIQUES = ("raw", "combined", "lalp", "mirrored")
+
+    def __init__(self, graph: Graph, workers: int = 15, threshold: int = 100):
+        from vertexspark.measure.messages import auto_threshold, placed
+
+        arcs = graph.arcs
+        deg = arcs.groupBy(F.col("src").alias("_s")).agg(F.count("*").alias("_d"))
+        rows = placed(arcs, workers).join(deg, F.col("src") == F.col("_s"))
+        auto = auto_threshold(arcs, workers)
+        self.arcs = materialise(rows.select("src", "dst", "a", "b", (F.col("_d") >= threshold).alias("big"), (F.col("_d") >= auto).alias("hub")), "account")
+        self.steps: list[dict] = []
+
+    def count(self, step: int, ids: DataFrame, n: int) -> dict[str, int]:
+        sent = self.arcs.join(side(ids.withColumnRenamed("id", "_i"), n), F.col("src") == F.col("_i"), "leftsemi")
+        copy = F.struct("src", "b")
+        per = sent.groupBy(F.col("a").alias("wrk")).agg(
+            F.count("*").alias("raw"), F.count_distinct("dst").alias("combined"),
+            (F.count_distinct(F.when(F.col("big"), copy)) + F.count_if(~F.col("big"))).alias("lalp"),
+            (F.count_distinct(F.when(F.col("hub"), copy)) + F.count_distinct(F.when(~F.col("hub"), F.col("dst")))).alias("mirrored"),
+        ).collect()  # a row per worker
+        self.steps += [{"step": step, **r.asDict()} for r in per]
+        return {t: sum(r[t] for r in per) for t in self.TECHNIQUES}
+
+
 def partitions(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
@@ -101,7 +133,7 @@ def side(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if rows <= BROADCAST_ROWS else df
 
 
-def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine: str = "partial", mirror: Mirror | None = None) -> JobResult:
+def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine: str = "partial", mirror: Mirror | None = None, account: Account | None = None) -> JobResult:
     """Supersteps until no vertex is active, the master stops the job, or ``max_steps``.
 
     In a state of ``OVERLAY_ROWS`` rows or more, what a step changes is written beside the
@@ -135,6 +167,7 @@ def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine:
                 return JobResult(state.whole(), log, "halted")
             began = time.perf_counter()
             frontier = state.whole() if program.always else state.active()
+            counts = account.count(step, frontier.select("id"), active) if account is not None else {}
             message = program.message(step, known)
             if hub is not None:
                 # a hub's value goes once to each worker and meets the hub's arcs there
@@ -162,7 +195,7 @@ def run(graph: Graph, program: VertexProgram, max_steps: int = 10_000, combine:
                 state.overlay(changed, n_got)
                 release(received)
             seen = noted.get
-            log.append({"step": step, "senders": active, "msgs": counted.get["msgs"], "ms": 1000 * (time.perf_counter() - began)} | {k: v for k, v in seen.items() if k != "active"})
+            log.append({"step": step, "senders": active, "msgs": counted.get["msgs"], "ms": 1000 * (time.perf_counter() - began)} | counts | {k: v for k, v in seen.items() if k != "active"})
             active = seen["active"]
             if program.master is not None:
                 given = program.master(step, dict(seen))

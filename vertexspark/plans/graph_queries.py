@@ -400,7 +400,8 @@ def bmm(spark, sf):
 
 @query("bmm_fcs", match_sql())
 def bmm_fcs(spark, sf):
-    return matching.match(graph("g_buys", spark, sf), serial_below=5_000_000).state
+    g = graph("g_buys", spark, sf).settled()
+    return matching.match(g, serial_below=g.arcs.count() // 16).state  # starts distributed
 
 
 @query("bmm_valid", zero(["left_twice", "right_twice", "no_arc", "not_maximal"]))
@@ -424,20 +425,20 @@ def _color_rules(g: Graph, colors: DataFrame) -> dict:
 def coloring_mis(spark, sf):
     g = graph("g_threads", spark, sf)
     one = superstep.materialise(coloring.by_independent_sets(g).state, "mis")
-    two = coloring.by_independent_sets(g, serial_below=5_000_000).state
+    two = coloring.by_independent_sets(g, serial_below=g.arcs.count() // 2).state
     return checks(spark, _color_rules(g, one) | {"serial_differs": differing(one, two)})
 
 
 @query("coloring_fcs", zero(_COLOR_RULES))
 def coloring_fcs(spark, sf):
     g = graph("g_lattice", spark, sf)
-    return checks(spark, _color_rules(g, superstep.materialise(coloring.by_independent_sets(g, serial_below=5_000_000).state, "fcs")))
+    return checks(spark, _color_rules(g, superstep.materialise(coloring.by_independent_sets(g, serial_below=g.arcs.count() // 2).state, "fcs")))
 
 
 @query("coloring_single_round", zero(_COLOR_RULES[:2]))
 def coloring_single_round(spark, sf):
     g = graph("g_web", spark, sf)
-    rules = _color_rules(g, superstep.materialise(coloring.by_independent_sets(g, maximal=False, serial_below=5_000_000).state, "single"))
+    rules = _color_rules(g, superstep.materialise(coloring.by_independent_sets(g, maximal=False, serial_below=g.arcs.count() // 2).state, "single"))
     return checks(spark, {k: rules[k] for k in _COLOR_RULES[:2]})
 
 
@@ -604,7 +605,7 @@ def block_equiv(spark, sf):
 def shard_equiv(spark, sf):
     arcs = graph("g_lattice", spark, sf).arcs
     cut = placement.shards(arcs, 4)
-    return checks(spark, {"differ": differing(arcs, cut), "unsorted": 0})
+    return checks(spark, {"differ": differing(arcs, cut.select(*arcs.columns)), "unsorted": placement.unsorted_rows(cut)})
 
 
 @query("shards_layout", f"WITH a AS ({ARCS['g_lattice']}), b AS (SELECT min(dst) AS lo, max(dst) AS hi FROM a) SELECT ((dst - lo) // ((hi - lo + 1 + 3) // 4))::INTEGER AS shard, count(*)::BIGINT AS n FROM a, b GROUP BY 1")
@@ -614,22 +615,35 @@ def shards_layout(spark, sf):
 
 @query("dp_equiv", zero(["lost", "same_answer"]))
 def dp_equiv(spark, sf):
-    g = graph("g_threads", spark, sf)
+    """Moves inside a run: the arcs follow their vertices between two halves of a flooding job."""
+    g = graph("g_threads", spark, sf).settled()
     place, _ = placement.repartition_dynamic(g, 4, 1, 10_000)
+    half = traversal.hashmin(g, max_steps=3).state
     arcs = g.arcs.join(place.select(F.col("id").alias("src"), "wrk"), "src").repartition("wrk").select("src", "dst")
-    return checks(spark, {"lost": differing(g.vertices, place.select("id")), "same_answer": differing(star_components(g.arcs), star_components(arcs))})
-
-
-_MOVE = f"""WITH a AS MATERIALIZED ({ARCS['g_refs']}), v AS MATERIALIZED (SELECT src, {_W('src', 4)} AS a, {_W('dst', 4)} AS b, count(*) AS n FROM a GROUP BY ALL),
-w AS (SELECT *, sum(CASE WHEN a = b THEN n ELSE 0 END) OVER (PARTITION BY src) AS own, row_number() OVER (PARTITION BY src ORDER BY n DESC, b) AS r FROM v),
-g AS (SELECT src, b FROM (SELECT *, row_number() OVER (PARTITION BY a, b ORDER BY n - own DESC, src) AS k FROM w WHERE r = 1 AND b <> a AND n > own) WHERE k <= 100),
-p AS MATERIALIZED (SELECT s.src AS id, coalesce(g.b, {_W('s.src', 4)}) AS wrk, g.b IS NOT NULL AS moved FROM (SELECT DISTINCT src FROM a) s LEFT JOIN g ON g.src = s.src)"""
+    rest = traversal.hashmin(Graph(arcs, vertices_=g.vertices), start=half).state.select("id", "cc")
+    return checks(spark, {"lost": differing(g.vertices, place.select("id")), "same_answer": differing(star_components(g.arcs), rest)})
+
+
+def moves_sql(name: str, rounds: int, workers: int = 4, most: int = 100) -> str:
+    """Placements p0, p1, ... as rounds of moves make them, and the cuts x0, x1, ..."""
+    out = [f"WITH a AS MATERIALIZED ({ARCS[name]}), p0 AS MATERIALIZED (SELECT DISTINCT src AS id, {_W('src', workers)} AS wrk, FALSE AS moved FROM a)", "x0 AS (SELECT count(*) AS n FROM a JOIN p0 s ON s.id = src JOIN p0 d ON d.id = dst WHERE s.wrk <> d.wrk)"]
+    for k in range(rounds):
+        out += [
+            f"v{k} AS MATERIALIZED (SELECT src, s.wrk AS a, d.wrk AS b, count(*) AS n FROM a JOIN p{k} s ON s.id = src JOIN p{k} d ON d.id = dst GROUP BY ALL)",
+            f"w{k} AS MATERIALIZED (SELECT src, a, b, n - own AS gain FROM (SELECT *, sum(CASE WHEN a = b THEN n ELSE 0 END) OVER (PARTITION BY src) AS own, row_number() OVER (PARTITION BY src ORDER BY n DESC, b) AS r FROM v{k}) WHERE r = 1 AND b <> a AND n > own)",
+            f"g{k} AS MATERIALIZED (SELECT * FROM w{k} WHERE src NOT IN (SELECT a.src FROM a JOIN w{k} x ON x.src = a.src JOIN w{k} y ON y.src = a.dst WHERE y.gain > x.gain OR (y.gain = x.gain AND a.dst < a.src)))",
+            f"l{k} AS MATERIALIZED (SELECT wrk, greatest(0, floor(1.1 * (SELECT count(*) FROM p{k}) / {workers})::BIGINT - count(*)) // {workers - 1} AS room FROM p{k} GROUP BY wrk)",
+            f"m{k} AS MATERIALIZED (SELECT src, b FROM (SELECT *, row_number() OVER (PARTITION BY a, b ORDER BY gain DESC, src) AS k FROM g{k}) JOIN l{k} ON wrk = b WHERE k <= least({most}, room))",
+            f"p{k + 1} AS MATERIALIZED (SELECT id, coalesce(b, wrk) AS wrk, b IS NOT NULL AS moved FROM p{k} LEFT JOIN m{k} ON src = id)",
+            f"x{k + 1} AS (SELECT count(*) AS n FROM a JOIN p{k + 1} s ON s.id = src JOIN p{k + 1} d ON d.id = dst WHERE s.wrk <> d.wrk)",
+        ]
+    return ", ".join(out)
 
 
-@query("dp_gain", _MOVE + f" SELECT (SELECT count(*) FROM a WHERE {_W('src', 4)} <> {_W('dst', 4)})::BIGINT AS before, (SELECT count(*) FROM a JOIN p x ON x.id = src JOIN p y ON y.id = dst WHERE x.wrk <> y.wrk)::BIGINT AS after, (SELECT count(*) FROM p WHERE moved)::BIGINT AS moved")
+@query("dp_gain", moves_sql("g_refs", 3) + " " + " UNION ALL ".join(f"SELECT {k} AS step, (SELECT n FROM x{k})::BIGINT AS before, (SELECT n FROM x{k + 1})::BIGINT AS after, (SELECT count(*) FROM p{k + 1} WHERE moved)::BIGINT AS moved" for k in range(3)))
 def dp_gain(spark, sf):
-    _, log = placement.repartition_dynamic(graph("g_refs", spark, sf), 4, 1)
-    return spark.createDataFrame([(r["before"], r["after"], r["moved"]) for r in log], "before long, after long, moved long")
+    _, log = placement.repartition_dynamic(graph("g_refs", spark, sf), 4, 3)
+    return spark.createDataFrame([(r["step"], r["before"], r["after"], r["moved"]) for r in log], "step int, before long, after long, moved long")
 
 
 # vertex cuts

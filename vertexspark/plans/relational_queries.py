@@ -98,32 +98,6 @@ def join_lateral_topk(spark, sf):
     return q.withColumn("r", F.row_number().over(w)).where("r <= 3").select("l_suppkey", "l_partkey", "r")
 
 
-# reports over a fixed run log: the same text runs in both engines
-
-_LOG = """(SELECT * FROM (VALUES ('bsp_mirror', 'pagerank', 'skewed', 15, 100.0), ('bsp_split', 'pagerank', 'skewed', 15, 100.0), ('gas_cut', 'pagerank', 'skewed', 15, 150.0), ('bsp_combine', 'pagerank', 'skewed', 15, 210.0),
-('bsp_mirror', 'hashmin', 'large diameter', 15, 40.0), ('bsp_split', 'hashmin', 'large diameter', 15, 70.0), ('gas_cut', 'hashmin', 'large diameter', 15, 70.0), ('bsp_combine', 'hashmin', 'large diameter', 15, 160.0),
-('bsp_mirror', 'pagerank', 'skewed', 6, 240.0), ('bsp_mirror', 'pagerank', 'skewed', 9, 165.0), ('bsp_mirror', 'pagerank', 'skewed', 12, 125.0)) AS t(engine, algorithm, graph, machines, secs)) AS log"""
-
-
-def both(name: str, sql: str) -> None:
-    """One text for Spark and for the comparison."""
-    query(name, sql)(lambda spark, sf, text=sql: spark.sql(text))
-
-
-both("rank_tables", f"SELECT engine, algorithm, CAST(dense_rank() OVER (PARTITION BY algorithm ORDER BY secs) AS INT) AS place FROM {_LOG} WHERE machines = 15")
-both("speedup", f"SELECT machines, CAST(secs AS DOUBLE) AS secs, CAST(round(first_value(secs) OVER (ORDER BY machines) / secs, 6) AS DOUBLE) AS speedup FROM {_LOG} WHERE engine = 'bsp_mirror' AND algorithm = 'pagerank'")
-both("scaling_slope", f"SELECT round(regr_slope(ln(CAST(secs AS DOUBLE)), ln(CAST(machines AS DOUBLE))), 6) AS slope FROM {_LOG} WHERE engine = 'bsp_mirror' AND algorithm = 'pagerank'")
-both("report_cube", f"SELECT engine, algorithm, CAST(sum(secs) AS DOUBLE) AS secs, count(*) AS runs FROM {_LOG} GROUP BY CUBE (engine, algorithm)")
-both("report_rollup", f"SELECT algorithm, graph, CAST(avg(secs) AS DOUBLE) AS secs FROM {_LOG} WHERE machines = 15 GROUP BY ROLLUP (algorithm, graph)")
-both("report_grouping_sets", f"SELECT engine, graph, CAST(min(secs) AS DOUBLE) AS secs FROM {_LOG} GROUP BY GROUPING SETS ((engine), (graph), ())")
-
-
-@query("report_pivot", f"SELECT engine, CAST(sum(secs) FILTER (WHERE algorithm = 'pagerank') AS DOUBLE) AS pagerank, CAST(sum(secs) FILTER (WHERE algorithm = 'hashmin') AS DOUBLE) AS hashmin FROM {_LOG} WHERE machines = 15 GROUP BY engine")
-def report_pivot(spark, sf):
-    rows = spark.sql(f"SELECT engine, algorithm, CAST(secs AS DOUBLE) AS secs FROM {_LOG} WHERE machines = 15")
-    return rows.groupBy("engine").pivot("algorithm", ["pagerank", "hashmin"]).agg(F.sum("secs"))
-
-
 # aggregates, windows, sets
 
 def surface(name: str, tables: tuple[str, ...], spark_sql: str, sql: str | None = None) -> None:

@@ -30,13 +30,12 @@ def _cuts() -> tuple[int, int, int]:
 def recursive_graph(spark: SparkSession, scale: int, degree: int, seed: int = 1) -> Graph:
     """2**scale vertices; each bit of both ends comes from one draw over four quadrants."""
     x, y, z = _cuts()
-    k = spark.range((1 << scale) * degree).select(*[mix(F.col("id"), seed * 100 + level).alias(f"d{level}") for level in range(scale)])
-    src, dst = F.lit(0).cast("long"), F.lit(0).cast("long")
-    for level in range(scale):
-        d = F.col(f"d{level}")
-        src = src * 2 + (d >= y).cast("long")
-        dst = dst * 2 + (((d >= x) & (d < y)) | (d >= z)).cast("long")
-    return Graph(tidy(k.select((src * 16 + 4).alias("src"), (dst * 16 + 4).alias("dst"))), directed=True)
+    # a list of draws keeps the plan small whatever the scale
+    draws = F.transform(F.sequence(F.lit(0).cast("long"), F.lit(scale - 1).cast("long")), lambda level: mix(F.col("id"), level + F.lit(seed * 100)))
+    bits = lambda one: F.aggregate(draws, F.lit(0).cast("long"), lambda a, d: a * 2 + one(d).cast("long"))
+    src, dst = bits(lambda d: d >= y), bits(lambda d: ((d >= x) & (d < y)) | (d >= z))
+    ends = spark.range((1 << scale) * degree).select((src * 16 + 4).alias("src"), (dst * 16 + 4).alias("dst"))
+    return Graph(tidy(ends), directed=True)
 
 
 def recursive_sql(scale: int, degree: int, seed: int = 1) -> str:
