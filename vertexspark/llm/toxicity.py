@@ -7,10 +7,10 @@ a logistic layer makes the score.  As an embedding meets a filter only through
 their product, the products of all buckets with all filter slots are tabled
 once, and scoring a text is a few look-ups and additions a word.
 
-The classifier is fitted on a bounded sample of labelled rows, its score is
-calibrated on rows set aside from that sample, and each language gets the
-threshold at which its set-aside rows reach the wanted precision.  The language
-chooses a threshold only; it is never an input of the score.
+The classifier is fitted on a bounded sample of labelled rows (scores are of whole
+texts of any length), its score is calibrated on rows set aside from that sample,
+and each language gets the threshold at which its set-aside rows reach the wanted
+precision.  The language chooses a threshold only; it is never an input of the score.
 
 Defined results: null and empty texts are scored as a text without words; texts
 of any length are read whole; repeated rows get equal scores; without labelled
@@ -31,7 +31,8 @@ from pyspark.sql import types as T
 
 from vertexspark.llm.common import annotate, bucket
 
-MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample
+MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample, in rows of each label
+MAX_CHARS = 20_000  # and of its texts: longer ones are not drawn, so that 100 million characters at most reach the driver
 BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 16, 16, (1, 2, 3), 12
 STEMS = (4, 5)  # letters of the beginnings that are hashed beside the word
 EPOCHS, BATCH, RATE, SEED = 12, 16, 0.01, 5
@@ -257,7 +258,8 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "to
     share = F.when(F.col("_y") == 1, min(1.0, per_class / sizes[1])).otherwise(min(1.0, per_class / sizes[0]))
     draw = F.pmod(F.xxhash64(F.col("_id").cast("string"), F.lit("toxic")), F.lit(1_000_000))
     few = marks.withColumn("_d", draw).where(F.col("_d") < share * 1_000_000)  # about 2 * per_class rows
-    kept = docs.join(F.broadcast(few), F.col(key) == F.col("_id")).select(F.col("_d").alias("d"), F.col(text).alias("t"), F.col("_y").cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l")).collect()
+    short = docs.where(F.length(F.coalesce(F.col(text), F.lit(""))) <= MAX_CHARS)
+    kept = short.join(F.broadcast(few), F.col(key) == F.col("_id")).select(F.col("_d").alias("d"), F.col(text).alias("t"), F.col("_y").cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l")).collect()
     kept.sort(key=lambda r: (r["d"], r["y"], r["t"] or ""))
     words = Hasher()
     texts, y = words([r["t"] for r in kept]), np.array([r["y"] for r in kept])
