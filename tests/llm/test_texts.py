@@ -169,7 +169,8 @@ def test_base_scores_and_model(spark, monkeypatch, share):
     rows = [(k, t) for k, t in enumerate(texts)] + [(5, texts[5])]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     train = [t for k, t in rows if k % 4]
-    model, counts = lm.fit(docs.where("doc_id % 4 <> 0"))
+    model, counts, parts = lm.fit(docs.where("doc_id % 4 <> 0"))
+    assert parts is None
     c = Counter()
     for t in train:
         c.update([*(t or "").lower().split(), "</s>"])
@@ -182,12 +183,35 @@ def test_base_scores_and_model(spark, monkeypatch, share):
         assert x.base_score == pytest.approx(sum(math.log10((c[t] + 0.5) / (n + 0.5 * (v + 1))) for t in w))
         assert x.score < 0
     assert lm.score(docs.limit(0), model, counts).count() == 0
-    none, empty = lm.fit(docs.limit(0))
+    # a filter too large to send gives the same scores from its parts
+    large, counts, parts = lm.fit(docs.where("doc_id % 4 <> 0"), max_bits=1)
+    assert large.filter is None
+    key = lambda x: (x.doc_id, x.n_tokens, x.n_known, round(x.base_score, 9), round(x.score, 9))
+    assert sorted(map(key, got)) == sorted(map(key, lm.score(docs, large, counts, parts).collect()))
+    assert lm.score(docs.limit(0), large, counts, parts).count() == 0
+    # the model's score against exact counts by level
+    pairs = Counter()
+    for t in train:
+        w = ["</s>", *(t or "").lower().split(), "</s>"]
+        pairs.update(zip(w, w[1:], strict=False))
+    middle = lambda k: 0.0 if not k else (3 * 2 ** (k.bit_length() - 1) - 1) / 2
+    hot = {w: k for w, k in c.items() if k * share > n}
+    apart = []
+    for x in got:
+        w = ["</s>", *(texts[x.doc_id] or "").lower().split(), "</s>"]
+        total = 0.0
+        for a, b in zip(w, w[1:], strict=False):
+            one = lambda t: float(hot[t]) if t in hot else middle(c[t])
+            before, both = (float(c["</s>"]) if a == "</s>" else one(a)), middle(pairs[a, b])
+            total += math.log10((min(both, max(before, 1)) + lm.PULL * (one(b) + 0.5) / (n + 0.5 * (v + 1))) / (max(before, both) + lm.PULL))
+        apart.append(abs(total - x.score) / max(1, len(w) - 1))
+    assert np.mean(apart) < 0.01  # a token, through false positives of the filter alone
+    none, empty, _ = lm.fit(docs.limit(0))
     assert all(x.n_known == 0 for x in lm.score(docs, none, empty).collect())
 
 
 def test_filter_reads_back_levels():
-    seg = lm.Segments(1000, 1 << 20)
+    seg = lm.Segments(1000)
     words = np.zeros(seg.segments * seg.words, np.uint64)
     keys = lm.mix(np.arange(500, dtype=np.uint64))
     counts = np.arange(500) % 40 + 1
@@ -199,3 +223,19 @@ def test_filter_reads_back_levels():
     got = lm.Filter(words).count(keys, seg)
     assert (got >= counts / 2).all() and np.mean(np.abs(got / counts - 1) < 0.6) > 0.97
     assert np.mean(lm.Filter(words).count(lm.mix(np.arange(10**6, 10**6 + 2000, dtype=np.uint64)), seg) > 0) < 0.05
+
+
+def test_filter_error_does_not_grow_with_the_corpus():
+    """Unseen n-grams that read as seen, at growing numbers of training tokens and the load of common texts."""
+    r = np.random.default_rng(1)
+    shares = []
+    for tokens in (200_000, 2_000_000, 4_000_000):
+        seg = lm.Segments(tokens)
+        keys = r.integers(0, 2**64 - 1, int(0.75 * tokens), dtype=np.uint64, endpoint=True)  # about as many n-grams and levels
+        words = np.zeros(seg.segments * seg.words, np.uint64)
+        word, bits = lm.Filter.place(keys, 1, seg.words)
+        np.bitwise_or.at(words, seg.of(keys) * seg.words + word.astype(np.int64), bits)
+        shares.append(float(np.mean(lm.Filter(words).count(r.integers(0, 2**64 - 1, 50_000, dtype=np.uint64, endpoint=True), seg) > 0)))
+    assert max(shares) < 0.08 and max(shares) - min(shares) < 0.02
+    full = lm.Segments(1000)  # probing ends even in a full filter
+    assert (lm.Filter(np.full(full.segments * full.words, 2**64 - 1, np.uint64)).count(keys[:9], full) <= 2**full.levels).all()

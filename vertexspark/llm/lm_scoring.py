@@ -2,9 +2,12 @@
 
 Counts are kept on a log scale: an n-gram seen c times is stored with every
 level from 1 to 1 + floor(log2 c), and its count is read back by probing level
-after level until one is absent.  The filter has a fixed largest size, is built
-in segments by the executors and broadcast.  The probability of a token given
-its history mixes the n-gram's share with that of the next shorter history.
+after level until one is absent.  The filter grows with the training tokens, of which
+n-grams and levels together can be no more than the order times as many, and is built
+in segments by the executors.  Up to ``MAX_BITS`` it is broadcast; a larger one stays a table
+of segments, and packed probes travel to their segments and back.  Both ways give the same
+scores.  The probability of a token given its history mixes the n-gram's share with that of
+the next shorter history.
 
 Beside the model stands an exact unigram score.  Tokens that make up more than
 one part in ``HOT_SHARE`` of the training tokens are known to every worker (there
@@ -32,8 +35,8 @@ from vertexspark.llm.common import bucket, slices
 
 ORDER = 2
 HOT_SHARE = 400_000
-MAX_BITS = 1 << 29  # 64 MB: bound of what is broadcast
-BITS_PER_TOKEN = 8
+MAX_BITS = 3 << 28  # 96 MB: bound of what is broadcast; a larger filter stays in parts
+BITS_PER_TOKEN = 6  # about eight a distinct n-gram and level of common texts; n-grams can never be more than the order times the tokens
 BITS_SET = 4
 SEGMENT_TOKENS = 1_000_000
 PULL = 4.0  # weight of the shorter history
@@ -85,28 +88,36 @@ class Filter:
         return np.frexp(counts.astype(float))[1]  # 1 + floor(log2 c)
 
     def count(self, keys: np.ndarray, seg: Segments) -> np.ndarray:
-        """Counts read back: the middle of the range that the highest stored level stands for."""
-        top = np.zeros(len(keys), np.int16)
-        live = np.arange(len(keys))
-        first, size = seg.span(keys)
-        level = 1
-        while live.size:
-            word, bits = self.place(keys[live], level, seg.words)
-            hit = (self.words[first[live] + word.astype(np.int64)] & bits) == bits
-            live = live[hit]
-            top[live] = level
-            level += 1
-        low = np.exp2(top - 1.0)
-        return np.where(top == 0, 0.0, (low + 2 * low - 1) / 2)
+        """Counts read back from the whole filter."""
+        return read_back(self.words, keys, *seg.span(keys), seg.levels)
+
+
+def read_back(words: np.ndarray, keys: np.ndarray, first: np.ndarray, size: int, levels: int) -> np.ndarray:
+    """The middle of the range that the highest stored level of each key stands for.
+
+    No n-gram has a level above ``levels``, so probing ends however full the filter is.
+    """
+    top = np.zeros(len(keys), np.int16)
+    live = np.arange(len(keys))
+    for level in range(1, levels + 1):
+        word, bits = Filter.place(keys[live], level, size)
+        live = live[(words[first[live] + word.astype(np.int64)] & bits) == bits]
+        if not live.size:
+            break
+        top[live] = level
+    low = np.exp2(top - 1.0)
+    return np.where(top == 0, 0.0, (low + 2 * low - 1) / 2)
 
 
 class Segments:
     """A filter of ``segments`` parts of ``words`` 64-bit words; an n-gram lies in one part."""
 
-    def __init__(self, tokens: int, max_bits: int):
-        bits = min(max_bits, max(1 << 20, BITS_PER_TOKEN * tokens))
-        self.segments = min(max(128, -(-tokens // SEGMENT_TOKENS)), bits // 64)
-        self.words = max(1, bits // 64 // self.segments)
+    def __init__(self, tokens: int):
+        bits = max(1 << 20, BITS_PER_TOKEN * tokens)
+        self.segments = max(128, -(-tokens // SEGMENT_TOKENS))
+        self.words = max(1, -(-bits // 64 // self.segments))
+        self.levels = max(1, int(tokens).bit_length())  # of a count of all tokens
+        self.bits = 64 * self.words * self.segments
 
     def of(self, keys: np.ndarray) -> np.ndarray:
         return (((keys >> np.uint64(32)) * np.uint64(self.segments)) >> np.uint64(32)).astype(np.int64)
@@ -151,42 +162,51 @@ def ngrams(tokens: np.ndarray, starts: np.ndarray, order: int) -> list[np.ndarra
 
 
 class Model:
-    """What scoring needs; of bounded size."""
+    """What scoring needs, of bounded size; ``filter`` is None where the filter stays in ``parts`` (segment, bits)."""
 
-    def __init__(self, words: np.ndarray, seg: Segments, hot: np.ndarray, hot_counts: np.ndarray, tokens: int, types: int, order: int):
-        self.filter, self.seg, self.hot, self.hot_counts = Filter(words), seg, hot, hot_counts
-        self.tokens, self.types, self.order = tokens, types, order
+    def __init__(self, words: np.ndarray | None, seg: Segments, hot: np.ndarray, hot_counts: np.ndarray, tokens: int, types: int, order: int, ends: int):
+        self.filter, self.seg, self.hot, self.hot_counts = Filter(words) if words is not None else None, seg, hot, hot_counts
+        self.tokens, self.types, self.order, self.ends = tokens, types, order, ends
 
     def base(self, counts: np.ndarray) -> np.ndarray:
         return np.log10((counts + 0.5) / (self.tokens + 0.5 * (self.types + 1)))
 
-    def describe(self, hashes: np.ndarray) -> list[np.ndarray]:
-        """Hash, exact count (-1 if not among the frequent), and count for the model."""
-        exact = np.full(len(hashes), -1, np.int64)
+    def exact(self, hashes: np.ndarray) -> np.ndarray:
+        """Exact counts, -1 for tokens that are not among the frequent."""
+        out = np.full(len(hashes), -1, np.int64)
         if len(self.hot):
             at = np.minimum(np.searchsorted(self.hot, hashes), len(self.hot) - 1)
             found = self.hot[at] == hashes
-            exact[found] = self.hot_counts[at[found]]
+            out[found] = self.hot_counts[at[found]]
+        return out
+
+    def describe(self, hashes: np.ndarray) -> list[np.ndarray]:
+        """Hash, exact count, and count for the model (0 where it has to be asked for)."""
+        exact = self.exact(hashes)
         rough = np.where(exact >= 0, exact, 0).astype(float)
-        rough[exact < 0] = self.filter.count(mix(hashes[exact < 0] + np.uint64(1)), self.seg)
+        if self.filter is not None:
+            rough[exact < 0] = self.filter.count(mix(hashes[exact < 0] + np.uint64(1)), self.seg)
         return [hashes, exact, rough]
 
     def log10(self, hashes: np.ndarray, counts: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """log10 probability of every token given those before it in its text."""
         grams = ngrams(hashes, starts, self.order)
+        return self.mixed(counts, [self.filter.count(g, self.seg) for g in grams[1:]], starts)
+
+    def mixed(self, counts: np.ndarray, longer: list[np.ndarray], starts: np.ndarray) -> np.ndarray:
+        """The same from the counts of the tokens and of the n-grams that end at them, n = 2, 3, ..."""
         p = (counts + 0.5) / (self.tokens + 0.5 * (self.types + 1))
-        end = self.describe(np.array([END], np.uint64))[2][0]
         seen = counts
-        for n in range(2, self.order + 1):
+        for now in longer:
             history = np.roll(seen, 1)
-            history[starts] = end
-            seen = self.filter.count(grams[n - 1], self.seg)
-            p = (np.minimum(seen, np.maximum(history, 1)) + PULL * p) / (np.maximum(history, seen) + PULL)
+            history[starts] = self.ends
+            p = (np.minimum(now, np.maximum(history, 1)) + PULL * p) / (np.maximum(history, now) + PULL)
+            seen = now
         return np.log10(p)
 
 
-def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int = MAX_BITS) -> tuple[Model, DataFrame]:
-    """The model, and the exact token counts (h, c) as a written table."""
+def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int = MAX_BITS) -> tuple[Model, DataFrame, DataFrame | None]:
+    """The model, the exact token counts (h, c) as a written table, and the filter's parts if it is too large to send."""
     import pyarrow as pa
 
     spark = train.sparkSession
@@ -207,15 +227,20 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
     hashes = hot["h"].to_numpy(np.int64).view(np.uint64)
     by = np.argsort(hashes)
     hashes, hot_counts = hashes[by], hot["c"].to_numpy(np.int64)[by]
-    seg = Segments(tokens, max_bits)
+    seg = Segments(tokens)
+    ends = counts.where(F.col("h") == F.lit(END)).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
 
     def packed(keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
+        """By segment: keys, most counts as one byte each, and the large ones by place."""
         where = seg.of(keys)
         by = np.argsort(where, kind="stable")
-        keys, n, where = keys[by], n[by].astype(np.uint64), where[by]
+        keys, n, where = keys[by], n[by].astype(np.int64), where[by]
         cuts = np.flatnonzero(np.diff(where, prepend=-1))
-        ends = np.append(cuts[1:], len(where))
-        return pa.RecordBatch.from_arrays([pa.array(where[cuts]), *[pa.array([x[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], pa.binary()) for x in (keys, n)]], names=["segment", "keys", "n"])
+        stops = np.append(cuts[1:], len(where))
+        small = np.minimum(n, 255).astype(np.uint8)
+        large = [b"".join(np.array([[k, n[a + k]]], np.int64).tobytes() for k in np.flatnonzero(small[a:b] == 255)) for a, b in zip(cuts, stops, strict=True)]
+        parts = [[x[a:b].tobytes() for a, b in zip(cuts, stops, strict=True)] for x in (keys, small)]
+        return pa.RecordBatch.from_arrays([pa.array(where[cuts]), *[pa.array(x, pa.binary()) for x in (*parts, large)]], names=["segment", "keys", "n", "large"])
 
     def single(batches):
         for batch in batches:
@@ -233,71 +258,168 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
                 yield packed(*np.unique(np.concatenate(grams[1:]), return_counts=True))
 
     def build(key, table):
-        keys = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("keys").to_pylist()])
-        n = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("n").to_pylist()]).astype(np.int64)
-        keys, back = np.unique(keys, return_inverse=True)
-        levels = Filter.level(np.bincount(back, n))
+        keys = np.concatenate([np.frombuffer(x.as_buffer(), np.uint64) for x in table.column("keys")])
+        n = np.concatenate([np.frombuffer(x.as_buffer(), np.uint8) for x in table.column("n")]).astype(np.int64)
+        at = 0
+        for x, own in zip(table.column("large"), table.column("n"), strict=True):
+            places = np.frombuffer(x.as_buffer(), np.int64).reshape(-1, 2)
+            n[at + places[:, 0]] = places[:, 1]
+            at += len(own.as_buffer())
+        by = np.argsort(keys, kind="stable")
+        keys, n = keys[by], n[by]
+        new = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+        keys, levels = keys[new], Filter.level(np.add.reduceat(n, new))
         out = np.zeros(seg.words, np.uint64)
         for level in range(1, int(levels.max()) + 1):
             word, bits = Filter.place(keys[levels >= level], level, seg.words)
             np.bitwise_or.at(out, word.astype(np.int64), bits)
         return pa.table({"segment": pa.array([key[0].as_py()], pa.int64()), "bits": pa.array([out.tobytes()], pa.binary())})
 
-    words = np.zeros(seg.segments * seg.words, np.uint64)
-    kind = "segment long, keys binary, n binary"
+    kind = "segment long, keys binary, n binary, large binary"
     dealt = counts.mapInArrow(single, kind)
     if order > 1:
         dealt = dealt.union(rows.mapInArrow(longer, kind))
     built = dealt.groupBy("segment").applyInArrow(build, "segment long, bits binary")
+    if seg.bits > max_bits:
+        return Model(None, seg, hashes, hot_counts, tokens, types, order, ends), counts, materialise(built, "parts")
+    words = np.zeros(seg.segments * seg.words, np.uint64)
     for segment, bits in built.toLocalIterator():  # together the filter, at most max_bits
         words[segment * seg.words : (segment + 1) * seg.words] = np.frombuffer(bits, np.uint64)
-    return Model(words, seg, hashes, hot_counts, tokens, types, order), counts
+    return Model(words, seg, hashes, hot_counts, tokens, types, order, ends), counts, None
 
 
-def score(docs: DataFrame, model: Model, counts: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns with n_tokens, n_known, train_tokens, base_score and score."""
+def _measured(m: Model, rough: np.ndarray, longer: list[np.ndarray], hashes: np.ndarray, exact: np.ndarray, ids: list[np.ndarray], starts: np.ndarray) -> list:
+    """n_tokens, _known, _base and score of some texts, and hashes and times of their rare tokens."""
+    logs = np.add.reduceat(m.mixed(rough, longer, starts), starts)
+    own = exact >= 0
+    base = np.add.reduceat(np.where(own, m.base(np.maximum(exact, 0)), 0.0), starts)
+    known = np.add.reduceat((own & (exact > 0)).astype(np.int64), starts)
+    rare, times = [], []
+    for one, start in zip(ids, starts, strict=True):
+        h, c = np.unique(hashes[start : start + len(one)][~own[start : start + len(one)]], return_counts=True)
+        rare.append(h.view(np.int64))
+        times.append(c)
+    return [[len(x) for x in ids], known.tolist(), base.tolist(), logs.tolist(), rare, times]
+
+
+def _batch(kept: list, made: list, names: list[str]):
     import pyarrow as pa
 
-    spark = docs.sparkSession
-    sent = spark.sparkContext.broadcast(model)
-    rows = docs.select(*keep, F.monotonically_increasing_id().alias("_rid"), F.col(text).alias("_text"))
-    fields = [*(rows.schema[c] for c in (*keep, "_rid")), T.StructField("n_tokens", T.LongType()), T.StructField("_known", T.LongType()), T.StructField("_base", T.DoubleType()), T.StructField("score", T.DoubleType()), T.StructField("_h", T.ArrayType(T.LongType())), T.StructField("_n", T.ArrayType(T.LongType()))]
-    names = [f.name for f in fields]
+    offsets = pa.array(np.cumsum([0, *map(len, made[4])]), pa.int32())
+    lists = [pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(x) if x else np.zeros(0, np.int64), pa.int64())) for x in made[4:]]
+    return pa.RecordBatch.from_arrays([*kept, pa.array(made[0], pa.int64()), pa.array(made[1], pa.int64()), pa.array(made[2], pa.float64()), pa.array(made[3], pa.float64()), *lists], names=names)
+
+
+def _by_broadcast(rows: DataFrame, model: Model, fields: list) -> DataFrame:
+    """Partial scores where every worker has the whole filter."""
+    sent = rows.sparkSession.sparkContext.broadcast(model)
+    names, last = [f.name for f in fields], len(rows.columns) - 1
 
     def run(batches):
         m = sent.value
         words = Words(m.describe)
         for batch in batches:
-            n, known, base, total, rare, times, sizes = [], [], [], [], [], [], [0]
-            for part in slices(t.as_py() for t in batch.column(len(keep) + 1)):
+            made: list[list] = [[] for _ in range(6)]
+            for part in slices(t.as_py() for t in batch.column(last)):
+                ids = words(part)
+                starts = np.cumsum([0, *map(len, ids)])[:-1]
+                hashes, exact, rough = (x[np.concatenate(ids)] for x in words.facts)
+                longer = [m.filter.count(g, m.seg) for g in ngrams(hashes, starts, m.order)[1:]]
+                for whole, some in zip(made, _measured(m, rough, longer, hashes, exact, ids, starts), strict=True):
+                    whole.extend(some)
+            yield _batch(batch.columns[:last], made, names)
+
+    return rows.mapInArrow(run, T.StructType(fields))
+
+
+def _by_parts(rows: DataFrame, model: Model, parts: DataFrame, fields: list) -> DataFrame:
+    """Partial scores where the filter stays in parts: the distinct probes of a slice of texts travel, packed, to
+    their segments, and the counts back to what is kept of the slice (the numbers of its tokens)."""
+    import pyarrow as pa
+
+    sent = rows.sparkSession.sparkContext.broadcast(model)  # frequent tokens only: fewer than HOT_SHARE
+    names, last = [f.name for f in fields], len(rows.columns) - 1
+    kept_schema = T.StructType(fields[:last])
+
+    def ask(batches):
+        m = sent.value
+        words = Words(lambda h: [h, m.exact(h)])
+        for batch in batches:
+            begin = 0
+            for part in slices(t.as_py() for t in batch.column(last)):
                 ids = words(part)
                 starts = np.cumsum([0, *map(len, ids)])[:-1]
                 row = np.concatenate(ids)
-                hashes, exact, rough = (x[row] for x in words.facts)
-                logs = np.add.reduceat(m.log10(hashes, rough, starts), starts)
-                own = exact >= 0
-                base += np.add.reduceat(np.where(own, m.base(np.maximum(exact, 0)), 0.0), starts).tolist()
-                known += np.add.reduceat((own & (exact > 0)).astype(np.int64), starts).tolist()
-                total += logs.tolist()
-                for one, start in zip(ids, starts, strict=True):
-                    n.append(len(one))
-                    h, c = np.unique(hashes[start : start + len(one)][~own[start : start + len(one)]], return_counts=True)
-                    rare.append(h.view(np.int64))
-                    times.append(c)
-                    sizes.append(sizes[-1] + len(h))
-            offsets = pa.array(sizes, pa.int32())
-            lists = [pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(x) if x else np.zeros(0, np.int64), pa.int64())) for x in (rare, times)]
-            arrays = [*batch.columns[: len(keep) + 1], pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(total, pa.float64()), *lists]
-            yield pa.RecordBatch.from_arrays(arrays, names=names)
-
-    partly = materialise(rows.mapInArrow(run, T.StructType(fields)), "scored")
+                hashes, exact = (x[row] for x in words.facts)
+                grams = ngrams(hashes, starts, m.order)
+                wanted, back = np.unique(np.concatenate([grams[0][exact < 0], *grams[1:]]), return_inverse=True)
+                own = batch.slice(begin, len(part)).select(list(range(last)))
+                base = own.column(last - 1)[0].as_py()
+                begin += len(part)
+                tokens, number = np.unique(hashes, return_inverse=True)
+                facts = pa.table([pa.array([x.astype(d).tobytes()], pa.binary()) for x, d in ((starts, np.int64), (tokens, np.uint64), (number, np.int32), (back, np.int32))], names=["starts", "tokens", "number", "back"])
+                sink = pa.BufferOutputStream()
+                for t in (pa.Table.from_batches([own]), facts):
+                    with pa.ipc.new_stream(sink, t.schema) as w:
+                        w.write_table(t)
+                where = m.seg.of(wanted)
+                by = np.argsort(where, kind="stable")
+                cuts = np.flatnonzero(np.diff(where[by], prepend=-1))
+                stops = np.append(cuts[1:], len(by))
+                segs = [*where[by][cuts].tolist(), int(base % m.seg.segments)]
+                n = len(segs)
+                keys = [wanted[by[a:b]].tobytes() for a, b in zip(cuts, stops, strict=True)]
+                places = [by[a:b].astype(np.int32).tobytes() for a, b in zip(cuts, stops, strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(segs, pa.int64()), pa.array([base] * n, pa.int64()), pa.array([*keys, b""], pa.binary()), pa.array([*places, b""], pa.binary()), pa.array([None] * (n - 1) + [sink.getvalue().to_pybytes()], pa.binary())], names=["segment", "base", "keys", "places", "facts"])
+
+    def answer(asked: pa.Table, part: pa.Table) -> pa.Table:
+        m = sent.value
+        words = np.frombuffer(part.column("bits")[0].as_buffer(), np.uint64) if len(part) else np.zeros(m.seg.words, np.uint64)
+        out = []
+        for x in asked.column("keys"):
+            keys = np.frombuffer(x.as_buffer(), np.uint64)
+            out.append(read_back(words, keys, np.zeros(len(keys), np.int64), m.seg.words, m.seg.levels).tobytes())
+        return pa.table([asked.column("base"), asked.column("places"), pa.array(out, pa.binary()), asked.column("facts")], names=["base", "places", "counts", "facts"])
+
+    def finish(key, table):
+        m = sent.value
+        raw = next(x for x in table.column("facts").to_pylist() if x is not None)
+        source = pa.BufferReader(raw)
+        own, facts = pa.ipc.open_stream(source).read_all(), pa.ipc.open_stream(source).read_all()
+        starts, tokens, number, back = (np.frombuffer(facts.column(c)[0].as_buffer(), d) for c, d in (("starts", np.int64), ("tokens", np.uint64), ("number", np.int32), ("back", np.int32)))
+        counts = np.zeros(int(back.max()) + 1 if len(back) else 0)
+        for at, c in zip(table.column("places"), table.column("counts"), strict=True):
+            counts[np.frombuffer(at.as_buffer(), np.int32)] = np.frombuffer(c.as_buffer(), float)
+        hashes = tokens[number]
+        exact = m.exact(tokens)[number]
+        got = counts[back]
+        rough = np.where(exact >= 0, exact, 0).astype(float)
+        asked = int((exact < 0).sum())
+        rough[exact < 0] = got[:asked]
+        n = len(hashes)
+        longer = [got[asked + k * n : asked + (k + 1) * n] for k in range(m.order - 1)]
+        ids = np.split(number, starts[1:])
+        made = _measured(m, rough, longer, hashes, exact, ids, starts)
+        return pa.Table.from_batches([_batch([c.combine_chunks() for c in own.columns], made, names)])
+
+    dealt = rows.mapInArrow(ask, "segment long, base long, keys binary, places binary, facts binary")
+    met = dealt.groupBy("segment").cogroup(parts.groupBy("segment")).applyInArrow(answer, "base long, places binary, counts binary, facts binary")
+    return met.groupBy("base").applyInArrow(finish, T.StructType([*kept_schema.fields, *fields[last:]]))
+
+
+def score(docs: DataFrame, model: Model, counts: DataFrame, parts: DataFrame | None = None, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """The kept columns with n_tokens, n_known, train_tokens, base_score and score."""
+    own = [f"_k{i}" for i in range(len(keep))]  # the kept columns may have any names
+    rows = docs.select(*[F.col(f"`{c}`").alias(k) for c, k in zip(keep, own, strict=True)], F.monotonically_increasing_id().alias("_rid"), F.col(f"`{text}`").alias("_text"))
+    fields = [*(rows.schema[c] for c in (*own, "_rid")), T.StructField("n_tokens", T.LongType()), T.StructField("_known", T.LongType()), T.StructField("_base", T.DoubleType()), T.StructField("score", T.DoubleType()), T.StructField("_h", T.ArrayType(T.LongType())), T.StructField("_n", T.ArrayType(T.LongType()))]
+    partly = materialise(_by_broadcast(rows, model, fields) if parts is None else _by_parts(rows, model, parts, fields), "scored")
     tokens, types = model.tokens, model.types
     log = F.log10((F.coalesce("c", F.lit(0)) + 0.5) / F.lit(tokens + 0.5 * (types + 1)))
     rare = partly.select("_rid", F.explode(F.arrays_zip("_h", "_n")).alias("x")).select("_rid", F.col("x._h").alias("h"), F.col("x._n").alias("n"))
     found = rare.join(counts, "h", "left").groupBy("_rid").agg(F.sum(F.col("n") * log).alias("_b"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("_k"))
     out = partly.drop("_h", "_n").join(found, "_rid", "left")
     zero = F.lit(0)
-    return out.select(*keep, "n_tokens", (F.col("_known") + F.coalesce("_k", zero)).cast("long").alias("n_known"), F.lit(tokens).cast("long").alias("train_tokens"), (F.col("_base") + F.coalesce("_b", zero)).alias("base_score"), "score")
+    return out.select(*[F.col(k).alias(c) for c, k in zip(keep, own, strict=True)], "n_tokens", (F.col("_known") + F.coalesce("_k", zero)).cast("long").alias("n_known"), F.lit(tokens).cast("long").alias("train_tokens"), (F.col("_base") + F.coalesce("_b", zero)).alias("base_score"), "score")
 
 
 def held_out(key: Column) -> Column:
@@ -306,5 +428,5 @@ def held_out(key: Column) -> Column:
 
 def op6(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    model, counts = fit(docs.where(~held_out(F.col("doc_id"))))
-    return score(docs.withColumn("held_out", held_out(F.col("doc_id"))), model, counts, keep=("doc_id", "held_out"))
+    model, counts, parts = fit(docs.where(~held_out(F.col("doc_id"))))
+    return score(docs.withColumn("held_out", held_out(F.col("doc_id"))), model, counts, parts, keep=("doc_id", "held_out"))
