@@ -139,6 +139,49 @@ def test_planted_passages(spark):
         assert " ".join(rows[x.first_doc_id][1].split()[x.first_start_word : x.first_start_word + x.n_words]) == long[k % 20]
 
 
+def _sound(texts, got, key="doc_id"):
+    """Every reported passage stands in both documents, is as long as it can be, and long enough."""
+    words = {k: re.findall(r"[^\x20\x09-\x0D]+", t or "") for k, t in texts.items()}
+    for x in got:
+        a, b, i, j, n = words[x[key]], words[x[f"first_{key}"]], x.start_word, x.first_start_word, x.n_words
+        assert n >= sd.MIN_WORDS and a[i : i + n] == b[j : j + n]
+        assert i == 0 or j == 0 or a[i - 1] != b[j - 1]
+        assert i + n == len(a) or j + n == len(b) or a[i + n] != b[j + n]
+
+
+def test_reported_passages_are_whole_and_true(spark, monkeypatch):
+    monkeypatch.setattr(sd, "CONTEXT", 4)  # so that runs grow in several rounds
+    r = random.Random(5)
+    lines = [" ".join(f"l{k}w{r.randrange(9)}" for _ in range(14)) for k in range(12)]
+    long = " ".join(f"p{r.randrange(10**6)}" for _ in range(400))
+    filler = lambda n: " ".join(f"f{r.randrange(10**7)}" for _ in range(n))
+    texts = {k: filler(20) + " " + lines[k] + " " + filler(20) for k in range(12)}  # a line each
+    texts[20] = filler(30) + " " + " ".join(lines) + " " + filler(10)  # all lines in a row, from twelve documents: no passage
+    texts[21], texts[22] = filler(25) + " " + long + " " + filler(9), long + " " + filler(30)
+    texts[23] = filler(3) + " " + " ".join(long.split()[100:180]) + " " + filler(3)
+    texts[24] = lines[3] + " " + long + " " + lines[4]
+    rows = sorted(texts.items())
+    got = sd.repeats(spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)).collect()
+    _sound(texts, got)
+    assert {(x.doc_id, x.first_doc_id, x.n_words) for x in got} == {(22, 21, 400), (23, 21, 80), (24, 21, 400)}
+
+
+def test_passages_query_is_sound_and_misses_few(spark):
+    sf = "/root/testdata/sf0.001"
+    texts = {x.doc_id: x.text for x in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()}
+    got = sd.op8(spark, sf).collect()
+    _sound(texts, got)
+    # by brute force: documents that share 60 words in a row with another one, one of which must be reported
+    at: dict = {}
+    for k, t in texts.items():
+        w = re.findall(r"[^\x20\x09-\x0D]+", t or "")
+        for i in range(len(w) - 59):
+            at.setdefault(tuple(w[i : i + 60]), set()).add(k)
+    groups = {frozenset(v) for v in at.values() if len(v) > 1}
+    found = {x.doc_id for x in got}
+    assert groups and sum(len(g & found) >= len(g) - 1 for g in groups) >= 0.95 * len(groups)
+
+
 def test_toxic_words_are_learnt(spark):
     r = random.Random(5)
     words = lambda n: ["".join(r.choices("abcdefghij", k=r.randint(2, 6))) for _ in range(n)]

@@ -3,10 +3,13 @@
 A gear hash rolls over the bytes of a text; where its leading bits are zero at
 the end of a word, a chunk ends.  Cuts depend on the last bytes only, so a
 passage is cut alike wherever it stands, whatever was inserted before it.
-Chunks are matched by a 128-bit digest.  Runs of chunks that also occur in an
-earlier document are prolonged word by word to both sides, and runs of
-``MIN_WORDS`` words or more are reported; the first occurrence of a passage
-stays.
+Chunks are matched by a 128-bit digest.  A chunk is held by the first document that
+has it; neighbouring chunks make a run while the same document holds them at the same
+distance.  Runs are prolonged to both sides word by word until the words of the two
+documents differ, and runs of ``MIN_WORDS`` words or more are reported, so that what is reported
+stands in the named document as a whole; the first occurrence of a passage stays.
+Words beyond chunks are compared by 16-bit marks: a run goes one word too far at an end in
+one of 65536 cases.
 
 Offsets count words (runs of characters other than space and U+0009 to U+000D).
 
@@ -24,13 +27,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from vertexspark.core.lineage import materialise
-from vertexspark.llm.common import annotate
+from vertexspark.core.skew import attach
+from vertexspark.llm.common import annotate, fresh
 
 MIN_WORDS = 50
 MIN_BYTES, MAX_BYTES = 24, 512  # of a chunk
 CUT_BITS = 2
 WINDOW = 16  # bytes that the 16-bit gear hash depends on
-CONTEXT = 96  # words of context that runs can grow by on each side
+CONTEXT, WIDER = 96, 8  # words by which runs may grow in a round, and how much further they may in the next one
 SEED = 11
 
 _WHITE = np.zeros(256, bool)
@@ -135,51 +139,75 @@ def _common(a: bytes, b: bytes, from_end: bool) -> int:
     return n if same.all() else int(same.argmin())
 
 
-def repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
-    """Passages that an earlier row holds too: ``key``, start_word, n_words, first_<key>, first_start_word."""
-    table = materialise(chunk_rows(docs, key, text), "chunks")
-    cut = table.where(F.col("seq") >= 0).select("rid", "seq", "word", "n", "digest")
-    shared = cut.groupBy("digest").agg(F.min("rid").alias("first"), F.max("rid").alias("last"), F.min_by("word", "rid").alias("at")).where("first < last").select("digest", "first", "at")
-    again = cut.join(shared, "digest").where("rid > first").select("rid", "seq", "word", "n", "first", "at")
-    steps = Window.partitionBy("rid").orderBy("seq")
-    run = F.sum((F.col("seq") - F.lag("seq", 1, -9).over(steps) != 1).cast("int")).over(steps)
-    runs = again.withColumn("run", run).groupBy("rid", "run").agg(
-        F.min("word").alias("start"), F.max(F.col("word") + F.col("n")).alias("stop"),
-        F.min_by("first", "seq").alias("l_rid"), F.min_by("at", "seq").alias("l_at"),
-        F.max_by("first", "seq").alias("r_rid"), F.max_by(F.col("at") + F.col("n"), "seq").alias("r_at"),
-    )
-    runs = materialise(runs, "runs")
-    # contexts are fetched with one join: the run's own and those of its first and last chunk's first occurrence
-    ends = lambda what, of, lo, hi: F.struct(F.lit(what).alias("what"), F.col(of).alias("of"), *[(F.col(x) if x else F.lit(None)).cast("int").alias(n) for x, n in ((lo, "lo"), (hi, "hi"))])
-    ask = runs.select("rid", "run", F.explode(F.array(ends(0, "rid", "start", "stop"), ends(1, "l_rid", "l_at", None), ends(2, "r_rid", None, "r_at"))).alias("x")).select("rid", "run", "x.*")
-    marks = table.where("seq = -1").select(F.col("rid").alias("of"), F.col("key"), "marks")
-    low = F.greatest(F.col("lo") - CONTEXT, F.lit(0))
-    got = ask.join(marks, "of").select("rid", "run", "what", "key", F.substring("marks", 2 * low + 1, 2 * (F.col("lo") - low)).alias("left"), F.substring("marks", 2 * F.col("hi") + 1, F.lit(2 * CONTEXT)).alias("right"))
+def _grown(runs: DataFrame, marks: DataFrame, context: int) -> DataFrame:
+    """``runs`` prolonged by up to ``context`` words a side; more tells that the words were equal that far."""
+    ask = runs.select("run", F.explode(F.array(
+        F.struct(F.lit(0).alias("what"), F.col("rid").alias("of"), F.col("start").alias("lo"), F.col("stop").alias("hi")),
+        F.struct(F.lit(1).alias("what"), F.col("first").alias("of"), F.col("at").alias("lo"), (F.col("at") + F.col("stop") - F.col("start")).alias("hi")),
+    )).alias("x")).select("run", "x.*")
+    ask = materialise(ask, "ask")
+    low = F.greatest(F.col("lo") - context, F.lit(0))
+    left, right = F.substring("marks", 2 * low + 1, 2 * (F.col("lo") - low)), F.substring("marks", 2 * F.col("hi") + 1, F.lit(2 * context))
+    # one document may hold passages of most others
+    got = attach(ask, marks, "of", ask.groupBy("of").agg(F.count("*").alias("n")), ask.count(), F.col("run")).select("run", "what", left.alias("left"), right.alias("right"))
     pick = lambda what, col: F.max(F.when(F.col("what") == what, F.col(col)))
-    met = got.groupBy("rid", "run").agg(F.first(F.when(F.col("what") == 0, F.struct("key")), True).alias("key"), F.first(F.when(F.col("what") == 1, F.struct("key")), True).alias("first_key"), pick(0, "left").alias("a"), pick(1, "left").alias("b"), pick(0, "right").alias("c"), pick(2, "right").alias("d"))
-    met = met.join(runs, ["rid", "run"]).select("rid", F.col("key.key").alias("key"), F.col("first_key.key").alias("first_key"), "start", "stop", "l_at", "a", "b", "c", "d")
-    out = T.StructType([met.schema["rid"], T.StructField(key, met.schema["key"].dataType), T.StructField("start_word", T.LongType()), T.StructField("n_words", T.LongType()), T.StructField(f"first_{key}", met.schema["key"].dataType), T.StructField("first_start_word", T.LongType())])
+    met = got.groupBy("run").agg(pick(0, "left").alias("a"), pick(1, "left").alias("b"), pick(0, "right").alias("c"), pick(1, "right").alias("d")).join(runs, "run")
+    out = T.StructType([*runs.schema.fields, T.StructField("more", T.BooleanType())])
 
     def grow(batches):
         import pyarrow as pa
 
         for batch in batches:
-            c = {n: batch.column(n).to_pylist() for n in ("start", "stop", "l_at", "a", "b", "c", "d")}
-            left = [_common(a or b"", b or b"", True) for a, b in zip(c["a"], c["b"], strict=True)]
-            right = [_common(a or b"", b or b"", False) for a, b in zip(c["c"], c["d"], strict=True)]
-            start = [s - x for s, x in zip(c["start"], left, strict=True)]
-            size = [e + y - s for s, e, y in zip(start, c["stop"], right, strict=True)]
-            at = [f - x for f, x in zip(c["l_at"], left, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("rid"), batch.column("key"), pa.array(start, pa.int64()), pa.array(size, pa.int64()), batch.column("first_key"), pa.array(at, pa.int64())], names=out.names)
+            c = {n: batch.column(n).to_pylist() for n in ("a", "b", "c", "d", "start", "stop", "at")}
+            before = [_common(a or b"", b or b"", True) for a, b in zip(c["a"], c["b"], strict=True)]
+            after = [_common(a or b"", b or b"", False) for a, b in zip(c["c"], c["d"], strict=True)]
+            moved = {
+                "start": pa.array([s - x for s, x in zip(c["start"], before, strict=True)], pa.int32()), "stop": pa.array([e + y for e, y in zip(c["stop"], after, strict=True)], pa.int32()),
+                "at": pa.array([f - x for f, x in zip(c["at"], before, strict=True)], pa.int32()), "more": pa.array([x == context or y == context for x, y in zip(before, after, strict=True)]),
+            }
+            yield pa.RecordBatch.from_arrays([moved.get(f.name, batch.column(f.name) if f.name in batch.schema.names else None) for f in out], names=out.names)
+
+    return met.mapInArrow(grow, out)
 
-    return met.mapInArrow(grow, out).where(F.col("n_words") >= min_words).drop("rid")
+
+def repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+    """Passages that an earlier row holds too: ``key``, start_word, n_words, first_<key>, first_start_word."""
+    table = materialise(chunk_rows(docs, key, text), "chunks")
+    cut = table.where(F.col("seq") >= 0).select("rid", "seq", "word", "n", "digest")
+    shared = cut.groupBy("digest").agg(F.min(F.struct("rid", "word")).alias("x"), F.max("rid").alias("last"), F.count("*").alias("n")).where(F.col("x.rid") < F.col("last"))
+    shared = materialise(shared.select("digest", F.col("x.rid").alias("first"), F.col("x.word").alias("at"), F.col("n").alias("size")), "shared")
+    again = attach(cut, shared.drop("size"), "digest", shared.select("digest", F.col("size").alias("n")), cut.count(), F.col("rid")).where("rid > first").select("rid", "seq", "word", "n", "first", "at")
+    steps = Window.partitionBy("rid").orderBy("seq")
+    last = lambda c: F.lag(c, 1).over(steps)
+    goes_on = (F.col("seq") - last("seq") == 1) & (F.col("first") == last("first")) & (F.col("at") - F.col("word") == last("at") - last("word"))
+    run = F.sum(F.when(goes_on, 0).otherwise(1)).over(steps)
+    runs = again.withColumn("k", run).groupBy("rid", "k").agg(F.min("first").alias("first"), F.min("word").alias("start"), F.max(F.col("word") + F.col("n")).alias("stop"), F.min("at").alias("at"))
+    runs = materialise(runs.select(F.monotonically_increasing_id().alias("run"), "rid", "first", "start", "stop", "at"), "runs")
+    marks = table.where("seq = -1").select(F.col("rid").alias("of"), "marks")
+    context, done = CONTEXT, None
+    while True:  # until no run ends for want of context
+        grown = materialise(_grown(runs, marks, context), "grown")
+        some = grown.where("NOT more").drop("more")
+        done = some if done is None else done.union(some)
+        runs = grown.where("more").drop("more")
+        if not runs.limit(1).count():
+            break
+        context *= WIDER
+    # parts of one passage grow to the same whole
+    whole = materialise(done.where(F.col("stop") - F.col("start") >= min_words).select("rid", "first", "start", "stop", "at").distinct(), "passages")
+    named = table.where("seq = -1").select("rid", "key")
+    own = whole.join(named, "rid")
+    holders = named.select(F.col("rid").alias("first"), F.col("key").alias("first_key"))
+    both = attach(own, holders, "first", whole.groupBy("first").agg(F.count("*").alias("n")), whole.count(), F.col("rid"))
+    return both.select(F.col("key").alias(key), F.col("start").cast("long").alias("start_word"), (F.col("stop") - F.col("start")).cast("long").alias("n_words"), F.col("first_key").alias(f"first_{key}"), F.col("at").cast("long").alias("first_start_word"))
 
 
 def without(docs: DataFrame, spans: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with the reported passages cut out of their texts; keys must be distinct."""
-    per = spans.groupBy(F.col(key).alias("_k")).agg(F.collect_list(F.struct("start_word", "n_words")).alias("_spans"))
-    both = docs.join(per, docs[key] == F.col("_k"), "left").drop("_k")
-    packed = both.withColumn("_both", F.struct(F.col(text).alias("t"), F.col("_spans").alias("s"))).drop("_spans")
+    k, held, pair = (fresh(docs, x) for x in ("k", "spans", "both"))
+    per = spans.groupBy(F.col(key).alias(k)).agg(F.collect_list(F.struct("start_word", "n_words")).alias(held))
+    both = docs.join(per, docs[key] == F.col(k), "left").drop(k)
+    packed = both.withColumn(pair, F.struct(F.col(text).alias("t"), F.col(held).alias("s"))).drop(held)
 
     def start():
         import re
@@ -204,7 +232,7 @@ def without(docs: DataFrame, spans: DataFrame, key: str = "doc_id", text: str =
 
         return cut
 
-    return annotate(packed, "_both", [T.StructField(text, T.StringType())], start).select(*docs.columns)
+    return annotate(packed, pair, [T.StructField(text, T.StringType())], start).select(*docs.columns)
 
 
 def op8(spark, sf_dir: str) -> DataFrame:
