@@ -21,10 +21,31 @@ def test_search_equals_brute_force(spark, seed, monkeypatch):
     v[50:120] = v[50]  # a very common vector, and ties
     rows = [(int(i), x.tolist()) for i, x in enumerate(v)]
     df = spark.createDataFrame(rows, "vec_id long, v array<long>")
+    monkeypatch.setattr(ts, "ROUTER_ROWS", 40)
+    monkeypatch.setattr(ts, "GROUP_ROWS", 32)  # so that routing objects have several groups
     got = ts.search(df, df.where("vec_id % 10 = 0"), 5).collect()
     assert sorted(map(tuple, got)) == brute(rows, rows[::10], 5)
 
 
+def test_repeated_ids_and_equal_vectors(spark):
+    rows = [(i, [1, 2]) for i in range(30)] + [(7, [1, 2])] * 12 + [(3, [5, 5])] * 3
+    df = spark.createDataFrame(rows, "vec_id long, v array<long>")
+    got = ts.search(df, df.where("vec_id in (0, 7)"), 5).collect()
+    assert sorted(map(tuple, got)) == brute(rows, [r for r in rows if r[0] in (0, 7)], 5)
+
+
+def test_most_products_are_avoided(spark):
+    r = np.random.default_rng(8)
+    centres = r.normal(0, 200, (40, 16))
+    v = np.rint(centres[r.integers(0, 40, 12_000)] + r.normal(0, 6, (12_000, 16))).astype(int)
+    rows = [(int(i), x.tolist()) for i, x in enumerate(v)]
+    df = spark.createDataFrame(rows, "vec_id long, v array<long>")
+    tally: list[int] = []
+    got = ts.search(df, df.where("vec_id % 400 = 0"), 5, tally).collect()
+    assert sorted(map(tuple, got)) == brute(rows, rows[::400], 5)
+    assert 5 * tally[0] < tally[1]
+
+
 def test_few_rows_and_bad_vectors(spark):
     rows = [(0, [0.5, 0.25]), (1, [1.0, None]), (2, None), (3, [float("nan"), 0.0]), (50, [-0.1, 0.3]), (None, [1.0, 1.0]), (4, [0.1])]
     q = ts.quantised(spark.createDataFrame(rows, "vec_id long, embedding array<float>"))

@@ -1,19 +1,23 @@
 """Exact top-k inner products by best-first search in a metric tree.
 
-The tree has three levels.  Routing objects are chosen from a bounded sample;
-every vector goes to its nearest one.  The vectors of a routing object are cut
-into leaf pages, each with a centre, a covering radius, the distance of its
-centre to the routing object, and the distance of every vector to the centre.
-By the Cauchy-Schwarz and triangle inequalities a query's product with anything
-below a node is at most its product with the node's object plus its own length
-times a stored distance, so pages are left out by what is known of their routing
-object, and vectors by what is known of their page, before any product with
-them is computed.  Nodes are visited in the order of these bounds until the
-bound falls below the k-th best product.
-
-The pages are a table.  Queries are sent to it in blocks of bounded size, with a
-first value for the k-th best product from the sample; each task searches its
-pages and the best k of all tasks are kept.
+The tree has four levels.  Routing objects are chosen from a bounded sample, more of them
+as there are more vectors; every vector goes to its nearest one.  The vectors of a
+routing object are dealt into groups of bounded size, and a group is cut into leaf pages, each
+with a centre, a covering radius, the distance of its centre to the routing object, and the
+distance of every vector to the centre.  By the Cauchy-Schwarz and triangle inequalities a
+query's product with anything below a node is at most its product with the node's
+object plus its own length times a stored distance, so groups and pages are left out by
+what is known of their routing object, and vectors by what is known of their page, before any
+product with them is computed.
+
+Queries are rows and are never gathered.  Best first means two rounds: a query visits the
+routing object of the highest bound, which with the sample gives it a k-th best product; then
+it visits those whose bounds still reach that.  In a round queries are dealt to the groups that they
+visit, in blocks of bounded size, and each block searches the group's pages in the order of
+their bounds until these fall below its k-th best product.
+
+Of equal vectors only the rows of the k + 1 smallest ids can be answers, so others are put aside
+first; very common vectors cost no more than rare ones.
 
 Defined results: vectors that are null or hold null or non-finite components,
 and rows without id, take no part; shorter vectors count as filled with zeros;
@@ -31,11 +35,13 @@ from pyspark.sql import functions as F
 
 from vertexspark.core.lineage import materialise
 
-SAMPLE = 4096  # bound of the sample that routing objects and first thresholds come from
-ROUTERS = 256
-GROUP_ROWS = 256  # vectors of a routing object that one task makes pages of
+SAMPLE = 16_384  # bound of the sample that routing objects come from
+FLOORS = 4096  # bound of the part of it that gives queries a first k-th best product
+ROUTERS = 4096  # bound of the routing objects, which every worker knows
+ROUTER_ROWS = 256  # vectors a routing object, while there are fewer of these
+GROUP_ROWS = 4096  # vectors of a group
 PAGE = 64
-QUERY_BLOCK = 4096
+QUERY_BLOCK = 4096  # queries that search a group in one go
 SLACK = 1e-6
 UNITS = 256
 
@@ -87,7 +93,7 @@ def pages_of(ids: np.ndarray, vectors: np.ndarray, router: np.ndarray, size: int
 
 
 class Tree:
-    """The pages of one task, below the routing objects."""
+    """Pages below routing objects, as one task holds them."""
 
     def __init__(self, routers: np.ndarray, pages: list[dict]):
         dims = routers.shape[1]
@@ -146,85 +152,153 @@ class Tree:
         return [(s, -i) for s, i in sorted(best, reverse=True)]
 
 
-def build(vectors: DataFrame, dims: int, sample: np.ndarray) -> tuple[np.ndarray, DataFrame]:
-    """Routing objects and the table of leaf pages."""
+def possible(rows: DataFrame, k: int) -> DataFrame:
+    """Rows that can be among the k best of a query: of equal vectors those of the k + 1 smallest ids, k of an id."""
+    of_id = Window.partitionBy("v", "vec_id").orderBy(F.lit(0))
+    some = rows.withColumn("r", F.row_number().over(of_id)).where(F.col("r") <= k).drop("r")
+    smallest = Window.partitionBy("v").orderBy("vec_id")
+    return some.withColumn("r", F.dense_rank().over(smallest)).where(F.col("r") <= k + 1).drop("r")
+
+
+def build(vectors: DataFrame, n: int, dims: int, sample: np.ndarray) -> tuple[np.ndarray, np.ndarray, DataFrame, DataFrame]:
+    """Routing objects, their covering radii, the table of leaf pages, and (router, groups)."""
     import pyarrow as pa
 
-    n = vectors.count()
-    routers = spread(sample, int(min(ROUTERS, max(1, n // GROUP_ROWS))))
+    routers = spread(sample, int(min(ROUTERS, max(1, n // ROUTER_ROWS))))
     sent = vectors.sparkSession.sparkContext.broadcast(routers)  # at most ROUTERS vectors
 
     def route(batches):
         r = sent.value.astype(float)
         for batch in batches:
             v = _matrix(batch.column(1).to_pylist(), dims)
-            near = ((r**2).sum(axis=1) - 2 * v.astype(float) @ r.T).argmin(axis=1)
+            near = np.concatenate([((r**2).sum(axis=1) - 2 * v[i : i + 1024].astype(float) @ r.T).argmin(axis=1) for i in range(0, max(1, len(v)), 1024)])
             yield pa.RecordBatch.from_arrays([pa.array(near, pa.int64()), batch.column(0), pa.array([x.tobytes() for x in v], pa.binary())], names=["router", "vec_id", "v"])
 
-    placed = materialise(vectors.mapInArrow(route, "router long, vec_id long, v binary"), "routed")
-    sizes = placed.groupBy("router").agg(F.count("*").alias("_n"))
-    salt = F.pmod(F.xxhash64("vec_id", "v"), F.ceil(F.col("_n") / GROUP_ROWS))
-    parts = placed.join(F.broadcast(sizes), "router").withColumn("salt", salt).drop("_n")  # a row per router
+    placed = materialise(vectors.select("vec_id", "v").mapInArrow(route, "router long, vec_id long, v binary"), "routed")
+    sizes = materialise(placed.groupBy("router").agg(F.ceil(F.count("*") / GROUP_ROWS).alias("groups")), "groups")  # a row per router
+    parts = placed.join(F.broadcast(sizes), "router").withColumn("group", F.pmod(F.xxhash64("vec_id", "v"), F.col("groups"))).drop("groups")
 
     def make(key, table):
-        ids = np.array(table.column("vec_id").to_pylist(), np.int64)
+        ids = table.column("vec_id").to_numpy()
         v = np.frombuffer(b"".join(table.column("v").to_pylist()), np.int64).reshape(-1, dims)
         router = key[0].as_py()
         pages = pages_of(ids, v, sent.value[router].astype(float))
         kinds = {"centre": pa.binary(), "radius": pa.float64(), "parent": pa.float64(), "ids": pa.binary(), "vectors": pa.binary(), "reach": pa.binary()}
-        return pa.table({"router": pa.array([router] * len(pages), pa.int64()), **{c: pa.array([p[c] for p in pages], t) for c, t in kinds.items()}})
+        own = [pa.array([key[i].as_py()] * len(pages), pa.int64()) for i in range(2)]
+        return pa.table({"router": own[0], "group": own[1], **{c: pa.array([p[c] for p in pages], t) for c, t in kinds.items()}})
+
+    pages = parts.groupBy("router", "group").applyInArrow(make, "router long, group long, centre binary, radius double, parent double, ids binary, vectors binary, reach binary")
+    pages = materialise(pages, "pages")
+    cover = np.full(len(routers), -np.inf)  # of routing objects without vectors
+    for r in pages.groupBy("router").agg(F.max(F.col("parent") + F.col("radius")).alias("c")).collect():  # at most ROUTERS rows
+        cover[r["router"]] = r["c"]
+    return routers, cover, pages, sizes
+
+
+def _visits(asking: DataFrame, routers: np.ndarray, cover: np.ndarray, first: bool, dims: int) -> DataFrame:
+    """(router, q, own, v, floor): the first visit of each query, or all others that its floor allows."""
+    import pyarrow as pa
+
+    sent = asking.sparkSession.sparkContext.broadcast((routers, cover))
+
+    def bound(batches):
+        objects, reach = sent.value
+        full = np.flatnonzero(np.isfinite(reach))
+        for batch in batches:
+            if not batch.num_rows or not len(full):
+                continue
+            v = np.frombuffer(b"".join(batch.column("v").to_pylist()), np.int64).reshape(-1, dims)
+            floor = batch.column("floor").to_numpy(zero_copy_only=False)
+            for i in range(0, len(v), 1024):
+                q = v[i : i + 1024].astype(float)
+                high = q @ objects[full].astype(float).T + np.sqrt((q**2).sum(axis=1))[:, None] * reach[full] + SLACK
+                best = high.argmax(axis=1)
+                if first:
+                    row, at = np.arange(len(q)), best
+                else:
+                    open_ = high >= floor[i : i + 1024, None]
+                    open_[np.arange(len(q)), best] = False
+                    row, at = np.nonzero(open_)
+                # row by row of the block, so that what is sent on at once stays small
+                for j in range(0, len(row), 8192):
+                    take = pa.array(row[j : j + 8192] + i)
+                    yield pa.RecordBatch.from_arrays([pa.array(full[at[j : j + 8192]], pa.int64()), *[batch.column(c).take(take) for c in ("q", "own", "v", "floor")]], names=["router", "q", "own", "v", "floor"])
+
+    return asking.select("q", "own", "v", "floor").mapInArrow(bound, "router long, q long, own long, v binary, floor double")
+
+
+def _searched(visits: DataFrame, routers: np.ndarray, pages: DataFrame, sizes: DataFrame, k: int, blocks: int, dims: int) -> DataFrame:
+    """(q, query_id, vec_id, score, computed): what the queries find in the groups that they visit."""
+    import pyarrow as pa
+
+    sent = visits.sparkSession.sparkContext.broadcast(routers)
 
-    pages = parts.groupBy("router", "salt").applyInArrow(make, "router long, centre binary, radius double, parent double, ids binary, vectors binary, reach binary")
-    return routers, materialise(pages, "pages")
+    def look(asked: pa.Table, held: pa.Table) -> pa.Table:
+        out: list[tuple] = []
+        done = 0
+        if len(asked) and len(held):
+            tree = Tree(sent.value, held.to_pylist())
+            v = np.frombuffer(b"".join(asked.column("v").to_pylist()), np.int64).reshape(-1, dims)
+            for j, (q, own, floor) in enumerate(zip(asked.column("q").to_pylist(), asked.column("own").to_pylist(), asked.column("floor").to_pylist(), strict=True)):
+                out += [(q, own, i, s, 0) for s, i in tree.search(v[j], own, k, floor)]
+            done = tree.computed
+            out.append((-1, -1, -1, 0, done))
+        return pa.table({n: pa.array([x[c] for x in out], pa.int64()) for c, n in enumerate(("q", "query_id", "vec_id", "score", "computed"))})
 
+    block = F.pmod(F.xxhash64("q"), F.lit(blocks)).alias("block")
+    asked = visits.join(F.broadcast(sizes), "router").select("router", F.explode(F.sequence(F.lit(0).cast("long"), F.col("groups") - 1)).alias("group"), block, "q", "own", "v", "floor")
+    held = pages.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    key = ["router", "group", "block"]
+    return asked.groupBy(*key).cogroup(held.groupBy(*key)).applyInArrow(look, "q long, query_id long, vec_id long, score long, computed long")
 
-def search(rows: DataFrame, queries: DataFrame, k: int = 5) -> DataFrame:
-    """query_id, rank, vec_id, score: for each (vec_id, v) of ``queries`` the k best of ``rows``."""
+
+def search(rows: DataFrame, queries: DataFrame, k: int = 5, tally: list[int] | None = None) -> DataFrame:
+    """query_id, rank, vec_id, score: for each (vec_id, v) of ``queries`` the k best of ``rows``.
+
+    ``tally`` gets the products computed and those that comparing all would take.
+    """
     import pyarrow as pa
 
     spark = rows.sparkSession
-    rows = materialise(rows, "vectors")
-    queries = materialise(queries, "queries")
+    n_all = rows.count() if tally is not None else 0
+    rows = materialise(possible(rows, k), "vectors")
+    queries = materialise(queries.select(F.monotonically_increasing_id().alias("q"), F.col("vec_id").alias("own"), "v"), "queries")
     dims = max(1, max((d.agg(F.max(F.size("v"))).first()[0] or 0) for d in (rows, queries)))
-    n = rows.count()
+    n, n_queries = rows.count(), queries.count()
     picked = rows.where(F.pmod(F.xxhash64("vec_id"), F.lit(1_000_000)) < min(1_000_000, SAMPLE * 900_000 // max(n, 1))) if n > SAMPLE else rows
     drawn = picked.orderBy("vec_id").limit(SAMPLE).collect()
-    sample, sample_ids = _matrix([r["v"] for r in drawn], dims), np.array([r["vec_id"] for r in drawn], np.int64)
-    routers, pages = build(rows, dims, sample)
-    n_queries = queries.count()
+    sample = _matrix([r["v"] for r in drawn], dims)
+    routers, cover, pages, sizes = build(rows, n, dims, sample) if n else (np.zeros((0, dims)), np.zeros(0), None, None)
+    step = max(1, -(-len(drawn) // FLOORS))
+    known = spark.sparkContext.broadcast((sample[::step], np.array([r["vec_id"] for r in drawn], np.int64)[::step]))
+
+    def start(batches):
+        points, ids = known.value
+        for batch in batches:
+            own, v = batch.column("own").to_numpy(), _matrix(batch.column("v").to_pylist(), dims)
+            floor = np.full(len(own), -np.inf)
+            if len(points) > k:
+                for i in range(0, len(own), 512):
+                    scores = (v[i : i + 512] @ points.T).astype(float)
+                    scores[own[i : i + 512, None] == ids[None, :]] = -np.inf
+                    floor[i : i + 512] = np.partition(scores, len(points) - k, axis=1)[:, len(points) - k]
+            yield pa.RecordBatch.from_arrays([batch.column("q"), batch.column("own"), pa.array([x.tobytes() for x in v], pa.binary()), pa.array(floor)], names=["q", "own", "v", "floor"])
+
+    asking = materialise(queries.mapInArrow(start, "q long, own long, v binary, floor double"), "asking")
+    if not n:
+        return asking.limit(0).select(F.col("own").alias("query_id"), F.lit(0).alias("rank"), F.col("own").alias("vec_id"), F.col("own").alias("score"))
     blocks = max(1, -(-n_queries // (QUERY_BLOCK * 3 // 4)))
-    found = []
-    for b in range(blocks):
-        block = queries.where(F.pmod(F.xxhash64("vec_id", "v"), F.lit(blocks)) == b).collect()  # about QUERY_BLOCK rows
-        ids, q = np.array([r["vec_id"] for r in block], np.int64), _matrix([r["v"] for r in block], dims)
-        floors = np.full(len(ids), -np.inf)
-        if len(sample) > k and len(ids):
-            scores = (q @ sample.T).astype(float)
-            scores[ids[:, None] == sample_ids[None, :]] = -np.inf
-            floors = np.partition(scores, len(sample) - k, axis=1)[:, len(sample) - k]
-        sent = spark.sparkContext.broadcast((routers, ids, q, floors))
-
-        def look(batches, sent=sent):
-            objects, own, vectors, least = sent.value
-            least = least.copy()
-            for batch in batches:
-                tree = Tree(objects, batch.to_pylist())
-                out = []
-                for j in range(len(own)):
-                    got = tree.search(vectors[j], int(own[j]), k, least[j])
-                    if len(got) == k:
-                        least[j] = max(least[j], got[-1][0])
-                    out += [(j, int(own[j]), i, s) for s, i in got]
-                yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], pa.int64()) for c in range(4)], names=["q", "query_id", "vec_id", "score"])
-
-        best = Window.partitionBy("q").orderBy(F.desc("score"), "vec_id")
-        part = pages.mapInArrow(look, "q long, query_id long, vec_id long, score long")
-        part = part.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).drop("q")
-        found.append(materialise(part, f"found{b}") if blocks > 1 else part)
-    out = found[0]
-    for part in found[1:]:
-        out = out.union(part)
-    return out.select("query_id", "rank", "vec_id", "score")
+    found = materialise(_searched(_visits(asking, routers, cover, True, dims), routers, pages, sizes, k, blocks, dims), "first")
+    # the k-th best product so far, where k were found
+    best = Window.partitionBy("q").orderBy(F.desc("score"), "vec_id")
+    top = lambda df: df.where("q >= 0").withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
+    kth = top(found).where(F.col("rank") == k).select(F.col("q").alias("_q"), F.col("score").cast("double").alias("kth"))
+    asking = materialise(asking.join(kth, asking["q"] == F.col("_q"), "left").withColumn("floor", F.greatest("floor", F.coalesce("kth", "floor"))).drop("_q", "kth"), "asking")
+    rest = materialise(_searched(_visits(asking, routers, cover, False, dims), routers, pages, sizes, k, blocks, dims), "rest")
+    both = found.union(rest)
+    if tally is not None:
+        tally += [both.agg(F.sum("computed")).first()[0] or 0, n_all * n_queries]
+    return top(both).select("query_id", "rank", "vec_id", "score")
 
 
 def op5(spark, sf_dir: str) -> DataFrame:
