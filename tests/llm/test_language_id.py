@@ -68,3 +68,55 @@ def test_edge_rows_and_held_out(spark):
     assert all(by[k][0][0] == ("en" if k % 2 else "de") for k in range(60))
     empty = lid.identify(docs.limit(0), vocab, *lid.fit(docs.limit(0), vocab))
     assert empty.count() == 0
+
+
+def plain_log(word, table, n_langs):
+    """Forward sum over segmentations, one piece and one language list at a time."""
+    longest = max(map(len, table))
+    alpha = [np.ones(n_langs)] + [np.zeros(n_langs) for _ in word]
+    for end in range(1, len(word) + 1):
+        for k in range(1, min(end, longest) + 1):
+            piece = word[end - k : end]
+            if piece in table:
+                alpha[end] = alpha[end] + alpha[end - k] * table[piece]
+            elif k == 1:
+                alpha[end] = alpha[end] + alpha[end - k] * lid.FLOOR
+    return np.log(alpha[-1])
+
+
+def test_query_against_plain_forward_sums(spark):
+    from vertexspark import _tokenizer_assets
+
+    sf = "/root/testdata/sf0.001"
+    vocab = lid.vocabulary(_tokenizer_assets.path("piece_bpe_32k.model"))
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    langs, p = lid.fit(docs.where(~lid.held_out(F.col("doc_id"))).select("doc_id", "lang", "text"), vocab)
+    table = {x: p[k] for k, x in enumerate(vocab)}
+    got = {r.doc_id: r for r in lid.op2(spark, sf).collect()}
+    rows = docs.orderBy("doc_id").limit(40).collect()
+    for r in rows:
+        words = [lid.MARK + w for w in (r.text or "").lower().split()]
+        if not words or not any(c.isalpha() for c in r.text):
+            assert got[r.doc_id].lang_pred == "und"
+            continue
+        if max(map(len, words)) > 100:
+            continue  # would underflow without scaling
+        total = sum(plain_log(w, table, len(langs)) for w in words)
+        assert got[r.doc_id].lang_pred == langs[int(total.argmax())]
+        assert abs(got[r.doc_id].score - 1 / np.exp(total - total.max()).sum()) < 1e-6
+
+
+def test_more_languages_than_are_taken_in_one_go(spark, monkeypatch):
+    rows = [(k, t, one) for k in range(40) for one, t in (("en", "the house of the river"), ("de", "der mann und das haus"), ("fr", "la maison de la ville"))]
+    docs = spark.createDataFrame([(k, t, one) for k, (_, t, one) in enumerate(rows)], "doc_id long, text string, lang string")
+    vocab = sorted({c for _, t, _ in rows for c in t if c != " "} | {"▁", "▁the", "▁der", "▁la", "au", "er"})
+    whole = lid.fit(docs, vocab)
+    monkeypatch.setattr(lid, "LANGUAGES", 2)
+    parts = lid.fit(docs, vocab)
+    assert whole[0] == parts[0] and np.allclose(whole[1], parts[1])
+    assert all(r.lang == r.lang_pred for r in lid.identify(docs, vocab, *parts).collect())
+
+
+def test_long_words_are_counted_in_parts():
+    parts = lid.train_words("ab " + "x" * 70)
+    assert parts[0] == "▁ab" and "".join(parts[1:]) == "▁" + "x" * 70 and max(map(len, parts)) == lid.TRAIN_WORD

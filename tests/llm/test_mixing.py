@@ -44,3 +44,20 @@ def test_repeat_takes_what_was_planned(spark):
     for r in mixing.repeat(docs, plan).collect():
         words[r.doc_id] = words.get(r.doc_id, 0) + len(r.text.split())
     assert all(words.get(r.doc_id, 0) == r.taken for r in plan.collect())
+
+
+def test_targets_by_rounds_are_those_of_the_driver(spark):
+    from pyspark.sql import functions as F
+
+    rows = [(f"s{k * 7919 % 301:03d}" if k % 50 else None, (k * k) % 97 + (5000 if k % 101 == 0 else 0)) for k in range(900)] + [("é", 3), ("\U0001f600", 4), ("z", 0)]
+    sized = spark.createDataFrame(rows, "source string, size long")
+    one = mixing.targets_of(sized, "source", "size", mixing.WEIGHTS, 3).orderBy(F.col("_src")).collect()
+    two = mixing.targets_of(sized, "source", "size", mixing.WEIGHTS, 3, on_driver=0).orderBy(F.col("_src")).collect()
+    assert one == two and any(r.target == 3 * r.source_size for r in one if r.source_size)
+    assert mixing.targets_of(sized.limit(0), "source", "size", mixing.WEIGHTS, 3, on_driver=-1).count() == 0
+
+
+def test_repeat_keeps_columns_of_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "a", "x y z", 4, 5), (2, None, None, 4, 5)], "doc_id long, source string, text string, _key int, _whole int")
+    got = mixing.repeat(docs, mixing.mix(docs)).collect()
+    assert {(r._key, r._whole) for r in got} == {(4, 5)}

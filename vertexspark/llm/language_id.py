@@ -26,16 +26,16 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from vertexspark.core.lineage import materialise
 from vertexspark.llm.common import annotate, bucket
 
 MAX_DOCS_PER_LANG = 1500  # bound of the labelled sample that the pieces are fitted on
-MAX_LANGUAGES = 1000
+LANGUAGES = 256  # fitted and scored in one go; more are taken in several
 ROUNDS = 3
-LONGEST = 16  # characters of a piece
-TRAIN_WORD = 32  # longer words carry no training counts
+TRAIN_WORD = 32  # longer words are counted in parts of so many characters
 FLOOR = 1e-9  # probability of a character that no piece covers
 SMOOTH = 0.05
-CACHE_WORDS = 400_000
+CACHE_WORDS = 200_000
 MARK = "▁"
 _LETTER = re.compile(r"[^\W\d_]")
 
@@ -46,7 +46,7 @@ def vocabulary(path: str) -> list[str]:
 
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
     found = {sp.id_to_piece(k).lower() for k in range(sp.get_piece_size()) if not (sp.is_control(k) or sp.is_unknown(k) or sp.is_byte(k))}
-    return sorted(x for x in found if len(x) <= LONGEST)
+    return sorted(found)
 
 
 class Lattice:
@@ -54,6 +54,7 @@ class Lattice:
 
     def __init__(self, pieces: Sequence[str]):
         self.none, self.floor = len(pieces), len(pieces) + 1
+        self.longest = max(map(len, pieces), default=1)
         # a character's own piece, and its class among the characters of longer pieces
         self.single = np.full(0x110000, self.floor, np.int32)
         long = [(k, p) for k, p in enumerate(pieces) if len(p) > 1]
@@ -91,11 +92,11 @@ class Lattice:
         """For words of n characters: the piece at [word, end - 1, length - 1]."""
         codes = np.array(words, dtype=f"<U{n}").view(np.uint32).reshape(len(words), n)
         kind = self.kind[codes]
-        out = np.full((len(words), n, min(n, LONGEST)), self.none, np.int32)
+        out = np.full((len(words), n, min(n, self.longest)), self.none, np.int32)
         out[:, :, 0] = self.single[codes]
         for begin in range(n):
             node = np.ones(len(words), np.int32)
-            for k in range(1, min(n - begin, LONGEST) + 1):
+            for k in range(1, min(n - begin, self.longest) + 1):
                 node = self.next[self.row[node], kind[:, begin + k - 1]]
                 if not node.any():
                     break
@@ -113,8 +114,8 @@ class Lattice:
         for end in range(1, n + 1):
             for k in range(1, min(end, top) + 1):
                 alpha[end] += alpha[end - k] * p[ids[:, end - 1, k - 1]]
-            if end % LONGEST == 0 and end < n:
-                low = max(0, end - LONGEST + 1)
+            if end % top == 0 and end < n:
+                low = max(0, end - top + 1)
                 s = alpha[low : end + 1].max(axis=0)
                 alpha[low : end + 1] /= s
                 logs += np.log(s)
@@ -135,7 +136,7 @@ class Lattice:
         for w in words:
             by_length[len(w)].append(w)
         for n, group in by_length.items():
-            step = max(1, 200_000 // (n * min(n, LONGEST)))
+            step = max(1, 200_000 // (n * min(n, self.longest)))
             for i in range(0, len(group), step):
                 part = group[i : i + step]
                 alpha, logs = self.forward(self.ids(part, n), p)
@@ -149,7 +150,7 @@ class Lattice:
         for w in counts:
             by_length[len(w)].append(w)
         for n, group in by_length.items():
-            step = max(1, 200_000 // (n * min(n, LONGEST)))
+            step = max(1, 200_000 // (n * min(n, self.longest)))
             for i in range(0, len(group), step):
                 part = group[i : i + step]
                 ids = self.ids(part, n)
@@ -178,19 +179,32 @@ def marked(text: str) -> list[str]:
     return [MARK + w for w in text.lower().split()]
 
 
+def train_words(text: str) -> list[str]:
+    """The marked words, long ones in parts."""
+    return [w[k : k + TRAIN_WORD] for w in marked(text) for k in range(0, len(w), TRAIN_WORD)]
+
+
 def fit(docs: DataFrame, vocab: Sequence[str], lang: str = "lang", text: str = "text", key: str = "doc_id", per_lang: int = MAX_DOCS_PER_LANG, rounds: int = ROUNDS) -> tuple[list[str], np.ndarray]:
     """Languages and piece probabilities from labelled rows, at most about ``per_lang`` a language.
 
-    Word counts stay distributed; the driver gets sums by piece and language only.
+    Word counts stay distributed; the driver gets sums by piece and language only.  A language's
+    probabilities depend on its own rows alone, so many languages are fitted some at a time.
     """
-    spark = docs.sparkSession
     docs = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
-    sizes = {r[0]: r[1] for r in docs.groupBy(lang).count().limit(MAX_LANGUAGES + 1).collect()}
-    if len(sizes) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
+    sizes = {r[0]: r[1] for r in docs.groupBy(lang).count().toLocalIterator()}  # the languages of the model
     langs = sorted(sizes)
     if not langs:
         return [], np.zeros((len(vocab) + 2, 0))
+    parts = []
+    for i in range(0, len(langs), LANGUAGES):
+        some = langs[i : i + LANGUAGES]
+        own = docs if len(langs) <= LANGUAGES else docs.where(F.col(lang).isin(some))
+        parts.append(_fitted(own, vocab, some, sizes, lang, text, key, per_lang, rounds))
+    return langs, Lattice(vocab).padded(np.hstack(parts))
+
+
+def _fitted(docs: DataFrame, vocab: Sequence[str], langs: list[str], sizes: dict[str, int], lang: str, text: str, key: str, per_lang: int, rounds: int) -> np.ndarray:
+    spark = docs.sparkSession
     share = F.create_map(*[F.lit(x) for k in langs for x in (k, min(1_000_000, per_lang * 1_000_000 // sizes[k]))])
     sample = docs.where(F.pmod(F.xxhash64(F.col(key).cast("string"), F.lit("langs")), F.lit(1_000_000)) < share[F.col(lang)]).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
 
@@ -200,50 +214,49 @@ def fit(docs: DataFrame, vocab: Sequence[str], lang: str = "lang", text: str = "
         for f in frames:
             seen = Counter()
             for one, body in zip(f["lang"], f["text"], strict=True):
-                seen.update((one, w) for w in marked(body) if len(w) <= TRAIN_WORD)
+                seen.update((one, w) for w in train_words(body))
             yield pd.DataFrame([(a, b, n) for (a, b), n in seen.items()], columns=["lang", "word", "n"])
 
-    totals = sample.mapInPandas(count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).repartition("word").persist()
+    totals = sample.mapInPandas(count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).repartition("word")
+    totals = materialise(totals, "words")
     place = {k: i for i, k in enumerate(langs)}
     p = np.full((len(vocab), len(langs)), 1 / len(vocab))
     sent = spark.sparkContext.broadcast(list(vocab))  # the vocabulary is fixed
-    try:
-        for _ in range(rounds):
-            now = spark.sparkContext.broadcast(p)
-
-            def expect(frames, now=now):
-                import pandas as pd
-
-                grid = Lattice.of(sent.value)
-                q = grid.padded(now.value)
-                got = np.zeros_like(q)
-                for f in frames:
-                    counts: dict[str, np.ndarray] = {}
-                    for one, w, n in zip(f["lang"], f["word"], f["n"], strict=True):
-                        counts.setdefault(w, np.zeros(q.shape[1]))[place[one]] += n
-                    got += grid.expected(counts, q)
-                at, to = np.nonzero(got[:-2] > 1e-9)
-                yield pd.DataFrame({"piece": at, "lang": to, "n": got[at, to]})
-
-            sums = totals.mapInPandas(expect, "piece long, lang long, n double").groupBy("piece", "lang").agg(F.sum("n")).collect()
-            p = np.full((len(vocab), len(langs)), SMOOTH)
-            for piece, one, n in sums:
-                p[piece, one] += n
-            p /= p.sum(axis=0)
-    finally:
-        totals.unpersist()
-    return langs, Lattice(vocab).padded(p)
+    for _ in range(rounds):
+        now = spark.sparkContext.broadcast(p)
+
+        def expect(frames, now=now):
+            import pandas as pd
+
+            grid = Lattice.of(sent.value)
+            q = grid.padded(now.value)
+            got = np.zeros_like(q)
+            for f in frames:
+                counts: dict[str, np.ndarray] = {}
+                for one, w, n in zip(f["lang"], f["word"], f["n"], strict=True):
+                    counts.setdefault(w, np.zeros(q.shape[1]))[place[one]] += n
+                got += grid.expected(counts, q)
+            at, to = np.nonzero(got[:-2] > 1e-9)
+            yield pd.DataFrame({"piece": at, "lang": to, "n": got[at, to]})
+
+        sums = totals.mapInPandas(expect, "piece long, lang long, n double").groupBy("piece", "lang").agg(F.sum("n")).collect()
+        p = np.full((len(vocab), len(langs)), SMOOTH)
+        for piece, one, n in sums:
+            p[piece, one] += n
+        p /= p.sum(axis=0)
+    return p.astype(np.float64)
 
 
 def identify(docs: DataFrame, vocab: Sequence[str], langs: list[str], p: np.ndarray, text: str = "text") -> DataFrame:
     """``docs`` with lang_pred and score, the posterior of that language under equal priors."""
-    sent = docs.sparkSession.sparkContext.broadcast((list(vocab), p))  # vocabulary x languages
+    spark = docs.sparkSession
+    cuts = [(langs[i : i + LANGUAGES], spark.sparkContext.broadcast(p[:, i : i + LANGUAGES])) for i in range(0, max(1, len(langs)), LANGUAGES)]  # vocabulary x languages
+    words_sent = spark.sparkContext.broadcast(list(vocab))
 
     def start():
-        pieces, q = sent.value
-        grid = Lattice.of(pieces)
+        grid = Lattice.of(words_sent.value)
         rows: dict[str, int] = {}
-        table = np.zeros((0, q.shape[1]))
+        table = np.zeros((0, sum(len(x) for x, _ in cuts)), np.float64)
 
         def tell(values: list) -> list:
             nonlocal table
@@ -252,15 +265,18 @@ def identify(docs: DataFrame, vocab: Sequence[str], langs: list[str], p: np.ndar
             if len(rows) > CACHE_WORDS:
                 rows.clear()
                 table = table[:0]
-            new = list({w for part in parts for w in part if w not in rows}) if q.shape[1] else []
+            new = list({w for part in parts for w in part if w not in rows}) if langs else []
             if new:
-                got = grid.log_probabilities([MARK + w for w in new], q)
+                found = []
+                for _, q in cuts:
+                    got = grid.log_probabilities([MARK + w for w in new], q.value)
+                    found.append(np.array([got[MARK + w] for w in new]))
                 base = len(rows)
                 rows.update((w, base + k) for k, w in enumerate(new))
-                table = np.vstack([table, np.array([got[MARK + w] for w in new])])
+                table = np.vstack([table, np.hstack(found)])
             best, score = [], []
             for body, part in zip(texts, parts, strict=True):
-                if not q.shape[1] or not part or not _LETTER.search(body):
+                if not langs or not part or not _LETTER.search(body):
                     best.append("und")
                     score.append(0.0)
                     continue

@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from vertexspark.core.lineage import materialise
+from vertexspark.core.order import numbered_in_order
 from vertexspark.llm.common import fresh, word_count, words
 
 WEIGHTS = (5, 2, 1)
@@ -34,7 +35,7 @@ MAX_EPOCHS = 3
 SEED = 20
 BITS, LEVELS = 10, 2  # hash bits that each narrowing of a source's prefix uses
 BROADCAST_SOURCES = 20_000  # rows by source are sent to all workers up to this number
-MAX_SOURCES = 1_000_000  # sources are named on the driver; more of them is an error, not a cut
+DRIVER_SOURCES = 100_000  # up to so many sources are filled on the driver, more of them by rounds over a table
 
 
 def water_fill(sizes: Sequence[int], weights: Sequence[int], max_epochs: int = MAX_EPOCHS) -> list[float]:
@@ -58,22 +59,46 @@ def seeded(key: Column, seed: int) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 15), 16, 10).cast("long")
 
 
-def targets_of(sized: DataFrame, source: str, size: str, weights: Sequence[int], max_epochs: int) -> DataFrame:
+_GOALS = T.StructType([T.StructField("_src", T.StringType()), T.StructField("source_size", T.LongType()), T.StructField("target", T.DoubleType()), T.StructField("whole", T.LongType()), T.StructField("part", T.LongType())])
+
+
+def targets_of(sized: DataFrame, source: str, size: str, weights: Sequence[int], max_epochs: int, on_driver: int = DRIVER_SOURCES) -> DataFrame:
     """One row per source: its size, target, whole repetitions and words of the fraction."""
     spark = sized.sparkSession
-    found = sized.groupBy(source).agg(F.sum(size)).limit(MAX_SOURCES + 1).collect()
-    if len(found) > MAX_SOURCES:
-        raise ValueError(f"more than {MAX_SOURCES} sources")
-    found = sorted(found, key=lambda r: (r[0] is None, (r[0] or "").encode("utf-32-be")))
-    sizes = [int(r[1] or 0) for r in found]
+    totals = materialise(sized.groupBy(F.col(source).alias("_src")).agg(F.coalesce(F.sum(size), F.lit(0)).alias("source_size")), "sources")
+    if totals.count() > on_driver:
+        return _targets_by_rounds(totals, weights, max_epochs)
+    found = sorted(totals.collect(), key=lambda r: (r[0] is None, (r[0] or "").encode("utf-32-be")))
+    sizes = [int(r[1]) for r in found]
     goals = water_fill(sizes, [weights[k % len(weights)] for k in range(len(found))], max_epochs)
     rows = []
     for r, s, g in zip(found, sizes, goals, strict=True):
         whole = int(g // s) if s else 0
         part = round(g - whole * s)
         rows.append((r[0], s, g, whole + (0 < s == part), part if part < s else 0))
-    schema = T.StructType([T.StructField("_src", T.StringType()), T.StructField("source_size", T.LongType()), T.StructField("target", T.DoubleType()), T.StructField("whole", T.LongType()), T.StructField("part", T.LongType())])
-    return spark.createDataFrame(rows, schema)
+    return spark.createDataFrame(rows, _GOALS)
+
+
+def _targets_by_rounds(totals: DataFrame, weights: Sequence[int], max_epochs: int) -> DataFrame:
+    """The same for any number of sources: what is clamped is taken out until nothing more is, a sum a round."""
+    placed = numbered_in_order(totals, F.col("_src").isNull(), F.col("_src"))
+    listed = F.array(*[F.lit(w) for w in weights])
+    own = placed.withColumn("w", F.element_at(listed, (F.pmod("place", F.lit(len(weights))) + 1).cast("int")).cast("long")).drop("place")
+    own = materialise(own.withColumn("cap", F.lit(max_epochs) * F.col("source_size")), "weighed")
+    total = own.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.coalesce(F.sum("w"), F.lit(0))).first()
+    big = lambda c: c.cast("decimal(19,0)")
+    budget, weight, clamped = total[0], total[1], -1
+    while True:
+        over = big(F.lit(budget)) * big(F.col("w")) >= big(F.col("cap")) * big(F.lit(weight))
+        taken, lost, n = own.where(over).agg(F.coalesce(F.sum("cap"), F.lit(0)), F.coalesce(F.sum("w"), F.lit(0)), F.count("*")).first()
+        if n == clamped or n == 0:
+            break
+        clamped, budget, weight = n, total[0] - taken, total[1] - lost
+    target = F.when(over, F.col("cap").cast("double")).otherwise(F.lit(budget) * F.col("w") / F.lit(max(weight, 1)))
+    goals = own.withColumn("target", target).withColumn("_whole", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0))
+    goals = goals.withColumn("_part", F.bround(F.col("target") - F.col("_whole") * F.col("source_size")).cast("long"))
+    full = (F.col("source_size") > 0) & (F.col("_part") == F.col("source_size"))
+    return goals.select("_src", "source_size", "target", (F.col("_whole") + full.cast("long")).alias("whole"), F.when(F.col("_part") < F.col("source_size"), F.col("_part")).otherwise(0).cast("long").alias("part"))
 
 
 def _slot(level: int) -> Column:
@@ -118,10 +143,9 @@ def repeat(docs: DataFrame, plan: DataFrame, key: str = "doc_id", text: str = "t
 
     ``plan`` is what :func:`mix` returns for rows of distinct keys.
     """
-    n, cut = fresh(docs, "whole"), fresh(docs, "extra")
-    size = fresh(docs, "size")
-    again = plan.select(F.col(key).alias("_key"), F.col("whole").alias(n), F.col("extra").alias(cut), F.col("size").alias(size))
-    both = docs.join(again, docs[key].eqNullSafe(F.col("_key"))).drop("_key")
+    n, cut, size, k = (fresh(docs, x) for x in ("whole", "extra", "size", "key"))
+    again = plan.select(F.col(key).alias(k), F.col("whole").alias(n), F.col("extra").alias(cut), F.col("size").alias(size))
+    both = docs.join(again, docs[key].eqNullSafe(F.col(k))).drop(k)
     whole = F.array_repeat(F.lit(None).cast("long"), (F.col(n) + (F.col(cut) == F.col(size)).cast("long")).cast("int"))
     part = F.when((F.col(cut) > 0) & (F.col(cut) < F.col(size)), F.array(F.col(cut))).otherwise(F.array().cast("array<bigint>"))
     out = both.withColumn(cut, F.explode(F.concat(whole, part)))
