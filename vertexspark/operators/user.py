@@ -48,7 +48,7 @@ def custom_combine(messages: DataFrame, combine: Callable[[int, int], int]) -> D
 
 
 def register(spark: SparkSession) -> None:
-    """SQL table function vs_neighbors(id, text of neighbours)."""
+    """SQL table functions vs_neighbors(id, text of neighbours) and vs_recursive(from, to, scale, seed)."""
     from pyspark.sql.functions import udtf
 
     @udtf(returnType="id: bigint, neighbor: bigint")
@@ -58,3 +58,21 @@ def register(spark: SparkSession) -> None:
                 yield id, int(n)
 
     spark.udtf.register("vs_neighbors", Neighbors)
+
+    @udtf(returnType="src: bigint, dst: bigint")
+    class Recursive:
+        """Draws of a recursive power-law graph, numbers ``lo`` to ``hi`` of them."""
+
+        def eval(self, lo: int, hi: int, scale: int, seed: int):
+            from vertexspark.functions.mixer import mix_int
+            from vertexspark.sources.generators import quadrants
+
+            x, y, z = quadrants()
+            for k in range(lo, hi):
+                a = b = 0
+                for level in range(scale):
+                    d = mix_int(k, seed * 100 + level)
+                    a, b = 2 * a + (d >= y), 2 * b + (x <= d < y or d >= z)
+                yield a * 16 + 4, b * 16 + 4
+
+    spark.udtf.register("vs_recursive", Recursive)

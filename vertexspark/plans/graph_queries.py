@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from vertexspark.algo import coloring, diameter, forest, matching, ranking, traversal
 from vertexspark.algo.star_components import star_components
 from vertexspark.core import placement, superstep
+from vertexspark.core.order import numbered_in_order
 from vertexspark.core.superstep import Mirror
 from vertexspark.functions.mixer import mix, mix_sql
 from vertexspark.measure import messages, theory
@@ -675,10 +676,8 @@ def _mutated(spark, sf, **kw):
 
 @query("mutate_add_edges", _T + ", n AS (SELECT id AS src, lead(id, 5) OVER (ORDER BY id) AS dst FROM v) SELECT DISTINCT src, dst FROM (SELECT * FROM a UNION ALL SELECT * FROM n WHERE dst IS NOT NULL)")
 def mutate_add_edges(spark, sf):
-    from pyspark.sql import Window
-
-    v = graph("g_threads", spark, sf).vertices
-    new = v.select(F.col("id").alias("src"), F.lead("id", 5).over(Window.orderBy("id")).alias("dst")).where("dst IS NOT NULL")
+    v = numbered_in_order(graph("g_threads", spark, sf).vertices, F.col("id"))
+    new = v.select(F.col("id").alias("src"), (F.col("place") + 5).alias("place")).join(v.withColumnRenamed("id", "dst"), "place").select("src", "dst")
     return _mutated(spark, sf, add_e=new).arcs
 
 

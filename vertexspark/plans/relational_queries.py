@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from vertexspark.core.order import numbered_in_order
 from vertexspark.plans.registry import query, views
 
 
@@ -107,7 +108,16 @@ def surface(name: str, tables: tuple[str, ...], spark_sql: str, sql: str | None
 surface("msg_distinct", ("lineitem",), "SELECT count(DISTINCT l_suppkey % 15, l_partkey) AS n FROM lineitem", "SELECT count(DISTINCT (l_suppkey % 15, l_partkey)) AS n FROM lineitem")
 surface("topk_per_class", ("part",), "SELECT p_type, p_partkey FROM (SELECT p_type, p_partkey, row_number() OVER (PARTITION BY p_type ORDER BY p_retailprice DESC, p_partkey) AS r FROM part) t WHERE r <= 2")
 surface("running_msgs", ("events",), "SELECT day, n, sum(n) OVER (ORDER BY day ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS total FROM (SELECT CAST(ts AS DATE) AS day, count(*) AS n FROM events GROUP BY CAST(ts AS DATE)) t", "SELECT day, n, (sum(n) OVER (ORDER BY day ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))::BIGINT AS total FROM (SELECT CAST(ts AS DATE) AS day, count(*) AS n FROM events GROUP BY CAST(ts AS DATE)) t")
-surface("degree_deciles", ("orders",), "SELECT tile, count(*) AS n, min(d) AS least, max(d) AS most FROM (SELECT d, ntile(10) OVER (ORDER BY d, o_custkey) AS tile FROM (SELECT o_custkey, count(*) AS d FROM orders GROUP BY o_custkey) a) b GROUP BY tile", "SELECT tile::INTEGER AS tile, count(*) AS n, min(d) AS least, max(d) AS most FROM (SELECT d, ntile(10) OVER (ORDER BY d, o_custkey) AS tile FROM (SELECT o_custkey, count(*) AS d FROM orders GROUP BY o_custkey) a) b GROUP BY tile")
+@query("degree_deciles", "SELECT tile::INTEGER AS tile, count(*) AS n, min(d) AS least, max(d) AS most FROM (SELECT d, ntile(10) OVER (ORDER BY d, o_custkey) AS tile FROM (SELECT o_custkey, count(*) AS d FROM orders GROUP BY o_custkey) a) b GROUP BY tile")
+def degree_deciles(spark, sf):
+    deg = numbered_in_order(_t(spark, sf, "orders").groupBy("o_custkey").agg(F.count("*").alias("d")), F.col("d"), F.col("o_custkey"))
+    n = deg.agg(F.count("*").alias("n"))
+    q, r, at = F.expr("n div 10"), F.expr("n % 10"), F.col("place")
+    long = r * (q + 1)  # places in the tiles that have one row more
+    tile = F.when(at < long, F.floor(at / (q + 1))).otherwise(r + F.floor((at - long) / F.greatest(q, F.lit(1)))) + 1
+    return deg.join(F.broadcast(n), F.lit(True)).groupBy(tile.cast("int").alias("tile")).agg(F.count("*").alias("n"), F.min("d").alias("least"), F.max("d").alias("most"))
+
+
 surface("arcs_union", ("customer", "supplier"), "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier")
 surface("arcs_intersect", ("customer", "supplier"), "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier")
 surface("arcs_except", ("orders", "lineitem"), "SELECT o_orderkey AS k FROM orders EXCEPT SELECT l_orderkey FROM lineitem")

@@ -4,11 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from vertexspark.core.lineage import scratch_path
+from vertexspark.algo import ranking, traversal
+from vertexspark.core import blocks
+from vertexspark.core.lineage import materialise, scratch_path
+from vertexspark.model.graph import Graph
 from vertexspark.operators import user
-from vertexspark.plans.graph_queries import cc_sql, graph, with_arcs
+from vertexspark.plans.graph_queries import cc_sql, checks, dist_sql, graph, with_arcs, zero
 from vertexspark.plans.registry import query
-from vertexspark.sources import adjacency
+from vertexspark.sources import adjacency, generators
 from vertexspark.sources.fixtures import SQL as ARCS
 from vertexspark.streaming import edges
 
@@ -80,3 +83,68 @@ def udtf_neighbors(spark, sf):
     packed = graph("g_threads", spark, sf).arcs.groupBy("src").agg(F.concat_ws(" ", F.collect_list(F.col("dst").cast("string"))).alias("nbrs"))
     packed.createOrReplaceTempView("_packed")
     return spark.sql("SELECT t.id, t.neighbor FROM _packed p, LATERAL vs_neighbors(p.src, p.nbrs) t")
+
+
+@query("udtf_rmat", generators.recursive_sql(8, 6))
+def udtf_rmat(spark, sf):
+    """The recursive generator as an SQL table function over ranges of draws."""
+    user.register(spark)
+    spark.range(6).select((F.col("id") * 256).alias("lo"), (F.col("id") * 256 + 256).alias("hi")).createOrReplaceTempView("_ranges")
+    return spark.sql("SELECT DISTINCT t.src, t.dst FROM _ranges r, LATERAL vs_recursive(r.lo, r.hi, 8, 1) t WHERE t.src <> t.dst")
+
+
+@query("datasource_adjacency", f"SELECT src, dst FROM ({ARCS['g_lattice']})")
+def datasource_adjacency(spark, sf):
+    path = scratch_path(spark, "lists")
+    adjacency.write_text(graph("g_lattice", spark, sf).arcs, path)
+    spark.dataSource.register(adjacency.AdjacencySource)
+    return spark.read.format("adjacency").load(path)
+
+
+@query("source_orc_json", f"SELECT kind, src, dst FROM ({ARCS['g_threads']}), (SELECT unnest(['orc', 'json']) AS kind)")
+def source_orc_json(spark, sf):
+    arcs, out = graph("g_threads", spark, sf).arcs, None
+    for kind in ("orc", "json"):
+        path = scratch_path(spark, kind)
+        arcs.write.format(kind).save(path)
+        one = adjacency.read_edges(spark, path, kind).select(F.lit(kind).alias("kind"), "src", "dst")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("stream_late", "SELECT event_id FROM events WHERE event_id % 2 = 0 OR epoch_ms(ts) > (SELECT max(epoch_ms(ts)) FROM events WHERE event_id % 2 = 0) - 600000")
+def stream_late(spark, sf):
+    return edges.late_rows(spark, sf)
+
+
+@query("stream_rank_delta", zero(["differ", "missing"]))
+def stream_rank_delta(spark, sf):
+    """Ranks kept up with a stream of arcs are those of the whole graph, within the tolerance."""
+    g = graph("g_basket", spark, sf)
+    path = scratch_path(spark, "arcs")
+    g.arcs.select("src", "dst").repartition(3, "src").write.parquet(path)
+    warm = materialise(edges.ranks(spark, spark.readStream.schema("src long, dst long").option("maxFilesPerTrigger", 1).parquet(path)), "warm")
+    cold = ranking.pagerank(Graph(g.arcs.select("src", "dst"), directed=True), 40).state.select("id", F.col("rank").alias("r"))
+    off = warm.join(cold, "id").where(F.abs(F.col("rank") - F.col("r")) > 0.02 * F.greatest("r", F.lit(1.0)))
+    return checks(spark, {"differ": off, "missing": cold.join(warm, "id", "leftanti")})
+
+
+@query("block_sssp", dist_sql("g_supply", "min(id)", "a.w") + " SELECT id, dist FROM c")
+def block_sssp(spark, sf):
+    g = graph("g_supply", spark, sf).settled()
+    got = blocks.sssp(g, g.vertices.agg(F.min("id")).first()[0], blocks=8).state
+    return got.where("value IS NOT NULL").select("id", F.col("value").alias("dist"))
+
+
+@query("block_hashmin", cc_sql("g_lattice") + " SELECT id, cc FROM c")
+def block_hashmin(spark, sf):
+    return blocks.components(graph("g_lattice", spark, sf), blocks=8).state.select("id", F.col("value").alias("cc"))
+
+
+@query("block_rounds", zero(["not_fewer"]))
+def block_rounds(spark, sf):
+    """On a long path blocks need fewer rounds than vertices need steps."""
+    g = graph("g_trail", spark, sf).settled()
+    source = g.vertices.agg(F.min("id")).first()[0]
+    steps = len(traversal.bfs(g, source).log)
+    return checks(spark, {"not_fewer": len(blocks.sssp(g, source, blocks=8).log) >= steps})

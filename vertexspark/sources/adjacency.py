@@ -53,3 +53,60 @@ class _RingReader(DataSourceReader):
         lo, hi = partition.value
         for k in range(lo, hi):
             yield (k, (k + 1) % self.n)
+
+
+class AdjacencySource(DataSource):
+    """``format("adjacency").load(path)``: files of lines "vertex, tab, neighbours between blanks", one file a partition.
+
+    The path is opened through Arrow's file systems, so it may lie in any store that these know.
+    """
+
+    @classmethod
+    def name(cls) -> str:
+        return "adjacency"
+
+    def schema(self) -> str:
+        return SCHEMA
+
+    def reader(self, schema) -> DataSourceReader:
+        return _AdjacencyReader(self.options["path"])
+
+
+class _AdjacencyReader(DataSourceReader):
+    def __init__(self, path: str):
+        self.path = path
+
+    @staticmethod
+    def _at(path: str):
+        from pyarrow import fs
+
+        return fs.FileSystem.from_uri(path) if ":" in path else (fs.LocalFileSystem(), path)
+
+    def partitions(self):
+        from pyarrow import fs
+
+        store, at = self._at(self.path.replace("file:///", "/") if self.path.startswith("file:///") else self.path)
+        files = store.get_file_info(fs.FileSelector(at, recursive=True)) if store.get_file_info(at).type == fs.FileType.Directory else [store.get_file_info(at)]
+        return [InputPartition(f.path) for f in files if f.type == fs.FileType.File and not f.base_name.startswith(("_", "."))]
+
+    def read(self, partition):
+        import pyarrow as pa
+        from pyarrow import fs
+
+        local = self.path.startswith(("/", "file:"))
+        store = fs.LocalFileSystem() if local else self._at(self.path)[0]
+        with store.open_input_stream(partition.value) as raw:
+            src, dst, rest = [], [], b""
+            while True:
+                block = raw.read(1 << 20)
+                *lines, rest = (rest + block).split(b"\n") if block else [rest, b""]
+                for line in lines:
+                    head, _, tail = line.partition(b"\t")
+                    own = [int(x) for x in tail.split()]
+                    src += [int(head)] * len(own) if own else []
+                    dst += own
+                if src:
+                    yield pa.RecordBatch.from_arrays([pa.array(src, pa.int64()), pa.array(dst, pa.int64())], names=["src", "dst"])
+                    src, dst = [], []
+                if not block:
+                    return

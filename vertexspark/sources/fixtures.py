@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from vertexspark.core.order import numbered_in_order
 from vertexspark.model.graph import Graph, flip, symmetrise, text_id, tidy, vid
 
 CENTS = "CAST(round({c} * 100) AS BIGINT)"
@@ -76,9 +77,9 @@ def trail(spark: SparkSession, sf: str) -> Graph:
     e = table(spark, sf, "events").select("event_id", "ts", "user_id")
     nxt = F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
     steps = e.select("event_id", nxt.alias("next")).where("next IS NOT NULL")
-    # one row per user: a chain over a small aggregate
-    first = e.groupBy("user_id").agg(F.min("event_id").alias("event_id"))
-    rungs = first.select("event_id", F.lead("event_id").over(Window.orderBy("user_id")).alias("next")).where("next IS NOT NULL")
+    first = numbered_in_order(e.groupBy("user_id").agg(F.min("event_id").alias("event_id")), F.col("user_id"))
+    after = first.select(F.col("event_id").alias("next"), (F.col("place") - 1).alias("place"))
+    rungs = first.join(after, "place").select("event_id", "next")
     rows = steps.union(rungs)
     return _both(rows.select(vid("event_id", "event").alias("src"), vid("next", "event").alias("dst")))
 

@@ -22,14 +22,14 @@ def random_sql(n: int, degree: int, seed: int = 1) -> str:
     return f"SELECT DISTINCT src, dst FROM (SELECT {mix_sql('k * 2', str(seed))} % {n} * 16 + 4 AS src, {mix_sql('k * 2 + 1', str(seed))} % {n} * 16 + 4 AS dst FROM (SELECT unnest(range({n * degree}))::BIGINT AS k)) WHERE src <> dst"
 
 
-def _cuts() -> tuple[int, int, int]:
+def quadrants() -> tuple[int, int, int]:
     a, b, c, _ = QUADRANTS
     return int(a * P), int((a + b) * P), int((a + b + c) * P)
 
 
 def recursive_graph(spark: SparkSession, scale: int, degree: int, seed: int = 1) -> Graph:
     """2**scale vertices; each bit of both ends comes from one draw over four quadrants."""
-    x, y, z = _cuts()
+    x, y, z = quadrants()
     # a list of draws keeps the plan small whatever the scale
     draws = F.transform(F.sequence(F.lit(0).cast("long"), F.lit(scale - 1).cast("long")), lambda level: mix(F.col("id"), level + F.lit(seed * 100)))
     bits = lambda one: F.aggregate(draws, F.lit(0).cast("long"), lambda a, d: a * 2 + one(d).cast("long"))
@@ -39,7 +39,7 @@ def recursive_graph(spark: SparkSession, scale: int, degree: int, seed: int = 1)
 
 
 def recursive_sql(scale: int, degree: int, seed: int = 1) -> str:
-    x, y, z = _cuts()
+    x, y, z = quadrants()
     draws = ", ".join(f"{mix_sql('k', str(seed * 100 + level))} AS d{level}" for level in range(scale))
     src, dst = "0", "0"
     for level in range(scale):
