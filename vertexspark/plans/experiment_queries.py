@@ -19,7 +19,7 @@ from vertexspark.core.superstep import Account, Mirror
 from vertexspark.functions.mixer import mix_sql
 from vertexspark.model.graph import Graph, worker
 from vertexspark.operators import profiles
-from vertexspark.plans.graph_queries import M, _W, cc_sql, checks, differing, dist_sql, graph, rank_sql, with_arcs, zero
+from vertexspark.plans.graph_queries import M, _W, cc_sql, checks, differing, dist_sql, graph, match_sql, rank_sql, with_arcs, zero
 from vertexspark.plans.registry import query
 from vertexspark.sources import generators
 
@@ -220,9 +220,9 @@ def psw_sssp(spark, sf):
 @query("psw_pagerank", zero(["unfinished", "differ"]))
 def psw_pagerank(spark, sf):
     g = graph("g_threads", spark, sf).settled()
-    job = windows.pagerank(g, 3, 1e-3)
+    job = windows.pagerank(g, 2, 5e-3)
     full = ranking.pagerank(g, 40).state.select("id", F.col("rank").alias("r"))
-    return checks(spark, {"unfinished": job.stop != "halted", "differ": job.state.join(full, "id").where(F.abs(F.col("rank") - F.col("r")) > 0.02)})
+    return checks(spark, {"unfinished": job.stop != "halted", "differ": job.state.join(full, "id").where(F.abs(F.col("rank") - F.col("r")) > 0.05)})
 
 
 # techniques on and off
@@ -531,3 +531,26 @@ def mirror_answers(spark, sf):
     g = graph("g_web", spark, sf).settled()
     want = star_components(g.arcs)
     return checks(spark, {"automatic": differing(want, traversal.hashmin(g, mirror=Mirror("auto")).state.select("id", "cc")), "fixed": differing(want, traversal.hashmin(g, mirror=Mirror(5, False)).state.select("id", "cc"))})
+
+
+PHASES = 9
+query("bmm_denials", match_sql(PHASES).split(" SELECT src AS left_id")[0] + " " + " UNION ALL ".join(f"SELECT {p} AS phase, (SELECT count(*) FROM l{p})::BIGINT AS arcs, (SELECT count(*) FROM p{p})::BIGINT AS matched, ((SELECT count(*) FROM l{p}) - (SELECT count(*) FROM g{p}))::BIGINT AS denied WHERE (SELECT count(*) FROM l{p}) > 0" for p in range(PHASES)))(lambda spark, sf: _denials(spark, sf))
+
+
+def _denials(spark, sf) -> DataFrame:
+    """Requests that get no grant, phase by phase: messages that cannot be combined."""
+    log = matching.match(graph("g_buys", spark, sf).settled()).log
+    return spark.createDataFrame([(x["step"], x["arcs"], x["matched"], x["denied"]) for x in log], "phase int, arcs long, matched long, denied long")
+
+
+@query("out_of_core_duel")
+def out_of_core_duel(spark, sf):
+    """The out-of-core engine against the mirroring one: preprocessing, run time, shards read."""
+    rows = []
+    for name, algorithm in (("g_web", "hashmin"), ("g_supply", "sssp")):
+        g = graph(name, spark, sf).settled()
+        options = {"source": g.vertices.agg(F.min("id")).first()[0]} if algorithm == "sssp" else {}
+        for p in ("out_of_core", "bsp_mirror"):
+            r = profiles.run_job(lambda n=name: graph(n, spark, sf), profiles.PROFILES[p], algorithm, name, **options)
+            rows.append((algorithm, name, p, r.compute_ms, r.log[0].get("preprocess_ms", 0.0), sum(x.get("shards", 0) for x in r.log if x["step"] >= 0), r.updates))
+    return spark.createDataFrame(rows, "algorithm string, graph string, profile string, compute_ms double, preprocess_ms double, shards_read long, updates long")

@@ -13,6 +13,8 @@ from vertexspark.core.superstep import Mirror
 from vertexspark.functions.mixer import mix, mix_sql
 from vertexspark.measure import messages, theory
 from vertexspark.model.graph import Graph, collisions, flip, symmetrise, tidy, violations, worker
+from vertexspark.operators.profiles import PROFILES, Unsupported
+from vertexspark.operators.profiles import run as run_profile
 from vertexspark.plans.registry import query
 from vertexspark.sources import generators
 from vertexspark.sources.fixtures import GRAPHS
@@ -471,7 +473,7 @@ def msg_total(spark, sf):
 
 @query("msg_combined", " UNION ALL ".join(f"SELECT {m} AS workers, count(*)::BIGINT AS msgs FROM (SELECT DISTINCT {_W('src', m)}, dst FROM ({ARCS['g_buys']}))" for m in (4, 15, 120)))
 def msg_combined(spark, sf):
-    arcs = graph("g_buys", spark, sf).arcs
+    arcs = graph("g_buys", spark, sf).settled().arcs
     out = None
     for m in (4, 15, 120):
         one = messages.combined(arcs, m).agg(F.count("*").alias("msgs")).select(F.lit(m).alias("workers"), "msgs")
@@ -494,13 +496,13 @@ def msg_lalp(spark, sf):
 
 @query("msg_mirrored", _split_sql("g_refs", M, _AUTO, True) + " SELECT kind, count(*)::BIGINT AS msgs FROM x GROUP BY kind")
 def msg_mirrored(spark, sf):
-    arcs = graph("g_refs", spark, sf).arcs
+    arcs = graph("g_refs", spark, sf).settled().arcs
     return messages.split_by_hub(arcs, M, messages.auto_threshold(arcs, M), True).groupBy("kind").agg(F.count("*").alias("msgs"))
 
 
 @query("mirror_threshold", _split_sql("g_refs", M, _AUTO, True) + " SELECT src AS hub FROM h")
 def mirror_threshold(spark, sf):
-    arcs = graph("g_refs", spark, sf).arcs
+    arcs = graph("g_refs", spark, sf).settled().arcs
     return messages.hubs_of(arcs, messages.auto_threshold(arcs, M))
 
 
@@ -557,7 +559,7 @@ def reqresp_equiv(spark, sf):
 
 @query("combine_theory", " UNION ALL ".join(f"SELECT {m} AS workers, round(1 - exp(-lam), 6) AS predicted_sibling, round(sib, 6) AS measured_sibling, round(1 - (1 - exp(-lam)) / lam, 6) AS predicted_removed, round(rem, 6) AS measured_removed FROM (SELECT (SELECT count(*) / count(DISTINCT src) FROM a) / {m} AS lam, sum(CASE WHEN n > 1 THEN n ELSE 0 END) / sum(n) AS sib, 1 - count(*) / sum(n) AS rem FROM (SELECT {_W('src', m)}, dst, count(*) AS n FROM a GROUP BY ALL))" for m in (4, 15, 120)).join([f"WITH a AS MATERIALIZED ({ARCS['g_buys']}) ", ""]))
 def combine_theory(spark, sf):
-    arcs = graph("g_buys", spark, sf).arcs
+    arcs = graph("g_buys", spark, sf).settled().arcs
     n, m_ = arcs.agg(F.count_distinct("src"), F.count("*")).first()
     out = None
     for m in (4, 15, 120):
@@ -767,13 +769,10 @@ def msg_sweep(spark, sf):
     """Messages of one all-active superstep, by technique, as the number of workers grows."""
     rows = []
     for name in dict.fromkeys(g for g, _ in SWEEP):
-        arcs = graph(name, spark, sf).arcs.select("src", "dst").persist()
-        try:
-            for m in (4, 15, 120):
-                kinds = [arcs, messages.combined(arcs, m), messages.split_by_hub(arcs, m, 100, False), messages.split_by_hub(arcs, m, messages.auto_threshold(arcs, m), True)]
-                rows.append((name, m, *[k.count() for k in kinds]))
-        finally:
-            arcs.unpersist()
+        arcs = graph(name, spark, sf).settled().arcs.select("src", "dst")
+        for m in (4, 15, 120):
+            kinds = [arcs, messages.combined(arcs, m), messages.split_by_hub(arcs, m, 100, False), messages.split_by_hub(arcs, m, messages.auto_threshold(arcs, m), True)]
+            rows.append((name, m, *[k.count() for k in kinds]))
     return spark.createDataFrame(rows, "graph string, workers int, raw long, combined long, lalp long, mirrored long")
 
 
@@ -785,18 +784,16 @@ def sv_requests(spark, sf):
     return messages.requests(parent, 120)
 
 
-@query("profile_answers", zero(["bsp_combine", "bsp_split", "gas_cut", "bsp_mirror", "bsp_mirror without mirroring", "refused"]))
+@query("profile_answers", zero([*PROFILES, "bsp_mirror without mirroring", "refused"]))
 def profile_answers(spark, sf):
     """All profiles give the same components; what a profile lacks is refused."""
-    from vertexspark.operators.profiles import PROFILES, Unsupported, run
-
-    g = graph("g_web", spark, sf)
+    g = graph("g_threads", spark, sf).settled()
     want = superstep.materialise(star_components(g.arcs), "want")
     rules: dict = {}
     for p in [*PROFILES.values(), PROFILES["bsp_mirror"].without("mirroring")]:
-        rules[p.name] = differing(want, run(p, "hashmin", g).state.select("id", "cc"))
+        rules[p.name] = differing(want, run_profile(p, "hashmin", g).state.select("id", "cc"))
     try:
-        run(PROFILES["gas_cut"], "coloring", g)
+        run_profile(PROFILES["gas_cut"], "coloring", g)
         rules["refused"] = 1
     except Unsupported:
         rules["refused"] = 0
