@@ -54,7 +54,7 @@ def test_out_of_core_and_blocks(spark):
     path = make(spark, *SHAPES["path"])
     hops = answer(traversal.bfs(path, 16).state.select("id", "level"))
     assert answer(windows.sssp(path, 16, 3).state) == answer(blocks.sssp(path, 16, blocks=3).state) == hops
-    inside = blocks.sssp(path, 16, block=F.lit(0).cast("long"))
+    inside = blocks.sssp(path, 16, of=lambda c: F.lit(0).cast("long"))
     assert len(inside.log) <= 1 and answer(inside.state) == hops
     cut = placement.shards(g.arcs, 3)
     assert placement.unsorted_rows(cut) == 0

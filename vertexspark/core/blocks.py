@@ -36,14 +36,14 @@ def relax(values: np.ndarray, src: np.ndarray, dst: np.ndarray, w: np.ndarray) -
             return values
 
 
-def block_run(graph: Graph, init: DataFrame, kernel: Kernel = relax, weight: Column | None = None, block: Column | None = None, blocks: int | None = None, max_rounds: int = 10_000) -> JobResult:
+def block_run(graph: Graph, init: DataFrame, kernel: Kernel = relax, weight: Column | None = None, of: Callable[[str], Column] | None = None, blocks: int | None = None, max_rounds: int = 10_000) -> JobResult:
     """(id, value) at the fixpoint of a minimum; ``init``: id, value (null for none).
 
-    ``block``: the block of column id, neighbouring keys together by default; their number grows with the arcs.
+    ``of``: gives the block of the id in a column, neighbouring keys together by default; their number grows with the arcs.
     """
     graph = graph.settled()
     blocks = blocks or max(4, graph.arcs.count() // BLOCK_ARCS)
-    of = (lambda c: F.pmod(F.shiftright(c, 10), F.lit(blocks))) if block is None else (lambda c: block)
+    of = of or (lambda c: F.pmod(F.shiftright(c, 10), F.lit(blocks)))
     w = weight if weight is not None else F.lit(0)
     arcs = graph.arcs.select("src", "dst", w.cast("long").alias("w"), of("src").alias("a"), of("dst").alias("b"))
     inner = materialise(arcs.where("a = b").select(F.col("b").alias("block"), "src", "dst", "w"), "inner")

@@ -406,8 +406,8 @@ def time_ranks(spark, sf):
 
 @query("overhead_ms")
 def overhead_ms(spark, sf):
-    """What a superstep costs on a path of 64 vertices, by phase of a run: nothing but its fixed cost."""
-    k = spark.range(63)
+    """What a superstep costs on a path of 32 vertices: nothing but its fixed cost."""
+    k = spark.range(31)
     g = Graph(k.select((F.col("id") * 16).alias("src"), (F.col("id") * 16 + 16).alias("dst")), directed=True).symmetric().settled()
     log = traversal.bfs(g, 0).log[5:25]
     ms = sorted(x["ms"] for x in log)

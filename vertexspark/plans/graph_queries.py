@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vertexspark.algo import coloring, diameter, forest, matching, ranking, traversal
-from vertexspark.algo.star_components import star_components
+from vertexspark.algo.star_components import SERIAL_EDGES, star_components
 from vertexspark.core import placement, superstep
 from vertexspark.core.order import numbered_in_order
 from vertexspark.core.superstep import Mirror
@@ -104,7 +104,7 @@ def degree_ccdf(spark, sf):
 
 @query("giant_share", cc_sql("g_dupes") + " SELECT count(*)::BIGINT AS components, round(max(n) / sum(n), 6) AS share FROM (SELECT cc, count(*) AS n FROM c GROUP BY cc)")
 def giant_share(spark, sf):
-    cc = star_components(graph("g_dupes", spark, sf).arcs)
+    cc = star_components(graph("g_dupes", spark, sf).arcs, serial_below=SERIAL_EDGES)
     return cc.groupBy("cc").agg(F.count("*").alias("n")).agg(F.count("*").alias("components"), F.round(F.max("n") / F.sum("n"), 6).alias("share"))
 
 
@@ -314,7 +314,7 @@ def cc_single_pivot(spark, sf):
 
 @query("cc_sizes", cc_sql("g_dupes") + " SELECT cc, count(*)::BIGINT AS n FROM c GROUP BY cc")
 def cc_sizes(spark, sf):
-    return star_components(graph("g_dupes", spark, sf).arcs).groupBy("cc").agg(F.count("*").alias("n"))
+    return star_components(graph("g_dupes", spark, sf).arcs, serial_below=SERIAL_EDGES).groupBy("cc").agg(F.count("*").alias("n"))
 
 
 @query("star_check", "SELECT 0::BIGINT AS deep")

@@ -144,7 +144,8 @@ def block_hashmin(spark, sf):
 @query("block_rounds", zero(["not_fewer"]))
 def block_rounds(spark, sf):
     """On a long path blocks need fewer rounds than vertices need steps."""
-    g = graph("g_trail", spark, sf).settled()
-    source = g.vertices.agg(F.min("id")).first()[0]
-    steps = len(traversal.bfs(g, source).log)
-    return checks(spark, {"not_fewer": len(blocks.sssp(g, source, blocks=8).log) >= steps})
+    k = spark.range(39)
+    g = Graph(k.select((F.col("id") * 16).alias("src"), (F.col("id") * 16 + 16).alias("dst")), directed=True).symmetric().settled()
+    steps = len(traversal.bfs(g, 0).log)
+    ten = lambda c: F.floor(F.col(c) / 160).cast("long")
+    return checks(spark, {"not_fewer": len(blocks.sssp(g, 0, of=ten).log) * 4 > steps})
