@@ -15,7 +15,7 @@ import re
 import sys
 from array import array
 
-CACHE_WORDS = 250_000  # of a worker; the cache is emptied when full
+CACHE_WORDS = 350_000  # of a worker; the cache is emptied when full
 _SWAP = sys.byteorder == "big"
 _RUNS = ("  ", "\n\n", " \n", "\n ")
 _OTHER_WHITE = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
@@ -54,7 +54,7 @@ class WordBpe:
         return ids.tobytes()
 
     def encode(self, text: str) -> bytes:
-        if self._added is None or not self._added.search(text):
+        if not any(t in text for t in self._added_ids):
             return self._plain(text)
         out, done = [], 0
         for m in self._added.finditer(text):
