@@ -71,7 +71,7 @@ def star_components(edges: DataFrame, a: str = "src", b: str = "dst", serial_bel
     With ``serial_below`` edges that are fewer are finished in one task; the result is the same.
     """
     now = edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
-    now = materialise(now, "edges")
+    now = materialise(now, "edges", narrow=True)
     seen = None
     for k in range(MAX_ROUNDS):
         total = now.count()
@@ -79,7 +79,7 @@ def star_components(edges: DataFrame, a: str = "src", b: str = "dst", serial_bel
             out = materialise(_serial(now), "components")
             release(now)
             return out
-        last, now = now, materialise(_star(_star(now, True, total), False, total), f"star{k}")
+        last, now = now, materialise(_star(_star(now, True, total), False, total), f"star{k}", narrow=True)
         release(last)
         mark = now.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long")), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == seen:

@@ -15,6 +15,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 LOCAL_FALLBACK = "/tmp/checkpoints"  # only where the session names no folder and runs on one machine, as in tests
+FEWER = 4  # tables of a few short columns get so many times fewer files
 ROW_GROUP_BYTES = 32 << 20  # a writing task holds one row group of each open file in memory
 _RUN = f"vertexspark-{uuid.uuid4().hex}"  # one folder for all scratch tables of this driver
 _written: list[tuple[object, str]] = []
@@ -41,8 +42,14 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
     return path
 
 
-def materialise(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> DataFrame:
-    """Write ``df`` once to the shared folder and return a scan of the written table."""
+def materialise(df: DataFrame, tag: str, partition_by: list[str] | None = None, narrow: bool = False) -> DataFrame:
+    """Write ``df`` once to the shared folder and return a scan of the written table.
+
+    ``narrow`` tables, of a few short columns, are written by fewer tasks, in proportion to the
+    shuffle partitions, as their files would be tiny otherwise.
+    """
+    if narrow:
+        df = df.coalesce(max(8, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) // FEWER))
     path = scratch_path(df.sparkSession, tag)
     writer = df.write.option("parquet.block.size", ROW_GROUP_BYTES).option("compression", "zstd").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false")
     if partition_by:
