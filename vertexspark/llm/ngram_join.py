@@ -375,12 +375,12 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     kept = materialise(_thin(sets, percent), "sets")
     entries = materialise(_entries(kept, percent), "entries")
     # an entry whose position admits no partner as small as the smallest set of its list leaves it
-    lists = materialise(entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("n")).where("n > 1"), "lists")
+    lists = materialise(entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("n")).where("n > 1"), "lists", None, True)
     n_entries, long = entries.count(), lists.select("g", "b", "n")
     able = attach(entries, lists.select("g", "b", "least"), ["g", "b"], long, n_entries, F.col("cid")).where("most >= least").select("g", "b", "cid")
     heads = able.groupBy("g", "b").agg(F.min("cid").alias("head"), F.max("cid").alias("last")).where("head < last").drop("last")
     met = attach(able, heads, ["g", "b"], long, n_entries, F.col("cid")).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
-    groups = materialise(star_components(met, serial_below=SERIAL_EDGES), "groups").withColumnRenamed("cc", "group")
+    groups = materialise(star_components(met, serial_below=SERIAL_EDGES), "groups", None, True).withColumnRenamed("cc", "group")
     release(entries)
     members = kept.join(groups, kept["cid"] == groups["id"]).drop("id")
     members = members.select("group", "cid", "n", "grams", (F.aggregate("dfs", F.lit(0).cast("double"), lambda a, x: a + x) / F.size("dfs")).alias("central"))
@@ -426,7 +426,7 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
     n_docs = docs.count()
     rows = materialise(classes(docs, words, key, text, n_docs, rid), "classes")
     able = rows.where(F.col("n") > 0).where(100 * F.col("shared") >= percent * F.col("n"))
-    wanted = materialise(able.groupBy("cid").agg(F.min("key").alias("_key")), "wanted")
+    wanted = materialise(able.groupBy("cid").agg(F.min("key").alias("_key")), "wanted", None, True)
     # texts stay where they are: a bitmap of the wanted keys is sent to them instead
     sets = described(docs, words, key, text, True, marks(wanted, "_key"), rid).select("cid", "n", "grams").join(wanted.select("cid"), "cid").dropDuplicates(["cid"])
     sets = materialise(sets, "able")
@@ -435,8 +435,8 @@ def groups(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, key: str
     comp = star_components(linked, serial_below=SERIAL_EDGES)
     # a class of equal rows, and a group of classes, may hold any share of all rows
     row = F.struct(F.col("key").isNull().alias("none"), "key", "rid")
-    per_class = materialise(rows.where(F.col("n") > 0).groupBy("cid").agg(F.min(row).alias("own"), F.count("*").alias("size")), "sizes")
-    linked_classes = materialise(per_class.join(comp, per_class["cid"] == comp["id"]).select("cid", "own", F.col("cc").alias("group")), "linked")
+    per_class = materialise(rows.where(F.col("n") > 0).groupBy("cid").agg(F.min(row).alias("own"), F.count("*").alias("size")), "sizes", None, True)
+    linked_classes = materialise(per_class.join(comp, per_class["cid"] == comp["id"]).select("cid", "own", F.col("cc").alias("group")), "linked", None, True)
     per_group = linked_classes.groupBy("group").agg(F.min("own").alias("first"), F.count("*").alias("n"))
     firsts = attach(linked_classes.select("cid", "group"), per_group.select("group", "first"), "group", per_group.select("group", "n"), n_docs, F.col("cid")).select("cid", "first")
     named = per_class.join(firsts, "cid", "left").select("cid", F.coalesce("first", "own").alias("first"))
