@@ -126,3 +126,21 @@ def test_positions_leave_entries_out(spark):
 def test_empty_table(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     assert nj.groups(docs).count() == 0 and nj.one_of_each(docs).count() == 0
+
+
+def test_no_plan_grows_beyond_a_few_joins(spark, monkeypatch):
+    """What the driver plans at once stays small: tables that several branches read are written."""
+    real, joins = nj.materialise, {}
+
+    def count(df):
+        return df._jdf.queryExecution().executedPlan().toString().count("Join")
+
+    def noted(df, tag, *rest):
+        joins[tag] = count(df)
+        return real(df, tag, *rest)
+
+    monkeypatch.setattr(nj, "materialise", noted)
+    texts = cluster(random.Random(6), 12, 4)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    joins["groups"] = count(nj.groups(docs))
+    assert "links" in joins and max(joins.values()) <= 8, joins

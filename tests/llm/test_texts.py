@@ -204,6 +204,16 @@ def test_toxic_words_are_learnt(spark):
     assert toxicity.score(docs.limit(0), net).count() == 0
 
 
+def test_training_is_a_task_of_an_executor(spark, monkeypatch):
+    rows = [(k, f"{'zork' if k % 2 else 'calm'} w{k % 7}", "en") for k in range(80)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(80)], "doc_id long, toxic int")
+    monkeypatch.setattr(toxicity, "train", None)  # in the driver only: it must not train
+    score = {x.doc_id: x.score for x in toxicity.score(docs, toxicity.fit(docs, labels, lang="lang")).collect()}
+    assert all((score[k] > 0.5) == bool(k % 2) for k in score)
+    assert toxicity.fit(docs.limit(0), labels, lang="lang") is None
+
+
 @pytest.mark.parametrize("share", [400_000, 3])
 def test_base_scores_and_model(spark, monkeypatch, share):
     monkeypatch.setattr(lm, "HOT_SHARE", share)  # with 3, nearly all tokens go through the join

@@ -378,10 +378,13 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     lists = materialise(entries.groupBy("g", "b").agg(F.min("n").alias("least"), F.count("*").alias("n")).where("n > 1"), "lists", None, True)
     n_entries, long = entries.count(), lists.select("g", "b", "n")
     able = attach(entries, lists.select("g", "b", "least"), ["g", "b"], long, n_entries, F.col("cid")).where("most >= least").select("g", "b", "cid")
+    able = materialise(able, "admitted", None, True)
+    release(entries)
     heads = able.groupBy("g", "b").agg(F.min("cid").alias("head"), F.max("cid").alias("last")).where("head < last").drop("last")
     met = attach(able, heads, ["g", "b"], long, n_entries, F.col("cid")).where("cid <> head").select(F.col("cid").alias("src"), F.col("head").alias("dst")).distinct()
     groups = materialise(star_components(met, serial_below=SERIAL_EDGES), "groups", None, True).withColumnRenamed("cc", "group")
-    release(entries)
+    release(able)
+    release(lists)
     members = kept.join(groups, kept["cid"] == groups["id"]).drop("id")
     members = members.select("group", "cid", "n", "grams", (F.aggregate("dfs", F.lit(0).cast("double"), lambda a, x: a + x) / F.size("dfs")).alias("central"))
     # the most central set of each group leads; who links with it is settled
@@ -392,19 +395,28 @@ def class_links(sets: DataFrame, percent: int) -> DataFrame:
     flat = flat.withColumn("both", both).withColumn("near", (F.col("cid") == F.col("lead")) | (100 * F.col("both") >= percent * (F.col("n") + F.col("ln") - F.col("both"))))
     flat = materialise(flat.drop("lg", "ln").withColumn("extra", F.col("n") - F.col("both")), "members")
     direct = flat.where("near AND cid <> lead").select(F.col("cid").alias("src"), F.col("lead").alias("dst"))
+    release(kept)
+    release(lead)
     # what the leader does not settle: far sets among themselves, and with those near the leader
     counts = flat.where("cid <> lead").groupBy("group").agg(F.count_if(~F.col("near")).alias("far"), F.count("*").alias("n")).where("far > 0")
+    counts = materialise(counts, "counts", None, True)
     sized = counts.select("group", "n")
-    open_ = attach(flat.where("cid <> lead"), counts.select("group", "far"), "group", sized, total, F.col("cid"))
-    far = open_.where("NOT near").withColumn("nf", F.ceil(F.col("far") / BLOCK)).withColumn("i", F.pmod(F.xxhash64("cid"), F.col("nf")))
+    far = attach(flat.where("NOT near").select("group", "cid", "n", "grams", "both"), counts.select("group", "far"), "group", sized, total, F.col("cid"))
+    far = far.withColumn("nf", F.ceil(F.col("far") / BLOCK)).withColumn("i", F.pmod(F.xxhash64("cid"), F.col("nf"))).drop("far")
+    far = materialise(far, "far", None, True)
     # near sets by how much they hold beyond the leader; a far set x shares with near set y at most
     # what it shares with the leader and what y holds beyond it
-    near = open_.where("near").withColumn("e", F.floor(F.log2(F.col("extra") + 1.0)).cast("int"))
+    near = flat.where("near AND cid <> lead").withColumn("e", F.floor(F.log2(F.col("extra") + 1.0)).cast("int"))
     per = near.groupBy("group", "e").agg(F.ceil(F.count("*") / BLOCK).alias("nb"), F.max("extra").alias("extra_most"), F.min("n").alias("n_least"))
+    per = materialise(per.join(sized.select("group"), "group", "leftsemi"), "near", None, True)
     slots = per.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1)))
     may = (100 + percent) * (F.col("both") + F.col("extra_most")) >= percent * (F.col("n") + F.col("n_least"))
-    asking = attach(far.select("group", "cid", "n", "grams", "both", "i"), slots, "group", sized, total, F.col("cid")).where(may).select("group", "cid", "n", "grams", "i", "e", "j", F.lit(1).alias("side"))
-    pairs = asking.select("group", "i", "e", "j").distinct()
+
+    def ask(*columns: str) -> DataFrame:
+        return attach(far.select("group", "cid", "n", "both", "i", *columns), slots, "group", sized, total, F.col("cid")).where(may)
+
+    asking = ask("grams").select("group", "cid", "n", "grams", "i", "e", "j", F.lit(1).alias("side"))
+    pairs = materialise(ask().select("group", "i", "e", "j").distinct(), "pairs", None, True)
     blocks = per.groupBy("group").agg(F.map_from_entries(F.collect_list(F.struct("e", "nb"))).alias("nbs"))  # an entry a power of two
     placed = attach(near, blocks, "group", sized, total, F.col("cid")).withColumn("j", F.pmod(F.xxhash64("cid"), F.col("nbs")[F.col("e")]))
     answering = placed.join(pairs, ["group", "e", "j"]).select("group", "cid", "n", "grams", "i", "e", "j", F.lit(0).alias("side"))

@@ -20,6 +20,7 @@ columns are kept by :func:`score`.
 
 from __future__ import annotations
 
+import pickle
 import zlib
 from collections.abc import Sequence
 from dataclasses import dataclass, field
@@ -32,7 +33,7 @@ from pyspark.sql import types as T
 from vertexspark.llm.common import annotate, bucket
 
 MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample, in rows of each label
-MAX_CHARS = 20_000  # and of its texts: longer ones are not drawn, so that 100 million characters at most reach the driver
+MAX_CHARS = 20_000  # and of its texts: longer ones are not drawn, so that 100 million characters at most reach the training task
 BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 16, 16, (1, 2, 3), 12
 STEMS = (4, 5)  # letters of the beginnings that are hashed beside the word
 EPOCHS, BATCH, RATE, SEED = 12, 16, 0.01, 5
@@ -249,7 +250,7 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "to
     """A net from at most about ``per_class`` rows of each label; None without both labels.
 
     The labels are sampled before they meet the texts, so that only the sample
-    travels.
+    travels.  Training is one task's work: texts and training state never reach the driver.
     """
     marks = labels.where(F.col(label).isin(0, 1)).groupBy(F.col(key).alias("_id")).agg(F.max(label).alias("_y"))
     sizes = {int(r[0]): r[1] for r in marks.groupBy("_y").count().collect()}
@@ -259,17 +260,33 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "to
     draw = F.pmod(F.xxhash64(F.col("_id").cast("string"), F.lit("toxic")), F.lit(1_000_000))
     few = marks.withColumn("_d", draw).where(F.col("_d") < share * 1_000_000)  # about 2 * per_class rows
     short = docs.where(F.length(F.coalesce(F.col(text), F.lit(""))) <= MAX_CHARS)
-    kept = short.join(F.broadcast(few), F.col(key) == F.col("_id")).select(F.col("_d").alias("d"), F.col(text).alias("t"), F.col("_y").cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l")).collect()
-    kept.sort(key=lambda r: (r["d"], r["y"], r["t"] or ""))
+    kept = short.join(F.broadcast(few), F.col(key) == F.col("_id")).select(F.col("_d").alias("d"), F.col(text).alias("t"), F.col("_y").cast("int").alias("y"), (F.col(lang) if lang else F.lit(None).cast("string")).alias("l"))
+    prior = sizes[1] / sum(sizes.values())
+
+    def run(batches):
+        import pyarrow as pa
+
+        rows = [row for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns), strict=True)]
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(learnt(rows, prior))], pa.binary())], names=["net"])
+
+    # one task gets the sample, which is bounded; the driver gets the net alone
+    found = kept.repartition(1).mapInArrow(run, "net binary").first()
+    return pickle.loads(found["net"]) if found else None
+
+
+def learnt(kept: list[tuple[int, str | None, int, str | None]], prior: float) -> Net:
+    """A net from rows of draw, text, label and language, in any order."""
+    kept = sorted(kept, key=lambda r: (r[0], r[2], r[1] or ""))
     words = Hasher()
-    texts, y = words([r["t"] for r in kept]), np.array([r["y"] for r in kept])
+    texts, y = words([t for _, t, _, _ in kept]), np.array([mark for _, _, mark, _ in kept])
     aside = np.arange(len(kept)) % 5 == 0
     if min(y[~aside].sum(), (1 - y[~aside]).sum(), y[aside].sum(), (1 - y[aside]).sum()) == 0:
         aside[:] = False
     net = train([t for t, a in zip(texts, aside, strict=True) if not a], words.buckets, y[~aside])
     use = aside if aside.any() else ~aside
     raw = raw_scores(net, [t for t, u in zip(texts, use, strict=True) if u], words.buckets)
-    calibrate(net, raw, y[use], sizes[1] / sum(sizes.values()), [r["l"] for r, u in zip(kept, use, strict=True) if u])
+    calibrate(net, raw, y[use], prior, [r[3] for r, u in zip(kept, use, strict=True) if u])
     return net
 
 
