@@ -263,6 +263,41 @@ def test_base_scores_and_model(spark, monkeypatch, share):
     assert all(x.n_known == 0 for x in lm.score(docs, none, empty).collect())
 
 
+def test_tokens_are_numbered_at_little_more_than_the_cost_of_splitting():
+    """Texts of mostly rare words: each distinct word of a slice is handled once, whatever was met before."""
+    import time
+
+    import pyarrow as pa
+    import xxhash
+
+    from vertexspark.llm.common import runs
+
+    odd = [None, "", " \t\n", "\x0bA a\x0c\r", "x\x85y z\u00a0z \x1c", "\u0130 \u00c0b \u00e0B", "a", "w " * 5000, "\0 \ufffd"]
+    texts = pa.array(["skip", *odd], pa.string()).slice(1)
+    for size in (1, 50, 1 << 20):
+        got = []
+        for begin, n in runs(texts, size):
+            row, starts, hashes = lm.tokenised(texts.slice(begin, n))
+            got += [hashes[x] for x in np.split(row, starts[1:])]
+        assert len(got) == len(odd)
+        for text, h in zip(odd, got, strict=True):
+            assert h.tolist() == [*(xxhash.xxh3_64_intdigest(w) for w in (text or "").encode().lower().split()), lm.END]
+    assert not list(runs(texts.slice(0, 0)))
+    r = random.Random(9)
+    many = [" ".join(f"w{r.randrange(10**8 if r.random() < 0.4 else 300)}" for _ in range(500)) for _ in range(3000)]
+    column, spent = pa.array(many), [[], []]
+    for _ in range(3):
+        began = time.process_time()
+        for t in many:
+            t.encode().lower().split()
+        spent[0].append(time.process_time() - began)
+        began = time.process_time()
+        for begin, n in runs(column):
+            lm.tokenised(column.slice(begin, n))
+        spent[1].append(time.process_time() - began)
+    assert min(spent[1]) < 5 * min(spent[0])
+
+
 def test_filter_reads_back_levels():
     seg = lm.Segments(1000)
     words = np.zeros(seg.segments * seg.words, np.uint64)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -60,6 +61,36 @@ def slices(values: list, size: int = 1 << 20) -> Iterator[list]:
         yield run
 
 
+def runs(texts, size: int = 1 << 20) -> Iterator[tuple[int, int]]:
+    """First row and number of rows of runs of about ``size`` bytes of an Arrow array of texts."""
+    import pyarrow.compute as pc
+
+    n = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    ends = np.cumsum(np.where(n > 0, n, 1000))
+    at = 0
+    while at < len(ends):
+        stop = min(len(ends), int(np.searchsorted(ends, (ends[at - 1] if at else 0) + size)) + 1)
+        yield at, stop - at
+        at = stop
+
+
+def numbered_words(texts, split: str) -> tuple[np.ndarray, np.ndarray, object]:
+    """The words of an Arrow array of texts as numbers in one row, words of each text, and the distinct words by number.
+
+    ``split`` is the Arrow function that cuts at white space: "ascii_split_whitespace" at ``WHITE``,
+    "utf8_split_whitespace" where ``str.split`` does.
+    """
+    import pyarrow.compute as pc
+
+    lists = pc.call_function(split, [pc.fill_null(texts, "")])
+    words = lists.flatten()
+    real = pc.greater(pc.binary_length(words), 0)  # white space at the ends of a text leaves empty words
+    before = np.concatenate([[0], np.cumsum(real.to_numpy(zero_copy_only=False), dtype=np.int64)])
+    ends = np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False), dtype=np.int64)
+    coded = words.filter(real).dictionary_encode()
+    return coded.indices.to_numpy(zero_copy_only=False), np.diff(before[ends], prepend=0), coded.dictionary
+
+
 def annotate(docs: DataFrame, column: str, fields: list, start: Callable[[], Callable[[list], list]]) -> DataFrame:
     """``docs`` with columns computed in Arrow batches from one column.
 

@@ -23,15 +23,13 @@ columns are ignored.
 
 from __future__ import annotations
 
-from collections import Counter
-
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from vertexspark.core.lineage import materialise
-from vertexspark.llm.common import bucket, slices
+from vertexspark.llm.common import bucket, numbered_words, runs
 
 ORDER = 2
 HOT_SHARE = 400_000
@@ -40,7 +38,6 @@ BITS_PER_TOKEN = 6  # about eight a distinct n-gram and level of common texts; n
 BITS_SET = 4
 SEGMENT_TOKENS = 1_000_000
 PULL = 4.0  # weight of the shorter history
-CACHE_WORDS = 150_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -51,12 +48,6 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def token_hash(word: bytes) -> int:
-    import xxhash
-
-    return xxhash.xxh3_64_intdigest(word)
-
-
 END = 0x2D06800538D394C2  # hash of the empty word, which stands for the end of a text
 
 
@@ -65,8 +56,21 @@ def chain(history: np.ndarray, token: np.ndarray, n: int) -> np.ndarray:
     return mix(history * _M2 + mix(token + np.uint64(n)))
 
 
-def split_words(text: str | None) -> list[bytes]:
-    return (text or "").encode("utf-8", "surrogatepass").lower().split()
+def tokenised(texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of an Arrow array of texts: numbers of all tokens, an end (0) after each text; where texts start; hashes by number."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+    from xxhash import xxh3_64_intdigest
+
+    numbers, sizes, distinct = numbered_words(pc.ascii_lower(texts), "ascii_split_whitespace")
+    stops = np.cumsum(sizes + 1)
+    row = np.zeros(len(numbers) + len(sizes), np.int32)
+    inner = np.ones(len(row), bool)
+    inner[stops - 1] = False
+    row[inner] = numbers + 1
+    words = distinct.cast(pa.binary()).to_numpy(zero_copy_only=False)  # each is hashed once
+    hashes = np.fromiter(map(xxh3_64_intdigest, words), np.uint64, len(words))
+    return row, stops - sizes - 1, np.concatenate([np.array([END], np.uint64), hashes])
 
 
 class Filter:
@@ -126,28 +130,6 @@ class Segments:
         return self.of(keys) * self.words, self.words
 
 
-class Words:
-    """Local numbers of words, with what is known about each, through a bounded cache."""
-
-    def __init__(self, describe):
-        self.describe, self.ids, self.facts = describe, {END: 0}, describe(np.array([END], np.uint64))
-
-    def __call__(self, texts: list) -> list[np.ndarray]:
-        """Per text the numbers of its tokens, the end included."""
-        if len(self.ids) > CACHE_WORDS:
-            self.__init__(self.describe)
-        parts = [split_words(t) for t in texts]
-        ids = self.ids
-        new = list({w for p in parts for w in p if w not in ids})
-        if new:
-            base = len(ids)
-            ids.update((w, base + k) for k, w in enumerate(new))
-            facts = self.describe(np.array([token_hash(w) for w in new], np.uint64))
-            self.facts = [np.concatenate(x) for x in zip(self.facts, facts, strict=True)]
-        get = ids.__getitem__
-        return [np.array([*map(get, p), 0], np.int32) for p in parts]
-
-
 def ngrams(tokens: np.ndarray, starts: np.ndarray, order: int) -> list[np.ndarray]:
     """Hashes of the n-grams that end at each token, n = 1 to ``order``; texts begin after an end."""
     out = [mix(tokens + np.uint64(1))]
@@ -214,12 +196,16 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
 
     def unigrams(batches):
         for batch in batches:
-            seen: Counter = Counter()
-            for t in batch.column(0):
-                seen.update(split_words(t.as_py()))
-            seen[b""] = batch.num_rows
-            h = np.array([token_hash(w) if w else END for w in seen], np.uint64)
-            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(list(seen.values()), pa.int64())], names=["h", "c"])
+            made = []
+            for begin, n in runs(batch.column(0), 1 << 21):
+                row, _, hashes = tokenised(batch.column(0).slice(begin, n))
+                made.append((hashes, np.bincount(row, minlength=len(hashes))))
+            if made:
+                h, c = (np.concatenate(x) for x in zip(*made, strict=True))
+                by = np.argsort(h)
+                h, c = h[by], c[by]
+                new = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+                yield pa.RecordBatch.from_arrays([pa.array(h[new].view(np.int64)), pa.array(np.add.reduceat(c, new), pa.int64())], names=["h", "c"])
 
     counts = materialise(rows.mapInArrow(unigrams, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).where("c > 0"), "tokens")
     tokens, types = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
@@ -249,12 +235,10 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
                 yield packed(mix(h + np.uint64(1)), batch.column(1).to_numpy(zero_copy_only=False))
 
     def longer(batches):
-        words = Words(lambda h: [h])
         for batch in batches:
-            for part in slices((t.as_py() for t in batch.column(0)), 1 << 21):
-                ids = words(part)
-                starts = np.cumsum([0, *map(len, ids)])[:-1]
-                grams = ngrams(words.facts[0][np.concatenate(ids)], starts, order)
+            for begin, n in runs(batch.column(0), 1 << 21):
+                row, starts, hashes = tokenised(batch.column(0).slice(begin, n))
+                grams = ngrams(hashes[row], starts, order)
                 yield packed(*np.unique(np.concatenate(grams[1:]), return_counts=True))
 
     def build(key, table):
@@ -288,18 +272,19 @@ def fit(train: DataFrame, text: str = "text", order: int = ORDER, max_bits: int
     return Model(words, seg, hashes, hot_counts, tokens, types, order, ends), counts, None
 
 
-def _measured(m: Model, rough: np.ndarray, longer: list[np.ndarray], hashes: np.ndarray, exact: np.ndarray, ids: list[np.ndarray], starts: np.ndarray) -> list:
+def _measured(m: Model, rough: np.ndarray, longer: list[np.ndarray], hashes: np.ndarray, exact: np.ndarray, starts: np.ndarray) -> list:
     """n_tokens, _known, _base and score of some texts, and hashes and times of their rare tokens."""
     logs = np.add.reduceat(m.mixed(rough, longer, starts), starts)
     own = exact >= 0
     base = np.add.reduceat(np.where(own, m.base(np.maximum(exact, 0)), 0.0), starts)
     known = np.add.reduceat((own & (exact > 0)).astype(np.int64), starts)
     rare, times = [], []
-    for one, start in zip(ids, starts, strict=True):
-        h, c = np.unique(hashes[start : start + len(one)][~own[start : start + len(one)]], return_counts=True)
+    stops = np.append(starts[1:], len(hashes))
+    for start, stop in zip(starts, stops, strict=True):
+        h, c = np.unique(hashes[start:stop][~own[start:stop]], return_counts=True)
         rare.append(h.view(np.int64))
         times.append(c)
-    return [[len(x) for x in ids], known.tolist(), base.tolist(), logs.tolist(), rare, times]
+    return [(stops - starts).tolist(), known.tolist(), base.tolist(), logs.tolist(), rare, times]
 
 
 def _batch(kept: list, made: list, names: list[str]):
@@ -317,15 +302,13 @@ def _by_broadcast(rows: DataFrame, model: Model, fields: list) -> DataFrame:
 
     def run(batches):
         m = sent.value
-        words = Words(m.describe)
         for batch in batches:
             made: list[list] = [[] for _ in range(6)]
-            for part in slices(t.as_py() for t in batch.column(last)):
-                ids = words(part)
-                starts = np.cumsum([0, *map(len, ids)])[:-1]
-                hashes, exact, rough = (x[np.concatenate(ids)] for x in words.facts)
+            for begin, n in runs(batch.column(last)):
+                row, starts, found = tokenised(batch.column(last).slice(begin, n))
+                hashes, exact, rough = (x[row] for x in m.describe(found))
                 longer = [m.filter.count(g, m.seg) for g in ngrams(hashes, starts, m.order)[1:]]
-                for whole, some in zip(made, _measured(m, rough, longer, hashes, exact, ids, starts), strict=True):
+                for whole, some in zip(made, _measured(m, rough, longer, hashes, exact, starts), strict=True):
                     whole.extend(some)
             yield _batch(batch.columns[:last], made, names)
 
@@ -343,19 +326,14 @@ def _by_parts(rows: DataFrame, model: Model, parts: DataFrame, fields: list) ->
 
     def ask(batches):
         m = sent.value
-        words = Words(lambda h: [h, m.exact(h)])
         for batch in batches:
-            begin = 0
-            for part in slices(t.as_py() for t in batch.column(last)):
-                ids = words(part)
-                starts = np.cumsum([0, *map(len, ids)])[:-1]
-                row = np.concatenate(ids)
-                hashes, exact = (x[row] for x in words.facts)
+            for begin, size in runs(batch.column(last)):
+                row, starts, found = tokenised(batch.column(last).slice(begin, size))
+                hashes, exact = found[row], m.exact(found)[row]
                 grams = ngrams(hashes, starts, m.order)
                 wanted, back = np.unique(np.concatenate([grams[0][exact < 0], *grams[1:]]), return_inverse=True)
-                own = batch.slice(begin, len(part)).select(list(range(last)))
+                own = batch.slice(begin, size).select(list(range(last)))
                 base = own.column(last - 1)[0].as_py()
-                begin += len(part)
                 tokens, number = np.unique(hashes, return_inverse=True)
                 facts = pa.table([pa.array([x.astype(d).tobytes()], pa.binary()) for x, d in ((starts, np.int64), (tokens, np.uint64), (number, np.int32), (back, np.int32))], names=["starts", "tokens", "number", "back"])
                 sink = pa.BufferOutputStream()
@@ -398,8 +376,7 @@ def _by_parts(rows: DataFrame, model: Model, parts: DataFrame, fields: list) ->
         rough[exact < 0] = got[:asked]
         n = len(hashes)
         longer = [got[asked + k * n : asked + (k + 1) * n] for k in range(m.order - 1)]
-        ids = np.split(number, starts[1:])
-        made = _measured(m, rough, longer, hashes, exact, ids, starts)
+        made = _measured(m, rough, longer, hashes, exact, starts)
         return pa.Table.from_batches([_batch([c.combine_chunks() for c in own.columns], made, names)])
 
     dealt = rows.mapInArrow(ask, "segment long, base long, keys binary, places binary, facts binary")
