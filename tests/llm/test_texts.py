@@ -214,6 +214,47 @@ def test_training_is_a_task_of_an_executor(spark, monkeypatch):
     assert toxicity.fit(docs.limit(0), labels, lang="lang") is None
 
 
+def test_toxicity_scores_by_definition_and_their_cost():
+    """Each word hashed and each window taken by itself; then texts of mostly rare words against the cost of splitting them."""
+    import time
+    import zlib
+
+    from vertexspark.llm.common import slices
+
+    odd = [None, "", " \t ", "a", "\u0130stanbul \u01c5 \u00df", "x\x1cy\x85z\u3000w", '"Q!" na\u00efvet\u00e9, --- \U0001f600abc', "\0", "Zork " * 40 + "calm", "w x " * 40_000]
+    net = toxicity.Net.fresh()
+    tables = net.tables()
+    texts, buckets = toxicity.numbered(odd)
+    assert toxicity.numbered([])[0] == [] and (buckets[0] == toxicity.BUCKETS).all()
+    got, kept = toxicity.pooled(texts, buckets, tables, net.bias), {}
+    for k, text in enumerate(odd):
+        own = []
+        for w in (text or "").split():
+            bare = w.lower().strip(toxicity.EDGES)
+            own.append([zlib.crc32(f"{n}:{bare[:n] if n else bare}".encode()) % toxicity.BUCKETS for n in (0, *toxicity.STEMS)])
+        assert buckets[texts[k]].tolist() == own
+        if len(own) > 100:
+            continue
+        own = (own or [[toxicity.BUCKETS] * 3]) + [[toxicity.BUCKETS] * 3] * 2
+        want = [max(sum(slots[j][own[i + j]].sum(axis=0)[f] for j in range(len(slots))) for i in range(len(own) - 2)) for slots in tables for f in range(toxicity.FILTERS)]
+        assert got[k] == pytest.approx(np.maximum(np.array(want) + net.bias, 0), abs=1e-5)
+        kept[k] = got[k]
+    assert all((toxicity.pooled(*toxicity.numbered([odd[k]]), tables, net.bias)[0] == x).all() for k, x in kept.items())
+    r = random.Random(9)
+    many = [" ".join(f"w{r.randrange(10**8 if r.random() < 0.4 else 300)}" for _ in range(500)) for _ in range(1000)]
+    spent = [[], []]
+    for _ in range(3):
+        began = time.process_time()
+        for t in many:
+            t.lower().split()
+        spent[0].append(time.process_time() - began)
+        began = time.process_time()
+        for part in slices(many):
+            toxicity.raw_scores(net, *toxicity.numbered(part), tables)
+        spent[1].append(time.process_time() - began)
+    assert min(spent[1]) < 25 * min(spent[0])
+
+
 @pytest.mark.parametrize("share", [400_000, 3])
 def test_base_scores_and_model(spark, monkeypatch, share):
     monkeypatch.setattr(lm, "HOT_SHARE", share)  # with 3, nearly all tokens go through the join

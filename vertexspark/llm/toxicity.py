@@ -22,7 +22,7 @@ from __future__ import annotations
 
 import pickle
 import zlib
-from collections.abc import Sequence
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -30,14 +30,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from vertexspark.llm.common import annotate, bucket
+from vertexspark.llm.common import annotate, bucket, numbered_words
 
 MAX_DOCS_PER_CLASS = 2500  # bound of the labelled sample, in rows of each label
 MAX_CHARS = 20_000  # and of its texts: longer ones are not drawn, so that 100 million characters at most reach the training task
 BUCKETS, DIMS, WIDTHS, FILTERS = 1 << 16, 16, (1, 2, 3), 12
 STEMS = (4, 5)  # letters of the beginnings that are hashed beside the word
 EPOCHS, BATCH, RATE, SEED = 12, 16, 0.01, 5
-CACHE_WORDS = 120_000
 STRIDE = 1 << 15  # window positions of which responses are held at once
 THRESHOLD = 0.7
 PRECISION = 0.9  # wanted of each language's threshold
@@ -45,32 +44,28 @@ PAD = 0  # number of the empty slots around a text; their bucket is BUCKETS
 EDGES = ".,;:!?\"'()[]{}*#$%&|<>-_~`…«»¿¡"
 
 
-def hashed(word: str) -> tuple[int, ...]:
-    """Buckets of a word and of its beginnings."""
-    bare = word.lower().strip(EDGES)
-    return tuple(zlib.crc32(f"{n}:{bare[:n] if n else bare}".encode("utf-8", "surrogatepass")) % BUCKETS for n in (0, *STEMS))
+def hashed(words: Iterable[str]) -> np.ndarray:
+    """Buckets of words and of their beginnings, a row for each word."""
+    crc32, (whole, *seeds) = zlib.crc32, [zlib.crc32(b"%d:" % n) for n in (0, *STEMS)]
+    stems, out = list(zip(STEMS, seeds, strict=True)), []
+    put = out.append
+    for word in words:
+        bare = word.lower().strip(EDGES)
+        coded = bare.encode("utf-8", "surrogatepass")
+        put(crc32(coded, whole))
+        plain = len(coded) == len(bare)  # a letter is a byte
+        for n, seed in stems:
+            put(crc32(coded[:n] if plain else bare[:n].encode("utf-8", "surrogatepass"), seed))
+    return (np.array(out, np.uint32) % np.uint32(BUCKETS)).astype(np.int32).reshape(-1, 1 + len(STEMS))
 
 
-class Hasher:
-    """Numbers of the words of a text, and the buckets of each number, through a bounded cache."""
+def numbered(texts: Sequence[str | None]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Numbers of the words of some texts, and the buckets of each number; each distinct word is hashed once."""
+    import pyarrow as pa
 
-    def __init__(self):
-        self.known: dict[str, int] = {}
-        self.buckets = np.full((1, 1 + len(STEMS)), BUCKETS, np.int32)
-
-    def __call__(self, texts: Sequence[str | None]) -> list[np.ndarray]:
-        parts = [(t or "").split() for t in texts]
-        known = self.known
-        if len(known) > CACHE_WORDS:
-            known.clear()
-            self.buckets = self.buckets[:1]
-        new = list(dict.fromkeys(w for p in parts for w in p if w not in known))
-        if new:
-            base = len(self.buckets)
-            known.update((w, base + k) for k, w in enumerate(new))
-            self.buckets = np.vstack([self.buckets, np.array([hashed(w) for w in new], np.int32)])
-        get = known.__getitem__
-        return [np.array([*map(get, p)], np.int32) for p in parts]
+    numbers, sizes, distinct = numbered_words(pa.array(texts, pa.string()), "utf8_split_whitespace")
+    pad = np.full((1, 1 + len(STEMS)), BUCKETS, np.int32)
+    return np.split(numbers + 1, np.cumsum(sizes)[:-1])[: len(texts)], np.vstack([pad, hashed(distinct.to_numpy(zero_copy_only=False))])
 
 
 @dataclass
@@ -128,21 +123,24 @@ def pooled(texts: Sequence[np.ndarray], buckets: np.ndarray, tables: list[list[n
     """
     row, starts, sizes = _strip(texts)
     seen, row = _distinct(row, len(buckets))
-    own = buckets[seen]
+    own = buckets[seen].T
     ends = starts + sizes
     out = []
     for width, slots in zip(WIDTHS, tables, strict=True):
         n = len(row) - width + 1
-        parts = [slot[own].sum(axis=1) for slot in slots]
+        parts = [slot.take(own[0], axis=0) for slot in slots]
+        for part, slot in zip(parts, slots, strict=True):
+            for more in own[1:]:
+                part += slot.take(more, axis=0)
         best = np.full((len(starts), FILTERS), -np.inf, np.float32)
         for lo in range(0, n, STRIDE):
             hi = min(n, lo + STRIDE)
             i, j = int(np.searchsorted(ends, lo, "right")), int(np.searchsorted(starts, hi))
             if i >= j:
                 continue
-            response = parts[0][row[lo:hi]]
+            response = parts[0].take(row[lo:hi], axis=0)
             for k in range(1, width):
-                response += parts[k][row[lo + k : hi + k]]
+                response += parts[k].take(row[lo + k : hi + k], axis=0)
             bounds = np.empty(2 * (j - i), np.int64)
             bounds[0::2], bounds[1::2] = np.maximum(starts[i:j], lo) - lo, np.minimum(ends[i:j], hi) - lo
             peak = np.maximum.reduceat(response, bounds[:-1] if bounds[-1] == hi - lo else bounds, axis=0)[0::2]
@@ -278,14 +276,13 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "to
 def learnt(kept: list[tuple[int, str | None, int, str | None]], prior: float) -> Net:
     """A net from rows of draw, text, label and language, in any order."""
     kept = sorted(kept, key=lambda r: (r[0], r[2], r[1] or ""))
-    words = Hasher()
-    texts, y = words([t for _, t, _, _ in kept]), np.array([mark for _, _, mark, _ in kept])
+    (texts, buckets), y = numbered([t for _, t, _, _ in kept]), np.array([mark for _, _, mark, _ in kept])
     aside = np.arange(len(kept)) % 5 == 0
     if min(y[~aside].sum(), (1 - y[~aside]).sum(), y[aside].sum(), (1 - y[aside]).sum()) == 0:
         aside[:] = False
-    net = train([t for t, a in zip(texts, aside, strict=True) if not a], words.buckets, y[~aside])
+    net = train([t for t, a in zip(texts, aside, strict=True) if not a], buckets, y[~aside])
     use = aside if aside.any() else ~aside
-    raw = raw_scores(net, [t for t, u in zip(texts, use, strict=True) if u], words.buckets)
+    raw = raw_scores(net, [t for t, u in zip(texts, use, strict=True) if u], buckets)
     calibrate(net, raw, y[use], prior, [r[3] for r, u in zip(kept, use, strict=True) if u])
     return net
 
@@ -297,12 +294,11 @@ def score(docs: DataFrame, net: Net | None, text: str = "text", name: str = "sco
     def start():
         model = sent.value
         tables = model.tables() if model else None
-        words = Hasher()
 
         def work(values: list) -> list:
             if model is None:
                 return [[0.0] * len(values)]
-            raw = raw_scores(model, words(values), words.buckets, tables)
+            raw = raw_scores(model, *numbered(values), tables)
             return [(1 / (1 + np.exp(-np.clip(model.slope * raw + model.shift, -30, 30)))).astype(float)]
 
         return work
