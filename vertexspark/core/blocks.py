@@ -16,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from vertexspark.algo.star_components import labels
 from vertexspark.core.lineage import materialise, release
 from vertexspark.core.superstep import JobResult
 from vertexspark.model.graph import Graph
@@ -36,18 +37,43 @@ def relax(values: np.ndarray, src: np.ndarray, dst: np.ndarray, w: np.ndarray) -
             return values
 
 
+def unite(values: np.ndarray, src: np.ndarray, dst: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """The same for arcs without weight in both directions: the least value of each local component, by hooking instead of hop by hop."""
+    at, root = labels(src, dst)
+    of = np.arange(len(values))
+    of[at] = root
+    least = values.copy()
+    np.minimum.at(least, of, values)
+    return least[of]
+
+
+def ranges(graph: Graph, blocks: int) -> Callable[[str], Column]:
+    """Blocks of neighbouring ids, of about equal numbers of vertices and arcs: as few arcs as
+    there may be lie between blocks where neighbours have close keys, whatever the number of keys.
+    """
+    rows = graph.vertices.select("id").union(graph.arcs.select("dst"))
+    error = max(1e-5, 0.1 / blocks)
+    bounds = np.unique(np.array(rows.approxQuantile("id", [k / blocks for k in range(1, blocks)], error), dtype=np.int64))
+
+    @F.arrow_udf("long")
+    def block(ids: pa.Array) -> pa.Array:
+        return pa.array(np.searchsorted(bounds, ids.to_numpy(zero_copy_only=False), side="right"), pa.int64())
+
+    return lambda c: block(F.col(c))
+
+
 def block_run(graph: Graph, init: DataFrame, kernel: Kernel = relax, weight: Column | None = None, of: Callable[[str], Column] | None = None, blocks: int | None = None, max_rounds: int = 10_000) -> JobResult:
     """(id, value) at the fixpoint of a minimum; ``init``: id, value (null for none).
 
-    ``of``: gives the block of the id in a column, neighbouring keys together by default; their number grows with the arcs.
+    ``of``: gives the block of the id in a column, ranges of ids by default; their number, ``blocks`` at least, grows with the arcs.
     """
     graph = graph.settled()
-    blocks = blocks or max(4, graph.arcs.count() // BLOCK_ARCS)
-    of = of or (lambda c: F.pmod(F.shiftright(c, 10), F.lit(blocks)))
+    of = of or ranges(graph, max(blocks or 4, graph.arcs.count() // BLOCK_ARCS))
     w = weight if weight is not None else F.lit(0)
-    arcs = graph.arcs.select("src", "dst", w.cast("long").alias("w"), of("src").alias("a"), of("dst").alias("b"))
+    arcs = materialise(graph.arcs.select("src", "dst", w.cast("long").alias("w"), of("src").alias("a"), of("dst").alias("b")), "dealt")
     inner = materialise(arcs.where("a = b").select(F.col("b").alias("block"), "src", "dst", "w"), "inner")
     outer = materialise(arcs.where("a <> b").select("src", "dst", "w"), "outer")
+    release(arcs)
     state = materialise(init.select("id", "value", of("id").alias("block"), F.lit(True).alias("moved")), "blocks0")
     log: list[dict] = []
 
@@ -101,4 +127,5 @@ def sssp(graph: Graph, source: int, **options) -> JobResult:
 
 def components(graph: Graph, **options) -> JobResult:
     graph = graph.settled()
-    return block_run(graph, graph.vertices.select("id", F.col("id").alias("value")), **options)
+    kernel = {} if graph.directed else {"kernel": unite}
+    return block_run(graph, graph.vertices.select("id", F.col("id").alias("value")), **(kernel | options))
